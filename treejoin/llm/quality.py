@@ -13,25 +13,25 @@ from pyspark.sql import functions as F
 
 from .common import WORD_SPLIT, id_and_text, let, load
 
-# Frequent function words of each language.
+# The most frequent function words of each language.
 COMMON_WORDS = {
-    "en": ["the", "of", "and", "to", "in", "is", "that", "it", "was", "for", "on", "as", "with", "are", "this", "by", "or", "an", "be", "have", "you"],
-    "fr": ["de", "la", "le", "et", "les", "des", "en", "un", "une", "du", "que", "qui", "dans", "pour", "au", "par", "sur", "pas", "est", "avec", "il"],
-    "de": ["der", "die", "und", "in", "den", "von", "zu", "das", "mit", "sich", "des", "auf", "für", "ist", "im", "dem", "nicht", "ein", "eine", "als", "es"],
-    "es": ["de", "la", "que", "el", "en", "y", "a", "los", "se", "del", "las", "un", "por", "con", "no", "una", "su", "para", "es", "al", "lo"],
+    "en": ["the", "of", "and", "to", "in", "is", "that", "it", "was", "for", "on", "as"],
+    "fr": ["de", "la", "le", "et", "les", "des", "en", "un", "une", "du", "que", "qui"],
+    "de": ["der", "die", "und", "in", "den", "von", "zu", "das", "mit", "sich", "des", "auf"],
+    "es": ["de", "la", "que", "el", "en", "y", "a", "los", "se", "del", "las", "un"],
 }
-# Usual shares of character classes in running text: letters a-z, letters A-Z, other letters, digits,
-# white space, sentence marks, other marks.
+# Usual shares of character classes in running text: letters A-Z, digits, sentence marks,
+# other marks, bytes beyond one a character, white space, and the rest: letters a-z.
 CLASS_SHARES = {
-    "en": [0.780, 0.025, 0.001, 0.005, 0.165, 0.020, 0.004],
-    "fr": [0.755, 0.023, 0.030, 0.005, 0.160, 0.022, 0.005],
-    "de": [0.770, 0.050, 0.018, 0.005, 0.135, 0.018, 0.004],
-    "es": [0.765, 0.023, 0.022, 0.005, 0.162, 0.019, 0.004],
+    "en": [0.025, 0.005, 0.020, 0.004, 0.001, 0.165, 0.780],
+    "fr": [0.023, 0.005, 0.022, 0.005, 0.030, 0.160, 0.755],
+    "de": [0.050, 0.005, 0.018, 0.004, 0.018, 0.135, 0.770],
+    "es": [0.023, 0.005, 0.019, 0.004, 0.022, 0.162, 0.765],
 }
 # The share that common words have in running text, spread over them as 1 / (rank + 2).
-COMMON_SHARE = {"en": 0.34, "fr": 0.33, "de": 0.27, "es": 0.35}
+COMMON_SHARE = {"en": 0.27, "fr": 0.27, "de": 0.22, "es": 0.29}
 
-CLASS_PATTERNS = ["[a-z]", "[A-Z]", "(?:(?![a-zA-Z])[\\p{L}\\p{M}])", "[0-9]", "[\\x20\\x09-\\x0D]", "[.,;:!?'\"-]"]
+CLASS_PATTERNS = ["A-Z", "0-9", ".,;:!?'\"\\-", r"#*$%&|<>@/\\()_=+~^`{}\[\]"]
 
 
 @dataclass(frozen=True)
@@ -41,8 +41,8 @@ class Rules:
     min_words: int = 50
     max_repeat_percent: int = 50
     judged_words: int = 80
-    max_class_distance: float = 0.30
-    max_word_distance: float = 0.80
+    max_class_distance: float = 0.25
+    max_word_distance: float = 0.34
 
 
 def word_reference(lang: str) -> list[float]:
@@ -66,15 +66,22 @@ def js_distance(counts: Column, reference: Column) -> Column:
 
 
 def repeated_words(words: Column) -> Column:
-    """How many words lie in 3-word windows that the text has twice or more."""
-    windows = F.transform(F.sequence(F.lit(1), F.size(words) - 2), lambda i: F.struct(F.concat_ws(" ", F.element_at(words, i), F.element_at(words, i + 1), F.element_at(words, i + 2)).alias("w"), i.alias("i")))
+    """How many words lie in 3-word windows that the text has twice or more.
+
+    Most texts have no such window, which the count of distinct window hashes shows; only the others sort their windows.
+    """
+    places = F.sequence(F.lit(1), F.size(words) - 2)
+    three = lambda i: [F.element_at(words, i + k) for k in range(3)]
+    hashes = F.transform(places, lambda i: F.xxhash64(*three(i)))
+    windows = F.sort_array(F.transform(places, lambda i: F.struct(F.concat_ws(" ", *three(i)).alias("w"), i.alias("i"))))
 
     def covered(ordered: Column) -> Column:
         pairs = F.zip_with(ordered, F.slice(ordered, 2, F.size(ordered)), lambda a, b: F.when(a["w"] == b["w"], F.array(a["i"], b["i"])))
-        starts = F.array_sort(F.array_distinct(F.flatten(F.filter(pairs, lambda x: x.isNotNull()))))
+        starts = F.sort_array(F.array_distinct(F.flatten(F.filter(pairs, lambda x: x.isNotNull()))))
         return let(starts, lambda s: F.aggregate(F.zip_with(s, F.slice(s, 2, F.greatest(F.size(s), F.lit(1))), lambda a, b: F.when(b.isNull(), 3).otherwise(F.least(b - a, F.lit(3)))), F.lit(0), lambda n, x: n + x))
 
-    return F.when(F.size(words) >= 4, let(F.array_sort(windows), covered)).otherwise(0)
+    alike = let(hashes, lambda h: F.size(F.array_distinct(h)) < F.size(h))
+    return F.when((F.size(words) >= 4) & alike, let(windows, covered)).otherwise(0)
 
 
 def count_in(array: str, values: list[str]) -> Column:
@@ -85,22 +92,39 @@ def quality(docs: DataFrame, rules: Rules = Rules(), id_col: str = "doc_id", tex
     """One row a document: the base counts, the language that fits best, both distances and the verdict `kept`.
 
     Null and empty texts have no words and fail the base rules.  Ids may be null or repeat: rows are judged one by one
-    and in place, so there is no shuffle.  Ties between languages go to the first in COMMON_WORDS.
+    and in place, so there is no shuffle.  Ties between languages go to the first in COMMON_WORDS.  An empty table
+    gives an empty result; other columns of docs are not read.
     """
+    pairs = id_and_text(docs, id_col, text_col)
+    return judged(pairs.select(F.struct("doc_id").alias("row"), "text"), rules).select("row.doc_id", *JUDGED)
+
+
+def keep(docs: DataFrame, rules: Rules = Rules(), text_col: str = "text") -> DataFrame:
+    """The rows of docs, all columns, whose text is kept."""
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(text_col).cast("string").alias("text"))
+    return judged(rows, rules).where("kept").select("row.*")
+
+
+JUDGED = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "lang_fit", "class_distance", "word_distance"]
+
+
+def judged(rows: DataFrame, rules: Rules) -> DataFrame:
+    """(row, text) rows as (row, *JUDGED)."""
     text = F.col("text")
     langs = list(COMMON_WORDS)
     words = F.filter(F.split(text, WORD_SPLIT), lambda w: w != "")
     lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
-    base = id_and_text(docs, id_col, text_col).withColumn("text", F.coalesce("text", F.lit(""))).withColumn("words", words)
+    base = rows.withColumn("text", F.coalesce("text", F.lit(""))).withColumn("words", words)
     stripped = F.transform(F.col("words"), lambda w: F.lower(F.rtrim(w, F.lit(".,;:!?"))))
     every = sorted({w for ws in COMMON_WORDS.values() for w in ws})
     hits = F.filter(stripped, lambda w: w.isin(every))
-    classes = [F.length(text) - F.length(F.regexp_replace(text, p + "+", "")) for p in CLASS_PATTERNS]
+    only = lambda marks: F.length(F.regexp_replace(text, f"[^{marks}]+", ""))
+    classes = [*map(only, CLASS_PATTERNS), F.octet_length(text) - F.length(text)]
     counted = base.select(
-        "doc_id",
+        "row",
         F.size("words").cast("long").alias("n_words"),
         F.aggregate("words", F.lit(0), lambda n, w: n + F.length(w)).cast("long").alias("word_chars"),
-        (F.length(text) - F.length(F.regexp_replace(text, r"[#*$%&|<>]+", ""))).cast("long").alias("n_symbols"),
+        only("#*$%&|<>").cast("long").alias("n_symbols"),
         let(lines, lambda x: F.size(x) - F.size(F.array_distinct(x))).cast("long").alias("n_dup_lines"),
         repeated_words(F.col("words")).cast("long").alias("n_repeat_words"),
         F.length(text).alias("n_chars"),
@@ -113,11 +137,12 @@ def quality(docs: DataFrame, rules: Rules = Rules(), id_col: str = "doc_id", tex
     of = lambda table: F.element_at(F.array(*[F.array(*map(F.lit, table[x])) for x in langs]), F.col("fit"))
     bins = best.withColumn("bins", F.transform(of(COMMON_WORDS), lambda r: F.size(F.filter("hits", lambda h: h == r)).cast("double")))
     bins = bins.withColumn("bins", F.concat("bins", F.array(F.col("n_words") - F.aggregate("bins", F.lit(0.0), lambda a, x: a + x))))
-    bins = bins.withColumn("class_counts", F.concat("class_counts", F.array(F.col("n_chars") - F.aggregate("class_counts", F.lit(0.0), lambda a, x: a + x))))
-    judged = bins.select("*", js_distance(F.col("class_counts"), of(CLASS_SHARES)).alias("class_distance"), js_distance(F.col("bins"), of({x: word_reference(x) for x in langs})).alias("word_distance"))
+    bins = bins.withColumn("class_counts", F.concat("class_counts", F.array((F.col("n_chars") - F.col("word_chars")).cast("double"))))
+    bins = bins.withColumn("class_counts", F.concat("class_counts", F.array(F.greatest(F.col("n_chars") - F.aggregate("class_counts", F.lit(0.0), lambda a, x: a + x), F.lit(0.0)))))
+    measured = bins.select("*", js_distance(F.col("class_counts"), of(CLASS_SHARES)).alias("class_distance"), js_distance(F.col("bins"), of({x: word_reference(x) for x in langs})).alias("word_distance"))
     fits = (F.col("n_words") < rules.judged_words) | ((F.col("class_distance") <= rules.max_class_distance) & (F.col("word_distance") <= rules.max_word_distance))
     named = F.element_at(F.array(*map(F.lit, langs)), F.col("fit")).alias("lang_fit")
-    return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & fits).alias("kept"), named, "class_distance", "word_distance")
+    return measured.select("row", *JUDGED[:6], (~F.col("base_failed") & fits).alias("kept"), named, *JUDGED[-2:])
 
 
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import checkpointed, load, map_texts
+from .common import checkpointed, fresh, load, map_texts
 from .graph import connected_components
 
 SEED = 42
@@ -92,6 +92,23 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 2, id_col: st
     return fps.join(of, "fp").select("doc_id", "fp", "component_id")
 
 
+def keep_one(docs: DataFrame, width: int = 3, radius: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of docs, all columns, that stand for their component: those with its least id.
+
+    Rows that repeat an id count as one group of their own; one of them stays.  Rows without an id stay as they are:
+    nothing could name them.
+    """
+    found = near_duplicates(docs, width, radius, id_col, text_col)
+    keeper = found.where("doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("n"))
+    keeper = checkpointed(keeper)
+    (mark,) = fresh(docs, "simhash_keeper")
+    ids = lambda which: keeper.where(which).select(F.col("doc_id").alias(mark))
+    named = docs.where(F.col(id_col).isNotNull())
+    single = named.join(ids("n = 1"), F.col(id_col) == F.col(mark), "left_semi")
+    repeated = named.join(ids("n > 1"), F.col(id_col) == F.col(mark), "left_semi").dropDuplicates([id_col])
+    return single.unionByName(repeated).unionByName(docs.where(F.col(id_col).isNull()))
+
+
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Fingerprint and component of every whole document."""
     found = near_duplicates(load(spark, sf_dir, "documents"))
