@@ -108,6 +108,16 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
+def where_once(df: DataFrame, condition: Column) -> DataFrame:
+    """df.where(condition), with the columns that the condition names worked out once.
+
+    Spark would push the filter below the projections that make them, with their expressions written out again; a
+    column of random numbers beside them, which it doesn't move, holds the filter where it is.
+    """
+    (held,) = fresh(df, "held_here")
+    return df.withColumn(held, F.rand(0)).where(condition & (F.col(held) >= 0)).drop(held)
+
+
 def bounded_sample(rows: DataFrame, group: str, text: str, per_group: int, max_chars: int, seed: int) -> list[tuple[str, str]]:
     """At most `per_group` texts a group, at most `max_chars` each, for fitting a model.
 

@@ -14,7 +14,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD_SPLIT, checkpointed, let, load
+from .common import WORD_SPLIT, checkpointed, let, load, where_once
 
 #: Domains by (quality, toxic).
 DOMAINS = {(1, 0): "good", (1, 1): "good_toxic", (0, 0): "poor", (0, 1): "poor_toxic"}
@@ -154,7 +154,7 @@ def draw(docs: DataFrame, labels: DataFrame, targets: dict[str, float] = TARGETS
     rate = rates.apply(model.posteriors(F.col("text").cast("string")))
     chance = F.pmod(F.xxhash64(F.lit(seed), *docs.columns), F.lit(1 << 30)) / F.lit(float(1 << 30))
     row = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.floor(rate + chance).cast("int").alias("copies"))
-    return row.where("copies > 0").select("row", F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("copy")).select("row.*")
+    return where_once(row, F.col("copies") > 0).select("row", F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("copy")).select("row.*")
 
 
 def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -11,7 +11,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD_SPLIT, id_and_text, let, load
+from .common import WORD_SPLIT, id_and_text, let, load, where_once
 
 # The most frequent function words of each language.
 COMMON_WORDS = {
@@ -102,7 +102,7 @@ def quality(docs: DataFrame, rules: Rules = Rules(), id_col: str = "doc_id", tex
 def keep(docs: DataFrame, rules: Rules = Rules(), text_col: str = "text") -> DataFrame:
     """The rows of docs, all columns, whose text is kept."""
     rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(text_col).cast("string").alias("text"))
-    return judged(rows, rules).where("kept").select("row.*")
+    return where_once(judged(rows, rules).select("row", "kept"), F.col("kept")).select("row.*")
 
 
 JUDGED = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "lang_fit", "class_distance", "word_distance"]
