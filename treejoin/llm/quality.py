@@ -148,3 +148,34 @@ def judged(rows: DataFrame, rules: Rules) -> DataFrame:
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Base counts and verdict of every whole document."""
     return quality(load(spark, sf_dir, "documents")).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
+def _quality_sql(rules: Rules = Rules()) -> str:
+    """The same counts and verdict by unnested windows and plain arithmetic."""
+    langs = list(COMMON_WORDS)
+    quoted = lambda s: "'" + s.replace("'", "''") + "'"
+    only = lambda marks: f"length(regexp_replace(text, {quoted('[^' + marks + ']+')}, '', 'g'))"
+    listed = lambda xs: "[" + ", ".join(quoted(x) if isinstance(x, str) else repr(float(x)) for x in xs) + "]"
+    pick = lambda table: "CASE fit " + " ".join(f"WHEN {k + 1} THEN {listed(table[x])}" for k, x in enumerate(langs)) + " END"
+    distance = lambda c, r: f"CASE WHEN list_sum({c}) > 0 THEN sqrt(greatest(list_sum(list_transform(range(1, len({c}) + 1), lambda i: (CASE WHEN {c}[i] > 0 THEN {c}[i] / list_sum({c}) * log2({c}[i] / list_sum({c}) / (({c}[i] / list_sum({c}) + {r}[i]) / 2)) ELSE 0.0 END) + {r}[i] * log2({r}[i] / (({c}[i] / list_sum({c}) + {r}[i]) / 2)))) / 2, 0.0)) ELSE 1.0 END"
+    return f"""
+WITH t AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
+w AS (SELECT *, list_filter(string_split_regex(text, '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS words, list_filter(string_split(text, chr(10)), lambda x: regexp_matches(x, '[^\\x20\\x09-\\x0D]')) AS lines FROM t),
+g AS (SELECT doc_id, i, words[i] || ' ' || words[i + 1] || ' ' || words[i + 2] AS g FROM w, unnest(range(1, len(words) - 1)) u(i)),
+r AS (SELECT doc_id, i FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, g) AS n FROM g) WHERE n > 1),
+c AS (SELECT doc_id, count(DISTINCT i + k) AS n_repeat_words FROM r, range(3) s(k) GROUP BY 1),
+b AS (SELECT w.doc_id, len(words)::BIGINT AS n_words, coalesce(list_sum(list_transform(words, lambda x: length(x))), 0)::BIGINT AS word_chars, {only('#*$%&|<>')}::BIGINT AS n_symbols,
+  (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines, coalesce(n_repeat_words, 0)::BIGINT AS n_repeat_words, length(text) AS n_chars,
+  [{', '.join(only(p) for p in CLASS_PATTERNS)}, strlen(text) - length(text)] AS marks0,
+  list_transform(words, lambda x: lower(regexp_replace(x, '[.,;:!?]+$', ''))) AS plain FROM w LEFT JOIN c USING (doc_id)),
+f AS (SELECT *, [{', '.join(f"len(list_filter(plain, lambda x: list_contains({listed(COMMON_WORDS[x])}, x)))" for x in langs)}] AS by_lang, list_concat(marks0, [n_chars - word_chars]) AS marks1 FROM b),
+p AS (SELECT *, list_position(by_lang, list_max(by_lang)) AS fit, list_transform(list_concat(marks1, [greatest(n_chars - list_sum(marks1), 0)]), lambda x: x::DOUBLE) AS classes FROM f),
+q AS (SELECT *, {pick(COMMON_WORDS)} AS common, {pick(CLASS_SHARES)} AS cref, {pick({x: word_reference(x) for x in langs})} AS wref FROM p),
+v AS (SELECT *, list_transform(common, lambda r: len(list_filter(plain, lambda x: x = r))::DOUBLE) AS bins0 FROM q),
+d AS (SELECT *, list_concat(bins0, [n_words - list_sum(bins0)]) AS bins, (n_words < {rules.min_words} OR 100 * n_repeat_words > {rules.max_repeat_percent} * n_words) AS base_failed FROM v)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+  NOT base_failed AND (n_words < {rules.judged_words} OR ({distance('classes', 'cref')} <= {rules.max_class_distance} AND {distance('bins', 'wref')} <= {rules.max_word_distance})) AS kept FROM d
+"""
+
+
+OP4_SQL = _quality_sql()

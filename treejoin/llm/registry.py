@@ -17,4 +17,4 @@ QUERIES = {
     "op10_decontamination": decontaminate.op10_decontamination,
 }
 
-ORACLES = {"op5_chat_format": chat.OP5_SQL}
+ORACLES = {"op4_quality_rules": quality.OP4_SQL, "op5_chat_format": chat.OP5_SQL, "op9_secrets": secrets.OP9_SQL}

@@ -107,3 +107,28 @@ def op9_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     listed = lambda c: F.concat_ws(",", F.transform(c, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))))
     of_kind = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
     return found.select("doc_id", *map(of_kind, BASE_KINDS), F.sha2(listed("base").cast("binary"), 256).alias("base_sha256"), listed("spans").alias("spans"))
+
+
+def _secrets_sql(bounds: Bounds = Bounds(), allowed: tuple[str, ...] = ALLOWED) -> str:
+    """The same spans by splitting at matches and by the entropy of every window on its own."""
+    quoted = lambda s: "'" + s.replace("'", "''") + "'"
+
+    def spans(pattern: str, rank: int, group: int) -> str:
+        p = quoted(pattern)
+        return f"SELECT doc_id, {rank} AS rank, m[i] AS hit, g[i] AS key, (list_sum(list_transform(p[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(m[1:i - 1], lambda x: length(x))), 0))::BIGINT AS s FROM (SELECT doc_id, regexp_extract_all(text, {p}) AS m, regexp_extract_all(text, {p}, {group}) AS g, string_split_regex(text, {p}) AS p FROM t), unnest(range(1, len(m) + 1)) u(i)"
+
+    return f"""
+WITH t AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
+m AS ({spans(ASSIGN, 0, 2)} UNION ALL {spans('AKIA[A-Z0-9]+', 1, 0)} UNION ALL {spans('[0-9a-f]+', 2, 0)} UNION ALL {spans('[A-Za-z0-9+/_=-]+', 3, 0)}),
+b AS (SELECT doc_id, s, s + length(hit) AS e, rank FROM m WHERE rank = 0 AND length(key) >= 8 OR rank = 1 AND length(hit) >= 16 OR rank = 2 AND length(hit) >= 32),
+c AS (SELECT *, regexp_full_match(hit, '[0-9a-f]+|[0-9A-F]+') AS is_hex FROM m WHERE rank = 3 AND length(hit) >= 20 AND regexp_matches(hit, '[0-9]') AND NOT regexp_full_match(hit, {quoted('|'.join(allowed))})),
+f AS (SELECT * FROM c WHERE NOT EXISTS (SELECT 1 FROM b WHERE b.doc_id = c.doc_id AND b.s < c.s + length(c.hit) AND c.s < b.e)),
+h AS (SELECT doc_id, s, is_hex, i FROM (SELECT *, string_split(hit, '') AS chars FROM f), unnest(range(0, length(hit) - {bounds.window} + 1)) u(i) WHERE list_aggregate(chars[i + 1:i + {bounds.window}], 'entropy') >= CASE WHEN is_hex THEN {bounds.hex_bits} ELSE {bounds.mixed_bits} END),
+x AS (SELECT doc_id, s + min(i) AS s, s + max(i) + {bounds.window} AS e, CASE WHEN is_hex THEN 3 ELSE 4 END AS rank FROM h GROUP BY doc_id, s, is_hex),
+k AS (SELECT *, [{', '.join(map(quoted, KINDS))}][rank + 1] || ':' || s || ':' || e AS shown FROM (SELECT doc_id, s, e, rank FROM b UNION ALL SELECT doc_id, s, e, rank FROM x)),
+r AS (SELECT doc_id, count(*) FILTER (rank = 0) AS n_assign, count(*) FILTER (rank = 1) AS n_access, count(*) FILTER (rank = 2) AS n_hex, string_agg(shown, ',' ORDER BY s, rank) FILTER (rank < 3) AS base, string_agg(shown, ',' ORDER BY s, rank, e) AS spans FROM k GROUP BY 1)
+SELECT t.doc_id, coalesce(n_assign, 0)::BIGINT AS n_assign, coalesce(n_access, 0)::BIGINT AS n_access, coalesce(n_hex, 0)::BIGINT AS n_hex, sha256(coalesce(base, '')) AS base_sha256, coalesce(spans, '') AS spans FROM t LEFT JOIN r USING (doc_id)
+"""
+
+
+OP9_SQL = _secrets_sql()
