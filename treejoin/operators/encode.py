@@ -157,12 +157,12 @@ def merge_forest(nodes: DataFrame, height: int) -> tuple[DataFrame, TreeMeta]:
 
     Trees are numbered in order of tree_id by ranges, so that no task sees all of them.
     """
-    trees = with_fanout(nodes.select("tree_id").distinct().withColumn("one_", F.lit(0)), ["one_"], ["tree_id"], wide=True).select("tree_id", "ordinal")
+    trees = with_fanout(nodes.select("tree_id").distinct().withColumn("one_", F.lit(0)), ["one_"], ["tree_id"], wide=True).select("tree_id", F.col("ordinal").alias("tree_no_"))
     n = trees.count()
     bits = max(1, (n - 1).bit_length())
     if bits + height > MAX_HEIGHT:
         raise CodeSpaceExceeded(f"{n} trees of height {height} need {bits + height} levels")
-    shifted = nodes.join(trees, "tree_id").withColumn("code", F.call_function("shiftleft", F.col("ordinal"), F.lit(height)) + F.col("code")).drop("ordinal")
+    shifted = nodes.join(trees, "tree_id").withColumn("code", F.call_function("shiftleft", F.col("tree_no_"), F.lit(height)) + F.col("code")).drop("tree_no_")
     return shifted.select(*nodes.columns), TreeMeta(height + bits)
 
 

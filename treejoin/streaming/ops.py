@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -26,8 +25,13 @@ def shared_folder(spark: SparkSession, name: str) -> str:
 def event_stream(spark: SparkSession, sf_dir: str, files_a_batch: int = 1) -> DataFrame:
     """events as a file stream with calendar codes and a timestamp `at`."""
     path = f"{sf_dir}/events.parquet"
-    schema = spark.read.parquet(path).schema
-    raw = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_a_batch).parquet(path)
+    reader = spark.readStream.schema(spark.read.parquet(path).schema).option("maxFilesPerTrigger", files_a_batch)
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    if at.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(at).isFile():
+        # A file source watches folders.
+        raw = reader.option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    else:
+        raw = reader.parquet(path)
     return encode_calendar(raw.withColumn("at", F.col("ts").cast("timestamp")))
 
 
@@ -85,14 +89,6 @@ def append_children_stream(new: DataFrame, height: int) -> DataFrame:
     return out.withColumn("code", F.when(~F.col("overflow"), code_of("alpha", "level", height)))
 
 
-def upsert_counts(batch: DataFrame, totals_path: str) -> None:
-    """foreachBatch: add a batch's (code, n) to the totals, in a new version of the folder's table."""
-    spark = batch.sparkSession
-    version = os.path.join(totals_path, uuid.uuid4().hex)
-    batch.groupBy("code").agg(F.sum("n").alias("n")).write.parquet(version)
-    spark.conf.set("treejoin.totals", version)
-
-
 def run_to_end(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """Run a stream over what there is now and give what it wrote."""
     spark = stream.sparkSession
