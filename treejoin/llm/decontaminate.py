@@ -76,6 +76,13 @@ class Index:
                 for key in self.keys(self.items[k][1], np.array([0]), m)[:, 0].tolist():
                     table.setdefault(key, []).append(k)
             self.tables[m] = table
+        self.own_words = np.zeros((len(self.items), len(self.vocabulary) + 1), dtype=np.int16)
+        for k, (_, w) in enumerate(self.items):
+            np.add.at(self.own_words[k], w, 1)
+        # Words of few items: a match keeps all but as many of them as may be edited.
+        spread = (self.own_words > 0).sum(0)
+        self.rare = (spread > 0) & (spread <= max(2, len(self.items) // 50))
+        self.least_rare = {m: min(int(self.own_words[k][self.rare].sum()) for k in own) - self.edits(m) for m, own in self.by_size.items()}
         self.sorted_keys = {m: np.array(sorted(t), dtype=np.uint64) for m, t in self.tables.items()}
 
     def edits(self, size: int) -> int:
@@ -150,13 +157,16 @@ class Index:
             return []
         run = np.concatenate(runs)
         starts_of, sizes = np.array(begins), np.array([len(r) for r in runs[::2]])
-        known = np.concatenate([[0], np.cumsum(run > 0)])
+        known, rare = (np.concatenate([[0], np.cumsum(x, dtype=np.int32)]).astype(np.int32) for x in (run > 0, self.rare[run]))
         found = []
         for m, table in self.tables.items():
             e = self.edits(m)
-            # A window at the start of a match has no more than e words that the items lack.
-            here = np.nonzero(known[m:] - known[:-m] >= m - e)[0]
+            # A window at the start of a match lacks no more than e words of its item, rare ones or others.
+            here = np.nonzero((rare[m:] - rare[:-m] >= self.least_rare[m]) & (known[m:] - known[:-m] >= m - e))[0]
             for part in np.array_split(here, len(here) // 100_000 + 1) if len(here) else ():
+                part = part[self._hopeful(run, part, m, e)]
+                if not len(part):
+                    continue
                 keys = self.keys(run, part, m)
                 at = np.minimum(np.searchsorted(self.sorted_keys[m], keys), len(table) - 1)
                 pairs = {(k, int(part[w])) for r, w in zip(*np.nonzero(self.sorted_keys[m][at] == keys)) for k in table[int(keys[r, w])]}
@@ -166,6 +176,21 @@ class Index:
             best[t, k] = min(best.get((t, k), (distance, end)), (distance, end))
         return [(t, k, *v) for (t, k), v in sorted(best.items())]
 
+    def _hopeful(self, run: np.ndarray, starts: np.ndarray, size: int, edits: int) -> np.ndarray:
+        """Which windows share all but `edits` words, repeats counted, with some one item of their size: no match begins elsewhere."""
+        window = run[starts[:, None] + np.arange(size)]
+        hopeful = np.zeros(len(starts), dtype=bool)
+        for k in self.by_size[size]:
+            own = self.own_words[k]
+            maybe = np.nonzero(~hopeful & ((own[window] > 0).sum(1) >= size - edits))[0]
+            if len(maybe):
+                grouped = np.sort(window[maybe], axis=1)
+                first = np.zeros(grouped.shape, dtype=np.int64)
+                first[:, 1:] = np.where(grouped[:, 1:] != grouped[:, :-1], np.arange(1, size), 0)
+                repeat = np.arange(size) - np.maximum.accumulate(first, axis=1)
+                hopeful[maybe] = (repeat < own[grouped]).sum(1) >= size - edits
+        return hopeful
+
     def _verified(self, pairs, run, m, e, starts_of, sizes, owners) -> Iterator[tuple[int, int, int, int]]:
         """Windows of an item that are near each other are verified as one stretch, clipped to their text."""
         stretches: list[list[int]] = []
