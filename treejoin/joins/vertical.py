@@ -94,7 +94,7 @@ def plan_cuts(a: list[int], d: list[int], spanning: list[tuple[int, int]], budge
         if purge and (n[1] == 0 or n[0] == 0 and reach[hi + 1] == reach[lo]):
             action = "purge"
         last = parts[-1] if parts else None
-        if last and action == "purge" and last.action == "purge":
+        if last and action == "purge" and last.action == "purge" and min(last.a_rows + n[0], last.d_rows + n[1]) == 0:
             parts[-1] = Part(last.part, last.lo, hi, last.a_rows + n[0], last.d_rows + n[1], "purge")
         elif merge and last and "purge" not in (action, last.action) and min(last.a_rows + n[0], last.d_rows + n[1]) <= budget:
             parts[-1] = Part(last.part, last.lo, hi, last.a_rows + n[0], last.d_rows + n[1], "merge")

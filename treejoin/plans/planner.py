@@ -26,7 +26,7 @@ def choose_strategy(stats: Stats, indexed: tuple[bool, bool] = (False, False), o
     """The rules, in order: nothing to join; a side that fits in memory; prepared inputs; one height; the cut or the lift."""
     costs = {m: io_cost(m, stats) for m in METHODS}
     if not (stats.a_rows and stats.d_rows):
-        return Choice("single", ("a side is empty",), costs)
+        return Choice("split_explode", ("a side is empty",), costs)
     if not on_tree:
         if all(indexed):
             return Choice("skip", ("both sides are indexed",), costs)
