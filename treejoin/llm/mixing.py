@@ -21,23 +21,33 @@ DOMAINS = {(1, 0): "good", (1, 1): "good_toxic", (0, 0): "poor", (0, 1): "poor_t
 TARGETS = {"good": 0.97, "good_toxic": 0.01, "poor": 0.015, "poor_toxic": 0.005}
 
 
+#: Cells that words are hashed to.
+CELLS = 1 << 15
+
+
 @dataclass(frozen=True)
 class Classifier:
-    """Log odds of word cells against the first domain, and of the domains themselves."""
+    """Log odds against the first domain: of a text without any chosen cell (`base`), and what each chosen cell adds."""
 
     domains: tuple[str, ...]
-    prior: tuple[float, ...]
-    weights: tuple[str, ...] = field(repr=False)
-    cells: int = 4096
+    base: tuple[float, ...]
+    chosen: tuple[int, ...] = field(default=(), repr=False)
+    weights: tuple[str, ...] = field(default=(), repr=False)
+    cells: int = CELLS
 
     def posteriors(self, text: Column) -> Column:
-        """Array of the domains' probabilities; a text without words has the priors."""
-        tables = [F.split(F.lit(w), ",").cast("array<double>") for w in self.weights]
-        start = F.struct(*[F.lit(p).alias(f"s{k}") for k, p in enumerate(self.prior[1:])])
-        add = lambda acc, c: F.struct(*[(acc[f"s{k}"] + F.get(t, c)).alias(f"s{k}") for k, t in enumerate(tables)])
-        if not tables:
+        """Array of the domains' probabilities."""
+        if len(self.domains) == 1:
             return F.array(F.lit(1.0))
-        odds = F.aggregate(word_cells(text, self.cells), start, add, lambda s: F.array(F.lit(0.0), *[s[f"s{k}"] for k in range(len(tables))]))
+        start = F.struct(*[F.lit(p).alias(f"s{k}") for k, p in enumerate(self.base[1:])])
+        if self.chosen:
+            places = F.split(F.lit(",".join(map(str, self.chosen))), ",").cast("array<int>")
+            tables = [F.split(F.lit(w), ",").cast("array<double>") for w in self.weights]
+            hits = F.transform(F.filter(word_cells(text, self.cells), lambda c: c.isin(list(self.chosen))), lambda c: F.array_position(places, c).cast("int") - 1)
+        else:
+            tables, hits = [F.array(F.lit(0.0))] * (len(self.domains) - 1), F.expr("cast(array() as array<int>)")
+        add = lambda acc, i: F.struct(*[(acc[f"s{k}"] + F.get(t, i)).alias(f"s{k}") for k, t in enumerate(tables)])
+        odds = F.aggregate(hits, start, add, lambda s: F.array(F.lit(0.0), *[s[f"s{k}"] for k in range(len(tables))]))
 
         def softmax(o: Column) -> Column:
             top = F.array_max(o)
@@ -55,30 +65,40 @@ def word_cells(text: Column, cells: int) -> Column:
     return F.array_distinct(F.transform(F.array_distinct(tokens(F.lower(text))), lambda w: F.pmod(F.xxhash64(w), F.lit(cells)).cast("int")))
 
 
-def fit_classifier(docs: DataFrame, labels: DataFrame, domain: Column, names: list[str], per_domain: int = 2000, cells: int = 4096, seed: int = 9) -> Classifier:
+def fit_classifier(docs: DataFrame, labels: DataFrame, domain: Column, names: list[str], per_domain: int = 2000, cells: int = CELLS, least_z: float = 6.0, least_ratio: float = 2.0, least_count: int = 12, seed: int = 9) -> Classifier:
     """From `per_domain` labelled documents a domain at most, drawn by hash of their ids; priors from all labels.
 
-    Labels whose domain is null are left out; so are domains without labels.  A document's label counts as often as it
-    is listed.  The drawn ids are the only thing that is broadcast.
+    A cell is chosen where the share of documents that hold it differs from the first domain's by `least_z` standard
+    errors and a factor of `least_ratio`, with `least_count` documents at least: differences by chance, or by length
+    alone, would add up over a long text.  Chosen cells count whether present or absent.  Labels whose domain is null
+    are left out; so are domains without labels.  The drawn ids are the only thing that is broadcast.
     """
     known = labels.select(F.col("doc_id").alias("id"), domain.alias("domain")).where(F.col("domain").isin(names) & F.col("id").isNotNull())
     counts = dict(known.groupBy("domain").count().collect())
     present = [n for n in names if n in counts]
     if not present:
-        return Classifier((names[0],), (0.0,), (), cells)
+        return Classifier((names[0],), (0.0,), cells=cells)
     hashed = known.withColumn("h", F.xxhash64(F.lit(seed), "id"))
     drawn = hashed.groupBy("domain", F.pmod("h", F.lit(per_domain)).alias("cell")).agg(F.min("h").alias("h")).drop("cell")
     chosen = hashed.join(F.broadcast(drawn), ["domain", "h"], "left_semi").groupBy("id", "domain").agg(F.count("*").alias("times"))
     chosen = checkpointed(chosen)
     texts = docs.select(F.col("doc_id").alias("id"), F.col("text").cast("string").alias("text")).join(F.broadcast(chosen), "id")
     seen = texts.select("domain", "times", F.explode(word_cells(F.col("text"), cells)).alias("cell")).groupBy("domain", "cell").agg(F.sum("times").alias("n")).collect()
-    table = np.full((len(present), cells), 0.5)
+    drawn_of = dict(chosen.groupBy("domain").agg(F.sum("times")).collect())
+    held = np.zeros((len(present), cells))
     for r in seen:
-        table[present.index(r["domain"]), r["cell"]] += r["n"]
-    logs = np.log(table / table.sum(1, keepdims=True))
-    prior = np.log([counts[n] for n in present])
-    written = tuple(",".join(f"{x:.6f}" for x in row) for row in logs[1:] - logs[0])
-    return Classifier(tuple(present), tuple(float(x) for x in prior - prior[0]), written, cells)
+        held[present.index(r["domain"]), r["cell"]] = r["n"]
+    n = np.array([[max(1, drawn_of.get(d, 0))] for d in present], dtype=float)
+    q = (held + 0.5) / (n + 1)
+    pooled = (held + held[0]) / (n + n[0])
+    z = (held / n - held[0] / n[0]) / np.sqrt(np.maximum(pooled * (1 - pooled), 1e-12) * (1 / n + 1 / n[0]))
+    tells = (np.abs(z) >= least_z) & (np.abs(np.log(q / q[0])) >= np.log(least_ratio)) & (np.maximum(held, held[0]) >= least_count)
+    best = np.nonzero(tells[1:].any(0))[0]
+    add = np.where(tells, np.log(q / (1 - q)) - np.log(q[0] / (1 - q[0])), 0.0)[:, best]
+    absent = np.where(tells, np.log(1 - q) - np.log(1 - q[0]), 0.0).sum(1)
+    prior = np.log([counts[d] for d in present])
+    base = tuple(float(x) for x in prior - prior[0] + absent - absent[0])
+    return Classifier(tuple(present), base, tuple(map(int, best)), tuple(",".join(f"{x:.5g}" for x in row) for row in add[1:]), cells)
 
 
 @dataclass(frozen=True)
@@ -96,7 +116,7 @@ class Rates:
         return rate
 
 
-def fit_rates(posteriors: DataFrame, weights: list[float], anchor: int = 0, most_steps: int = 25, tolerance: float = 1e-4) -> Rates:
+def fit_rates(posteriors: DataFrame, weights: list[float], anchor: int = 0, most_steps: int = 15, tolerance: float = 1e-3) -> Rates:
     """Projected gradient on rates >= 0, from 1, for (n_tokens, p) rows; p an array as long as `weights`.
 
     The targets are `weights` of a budget at which the anchor domain's expected tokens stay what they are.  The residual
