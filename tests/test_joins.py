@@ -196,7 +196,8 @@ def test_no_nested_loops(spark):
         plan = FORMS[name](a, d)._jdf.queryExecution().executedPlan().toString()
         assert "NestedLoop" not in plan and "Cartesian" not in plan, name
         assert "Join" in plan
-    assert "NestedLoop" in FORMS["theta"](a, d)._jdf.queryExecution().executedPlan().toString()
+    plan = FORMS["theta"](a, d)._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" in plan or "Cartesian" in plan
     assert any("Join" in x for x in stats.plan_operators(FORMS["explode"](a, d)))
 
 

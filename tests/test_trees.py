@@ -110,12 +110,12 @@ def test_page_repairs():
 
 
 def test_path_queries(spark):
-    html = spark.createDataFrame([(1, "<article><h1>the x</h1><p><b>1</b></p><p>2</p></article>"), (2, "<article><h1>other</h1><p><b>3</b></p></article>"), (3, None)], "page_id long, html string")
+    html = spark.createDataFrame([(1, "<article><h1>the x</h1><p><b>1</b></p><p>2</p></article>"), (2, "<article><h1>some</h1><p><b>3</b></p></article>"), (3, None)], "page_id long, html string")
     nodes, _ = encode.finish(encode.encode_paths(pages.html_nodes(html)).drop("path"))
     values = lambda p: sorted(r["value"] for r in paths.path_query(nodes, p).collect())
     assert values('//article[h1~"the"]//b') == ["1"]
     assert values("/article/p/b") == ["1", "3"]
-    assert values("//article[p[b]]/h1") == ["other", "the x"]
+    assert values("//article[p[b]]/h1") == ["some", "the x"]
     assert values("//p[1]") == [] and values("//p[3]") == ["2"]
     assert values("//article/*[b=3]") == [""]
     with pytest.raises(ValueError):

@@ -676,3 +676,57 @@ def _(spark, sf):
     raw = streams.event_stream(spark, sf)
     new = raw.select(F.col("user_id").alias("parent_code"), F.col("user_id").alias("up_alpha"), F.lit(8).alias("up_level"), F.lit(7).alias("bits"), F.col("event_id").alias("child"))
     return streams.run_to_end(streams.append_children_stream(new, 40), "append")
+
+
+# --- SQL surface, wide prefixes, table functions, the data source ------------------------------------------------------------------
+
+
+@query("join_wide_prefix", ORDER_SQL)
+def _(spark, sf):
+    from .joins.prefix import prefix_equi_join
+
+    t, meta = tables.trade_tree(spark, sf)
+    a = t["orders"].select(C.prefix_of("code", meta.height).alias("prefix"), F.col("o_orderkey").alias("key"))
+    d = t["lineitem"].select(C.prefix_of("code", meta.height).alias("prefix"), F.col("l_linenumber").cast("long").alias("key"))
+    return _per_key(prefix_equi_join(a, d))
+
+
+@query("sql_views", "SELECT n_name AS nation, count(*)::BIGINT AS n FROM nation JOIN customer ON c_nationkey = n_nationkey GROUP BY 1")
+def _(spark, sf):
+    from .sources.views import register
+
+    register(spark, sf)
+    return spark.sql("SELECT n_name AS nation, count(*) AS n FROM trade_nation a JOIN trade_customer d ON a.code = tree_ancestor_at(d.code, (SELECT max(tree_height(code)) FROM trade_nation)) GROUP BY 1")
+
+
+@query("sql_udtf_ancestors", f"{TREE} SELECT d.code, a.h AS height, a.code AS up FROM n a JOIN n d ON d.code BETWEEN a.code - (1 << a.h) + 1 AND a.code + (1 << a.h) - 1 AND a.code <> d.code")
+def _(spark, sf):
+    from .functions.udfs import register
+
+    register(spark)
+    return spark.sql("SELECT t.id AS code, u.height, u.code AS up FROM range(1, 1024) t, LATERAL tree_ancestors(t.id, 10) u")
+
+
+@query("source_synthetic", "WITH " + synthetic.pair_sql("MSSH", "10000") + " SELECT 'a' AS side, code::BIGINT AS code FROM a UNION ALL SELECT 'd', code::BIGINT FROM d")
+def _(spark, sf):
+    from .sources.datasource import register
+
+    register(spark)
+    return spark.read.format("treejoin_synth").option("set", "MSSH").option("large", 10000).load().select("side", "code")
+
+
+@query("m_part_skew")
+def _(spark, sf):
+    from .functions.udfs import skewness_of_parts
+
+    a, height = _side(spark, sf, "orders")
+    report = measures.partition_report(a, _side(spark, sf, "lineitem")[0], height, 2000)
+    return report.where("action <> 'purge'").agg(skewness_of_parts("d_rows").alias("d_skew"))
+
+
+@query("union_of_parts_disjoint", "SELECT 1::BIGINT AS most FROM range(1)")
+def _(spark, sf):
+    """No pair of the partition join comes from two parts."""
+    a, height = _side(spark, sf, "orders")
+    pairs = vertical.subtree_partition_join(a.select("code"), _side(spark, sf, "lineitem")[0].select("code"), height, 500)
+    return pairs.groupBy("a_code", "d_code").agg(F.count("*").alias("n")).agg(F.max("n").alias("most"))
