@@ -192,12 +192,29 @@ def test_rates_meet_targets(spark):
     assert np.abs(reached / reached.sum() - [0.6, 0.3, 0.1]).max() < 0.01 and rate.min() >= 0
 
 
-def test_mixing_learns_and_draws(spark, sf):
+def test_classifier_on_held_out_labels(spark):
+    """Fitted on half of the labels of a table that has hundreds of each kind, judged on the other half."""
+    from pyspark.sql import functions as F
+
+    docs, labels = (load(spark, "/root/testdata/sf0.1", t) for t in ("documents", "labels"))
+    half = F.pmod(F.xxhash64("doc_id"), F.lit(2)) == 0
+    learn, judge = labels.where(half), labels.where(~half)
+    model = mixing.fit_classifier(docs, learn, mixing.domain_of(learn), list(mixing.TARGETS))
+    rows = docs.join(judge, "doc_id").select("toxic", model.posteriors(F.col("text")).alias("p")).collect()
+    toxic = [k for k, d in enumerate(model.domains) if d.endswith("toxic")]
+    said = [sum(r["p"][k] for k in toxic) > 0.5 for r in rows]
+    right = sum(s == bool(r["toxic"]) for s, r in zip(said, rows)) / len(rows)
+    found = sum(s for s, r in zip(said, rows) if r["toxic"]) / sum(r["toxic"] for r in rows)
+    false = sum(s for s, r in zip(said, rows) if not r["toxic"]) / sum(not r["toxic"] for r in rows)
+    majority = sum(not r["toxic"] for r in rows) / len(rows)
+    # Measured: 0.943 right, 0.52 of the toxic found, on about 200 toxic documents to learn from.
+    assert right > majority + 0.03 and found > 0.4 and false < 0.02, (right, majority, found, false)
+    assert all(abs(sum(r["p"]) - 1) < 1e-9 for r in rows)
+
+
+def test_mixing_draws_by_rate(spark, sf):
     docs, labels = load(spark, sf, "documents"), load(spark, sf, "labels")
-    rows = mixing.mix(docs, labels).join(labels, "doc_id").collect()
-    right = [r["p_good_toxic"] + r["p_poor_toxic"] > 0.5 for r in rows if "p_poor_toxic" in r] or [r["p_good_toxic"] > 0.5 for r in rows]
-    assert sum(a == bool(r["toxic"]) for a, r in zip(right, rows)) / len(rows) > 0.9
-    assert all(r["rate"] >= 0 for r in rows)
+    assert all(r["rate"] >= 0 for r in mixing.mix(docs, labels).collect())
     drawn = mixing.draw(docs, labels)
     assert drawn.columns == docs.columns and sorted(map(tuple, drawn.collect()), key=str) == sorted(map(tuple, mixing.draw(docs, labels).collect()), key=str)
     bare = mixing.mix(docs, labels.limit(0)).collect()
