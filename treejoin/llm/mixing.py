@@ -171,7 +171,8 @@ def draw(docs: DataFrame, labels: DataFrame, targets: dict[str, float] = TARGETS
     The chance is a hash of the row, so that a task that runs again draws the same.  Rates are worked out in place.
     """
     model, rates, _ = fitted(docs, labels, targets)
-    rate = rates.apply(model.posteriors(F.col("text").cast("string")))
+    # Bound once: every step of the rate names the posteriors.
+    rate = let(model.posteriors(F.col("text").cast("string")), rates.apply)
     chance = F.pmod(F.xxhash64(F.lit(seed), *docs.columns), F.lit(1 << 30)) / F.lit(float(1 << 30))
     row = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.floor(rate + chance).cast("int").alias("copies"))
     return where_once(row, F.col("copies") > 0).select("row", F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("copy")).select("row.*")
