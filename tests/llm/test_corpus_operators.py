@@ -200,7 +200,7 @@ def test_classifier_on_held_out_labels(spark):
     half = F.pmod(F.xxhash64("doc_id"), F.lit(2)) == 0
     learn, judge = labels.where(half), labels.where(~half)
     model = mixing.fit_classifier(docs, learn, mixing.domain_of(learn), list(mixing.TARGETS))
-    rows = docs.join(judge, "doc_id").select("toxic", model.posteriors(F.col("text")).alias("p")).collect()
+    rows = docs.join(judge, "doc_id").select("toxic", model.posteriors(mixing.words_of(docs)).alias("p")).collect()
     toxic = [k for k, d in enumerate(model.domains) if d.endswith("toxic")]
     said = [sum(r["p"][k] for k in toxic) > 0.5 for r in rows]
     right = sum(s == bool(r["toxic"]) for s, r in zip(said, rows)) / len(rows)

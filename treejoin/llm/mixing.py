@@ -35,18 +35,24 @@ class Classifier:
     weights: tuple[str, ...] = field(default=(), repr=False)
     cells: int = CELLS
 
-    def posteriors(self, text: Column) -> Column:
-        """Array of the domains' probabilities."""
+    def posteriors(self, words: Column) -> Column:
+        """Array of the domains' probabilities, from a text's lower-cased words.
+
+        A table with one place a cell gives a word's chosen cell, if any, so that a word costs one hash and one look-up.
+        """
         if len(self.domains) == 1:
             return F.array(F.lit(1.0))
         start = F.struct(*[F.lit(p).alias(f"s{k}") for k, p in enumerate(self.base[1:])])
         if self.chosen:
-            places = F.split(F.lit(",".join(map(str, self.chosen))), ",").cast("array<int>")
+            slots = ["0"] * self.cells
+            for i, c in enumerate(self.chosen):
+                slots[c] = str(i + 1)
+            slot = F.split(F.lit(",".join(slots)), ",").cast("array<int>")
             tables = [F.split(F.lit(w), ",").cast("array<double>") for w in self.weights]
-            hits = F.transform(F.filter(word_cells(text, self.cells), lambda c: c.isin(list(self.chosen))), lambda c: F.array_position(places, c).cast("int") - 1)
+            hits = F.array_distinct(F.filter(F.transform(words, lambda w: F.get(slot, cell_of(w, self.cells))), lambda i: i > 0))
         else:
             tables, hits = [F.array(F.lit(0.0))] * (len(self.domains) - 1), F.expr("cast(array() as array<int>)")
-        add = lambda acc, i: F.struct(*[(acc[f"s{k}"] + F.get(t, i)).alias(f"s{k}") for k, t in enumerate(tables)])
+        add = lambda acc, i: F.struct(*[(acc[f"s{k}"] + F.get(t, i - 1)).alias(f"s{k}") for k, t in enumerate(tables)])
         odds = F.aggregate(hits, start, add, lambda s: F.array(F.lit(0.0), *[s[f"s{k}"] for k in range(len(tables))]))
 
         def softmax(o: Column) -> Column:
@@ -60,9 +66,13 @@ def tokens(text: Column) -> Column:
     return F.filter(F.split(F.coalesce(text, F.lit("")), WORD_SPLIT), lambda w: w != "")
 
 
-def word_cells(text: Column, cells: int) -> Column:
-    """The cells of a text's distinct words."""
-    return F.array_distinct(F.transform(F.array_distinct(tokens(F.lower(text))), lambda w: F.pmod(F.xxhash64(w), F.lit(cells)).cast("int")))
+def words_of(docs: DataFrame) -> Column:
+    """The lower-cased words of the column `text`; as many as tokens() finds."""
+    return tokens(F.lower(docs["text"].cast("string")))
+
+
+def cell_of(word: Column, cells: int) -> Column:
+    return F.pmod(F.xxhash64(word), F.lit(cells)).cast("int")
 
 
 def fit_classifier(docs: DataFrame, labels: DataFrame, domain: Column, names: list[str], per_domain: int = 2000, cells: int = CELLS, least_z: float = 6.0, least_ratio: float = 2.0, least_count: int = 12, seed: int = 9) -> Classifier:
@@ -82,13 +92,14 @@ def fit_classifier(docs: DataFrame, labels: DataFrame, domain: Column, names: li
     drawn = hashed.groupBy("domain", F.pmod("h", F.lit(per_domain)).alias("cell")).agg(F.min("h").alias("h")).drop("cell")
     chosen = hashed.join(F.broadcast(drawn), ["domain", "h"], "left_semi").groupBy("id", "domain").agg(F.count("*").alias("times"))
     chosen = checkpointed(chosen)
-    texts = docs.select(F.col("doc_id").alias("id"), F.col("text").cast("string").alias("text")).join(F.broadcast(chosen), "id")
-    seen = texts.select("domain", "times", F.explode(word_cells(F.col("text"), cells)).alias("cell")).groupBy("domain", "cell").agg(F.sum("times").alias("n")).collect()
+    texts = docs.select(F.col("doc_id").alias("id"), words_of(docs).alias("words")).join(F.broadcast(chosen), "id")
+    seen = texts.select("domain", "times", F.explode(F.array_distinct(F.transform("words", lambda w: cell_of(w, cells)))).alias("cell")).groupBy("domain", "cell").agg(F.sum("times").alias("n")).collect()
     drawn_of = dict(chosen.groupBy("domain").agg(F.sum("times")).collect())
     held = np.zeros((len(present), cells))
     for r in seen:
         held[present.index(r["domain"]), r["cell"]] = r["n"]
     n = np.array([[max(1, drawn_of.get(d, 0))] for d in present], dtype=float)
+    n = np.maximum(n, held.max(1, keepdims=True))  # an id may repeat among the documents
     q = (held + 0.5) / (n + 1)
     pooled = (held + held[0]) / (n + n[0])
     z = (held / n - held[0] / n[0]) / np.sqrt(np.maximum(pooled * (1 - pooled), 1e-12) * (1 / n + 1 / n[0]))
@@ -150,7 +161,9 @@ def domain_of(labels: DataFrame) -> Column:
 def fitted(docs: DataFrame, labels: DataFrame, targets: dict[str, float] = TARGETS) -> tuple[Classifier, Rates, DataFrame]:
     """The classifier, the rates and the documents' (doc_id, n_tokens, p), which are stored once for all passes."""
     model = fit_classifier(docs, labels, domain_of(labels), list(targets))
-    soft = checkpointed(docs.select("doc_id", F.size(tokens(F.col("text").cast("string"))).cast("long").alias("n_tokens"), model.posteriors(F.col("text").cast("string")).alias("p")))
+    # Both columns name the words, which keeps Spark from writing the split out twice.
+    split = docs.select("doc_id", words_of(docs).alias("words"))
+    soft = checkpointed(split.select("doc_id", F.size("words").cast("long").alias("n_tokens"), model.posteriors(F.col("words")).alias("p")))
     weights = [targets[d] for d in model.domains]
     return model, fit_rates(soft, weights), soft
 
@@ -172,7 +185,7 @@ def draw(docs: DataFrame, labels: DataFrame, targets: dict[str, float] = TARGETS
     """
     model, rates, _ = fitted(docs, labels, targets)
     # Bound once: every step of the rate names the posteriors.
-    rate = let(model.posteriors(F.col("text").cast("string")), rates.apply)
+    rate = let(model.posteriors(words_of(docs)), rates.apply)
     chance = F.pmod(F.xxhash64(F.lit(seed), *docs.columns), F.lit(1 << 30)) / F.lit(float(1 << 30))
     row = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.floor(rate + chance).cast("int").alias("copies"))
     return where_once(row, F.col("copies") > 0).select("row", F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("copy")).select("row.*")
