@@ -192,6 +192,29 @@ def test_rates_meet_targets(spark):
     assert np.abs(reached / reached.sum() - [0.6, 0.3, 0.1]).max() < 0.01 and rate.min() >= 0
 
 
+def test_rates_fitted_to_the_end(spark):
+    """The defaults, where 15 gradient steps left rare domains at up to 2.3 times their targets (sf0.1)."""
+    docs, labels = (load(spark, "/root/testdata/sf0.1", t) for t in ("documents", "labels"))
+    _, rates, soft = mixing.fitted(docs, labels)
+    assert rates.met and np.allclose(rates.reached, rates.targets, rtol=1e-3)
+    rows = soft.select("n_tokens", "p", rates.apply(soft["p"]).alias("rate")).collect()
+    p, rate = np.array([r["p"] for r in rows]), np.array([r["rate"] for r in rows])
+    assert rate.min() >= 0 and np.allclose((np.array([r["n_tokens"] for r in rows]) * rate) @ p, rates.reached, rtol=1e-6)
+
+
+def test_rates_where_no_rates_reach_the_targets(spark):
+    """Every document has a tenth of the second domain at least, and one in twenty of tokens is asked for."""
+    rows = [(100 + k, [0.9 - 0.08 * (k % 10), 0.1 + 0.08 * (k % 10)]) for k in range(200)]
+    with pytest.warns(UserWarning, match="no rates reach"):
+        rates = mixing.fit_rates(spark.createDataFrame(rows, "n_tokens long, p array<double>"), [0.95, 0.05])
+    n, p = np.array([t for t, _ in rows], dtype=float), np.array([q for _, q in rows])
+    rate = np.maximum(0, 1 - p @ np.array(rates.steps[0]))
+    slope = p @ np.linalg.solve((p * n[:, None]).T @ p, (n * rate) @ p - rates.targets)
+    assert not rates.met and np.abs(slope[rate > 0]).max() < 1e-4 and slope[rate == 0].min() > 0 and (rate == 0).any()
+    with pytest.raises(RuntimeError, match="not optimal"):
+        mixing.fit_rates(spark.createDataFrame(rows, "n_tokens long, p array<double>"), [0.95, 0.05], most_steps=2)
+
+
 def test_classifier_on_held_out_labels(spark):
     """Fitted on half of the labels of a table that has hundreds of each kind, judged on the other half."""
     from pyspark.sql import functions as F

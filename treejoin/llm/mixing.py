@@ -1,13 +1,15 @@
 """Mixing sources to target weights with soft membership, in DataFrame functions only.
 
-A naive Bayes classifier fitted on a labelled table gives each document a posterior over domains.  Projected gradient
-steps then fit nonnegative document rates so that the expected tokens of each domain meet their targets in the least
-squares sense.  A step's gradient depends on a document only through its posterior, so the whole state of the iteration
-is one short vector a step: documents carry no rates between passes, and each pass is one partial aggregate.
+A naive Bayes classifier fitted on a labelled table gives each document a posterior over domains.  Nonnegative document
+rates are then fitted so that the expected tokens of each domain meet their targets in the least squares sense.  The best
+rate of a document is 1 less a product of its posterior and one short vector, cut off at 0; Newton steps find that
+vector: documents carry no rates between passes, and each pass is one partial aggregate.
 """
 
 from __future__ import annotations
 
+import warnings
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -114,11 +116,12 @@ def fit_classifier(docs: DataFrame, labels: DataFrame, domain: Column, names: li
 
 @dataclass(frozen=True)
 class Rates:
-    """The gradient steps of a fit; apply(p) is a document's rate, from its posterior array alone."""
+    """What a fit takes off the rate 1, one vector a step; apply(p) is a document's rate, from its posterior array alone."""
 
     steps: tuple[tuple[float, ...], ...]
     targets: tuple[float, ...]
     reached: tuple[float, ...]
+    met: bool = True
 
     def apply(self, p: Column) -> Column:
         rate = F.lit(1.0)
@@ -127,28 +130,82 @@ class Rates:
         return rate
 
 
-def fit_rates(posteriors: DataFrame, weights: list[float], anchor: int = 0, most_steps: int = 15, tolerance: float = 1e-3) -> Rates:
-    """Projected gradient on rates >= 0, from 1, for (n_tokens, p) rows; p an array as long as `weights`.
+def solve_rates(passed: Callable[[np.ndarray], tuple[float, np.ndarray, np.ndarray]], gram: np.ndarray, targets: np.ndarray, most_steps: int, precision: float, near: float) -> tuple[np.ndarray, np.ndarray]:
+    """The vector y of the rates max(0, 1 - p.y) that solve the least squares, and the tokens these rates reach.
 
-    The targets are `weights` of a budget at which the anchor domain's expected tokens stay what they are.  The residual
-    is measured in the metric of the tokens' Gram matrix, in which the gradient has Lipschitz constant 1, so the unit
-    step is safe for any data.  A domain that no document belongs to can't meet its target; least squares leaves it.
+    passed(y) has, over all documents, half the tokens times the squared rate, the reached tokens, and the tokens' Gram
+    matrix where the rate is positive.  The rates minimize half the squared residual, in the metric of `gram`, plus
+    `near` times half the tokens' squared distance from the rate 1; of all rates with the same residual these are the
+    nearest to 1.  The dual is convex in y alone, and Newton steps with halving minimize it.  They end where its gradient
+    is within `precision`: then every positive rate balances its residual against `near` and none at zero would gain by
+    growing.  RuntimeError if `most_steps` passes don't get there.
+    """
+    values, vectors = np.linalg.eigh(gram)
+    kept = values > 1e-10 * max(values.max(), 1e-300)
+    root, white = (vectors[:, kept] * np.sqrt(values[kept])).T, vectors[:, kept] / np.sqrt(values[kept])
+    aim = white.T @ targets
+    u = np.zeros(int(kept.sum()))
+
+    def at(u: np.ndarray) -> tuple[float, np.ndarray, np.ndarray, np.ndarray]:
+        half, reached, active = passed(white @ u)
+        return half + u @ aim + near * (u @ u) / 2, aim - white.T @ reached + near * u, white.T @ active @ white + near * np.eye(len(u)), reached
+
+    value, slope, curve, reached = at(u)
+    passes, size = 1, 1.0
+    while len(u) and np.abs(root.T @ slope).max() > precision:
+        if passes == most_steps:
+            raise RuntimeError(f"rates not optimal after {passes} passes: gradient {np.abs(root.T @ slope).max():.3g}, allowed {precision:.3g}")
+        move = -np.linalg.solve(curve, slope)
+        tried = at(u + size * move)
+        passes += 1
+        # Near the end the value's rounding hides its fall; the gradient's tells then.
+        if tried[0] <= value + 1e-4 * size * (slope @ move) or np.linalg.norm(tried[1]) < 0.5 * np.linalg.norm(slope):
+            u, size = u + size * move, 1.0
+            value, slope, curve, reached = tried
+        else:
+            size /= 2
+    return white @ u, reached
+
+
+def fit_rates(posteriors: DataFrame, weights: list[float], anchor: int = 0, most_steps: int = 200, tolerance: float = 1e-6, near: float = 1e-6) -> Rates:
+    """Nonnegative rates, the nearest to 1 that solve the least squares, for (n_tokens, p) rows; p an array as long as `weights`.
+
+    The targets are `weights` of a budget at which the anchor domain's expected tokens stay what they are.  A pass over
+    the documents aggregates one short vector.  The fit runs until the optimality condition of solve_rates holds within
+    `tolerance` of the budget, or raises.  Targets that no rates reach, such as those of a domain that no document
+    belongs to, are left as near as least squares gets; `met` and a warning tell.
     """
     n = len(weights)
     p = [F.get("p", F.lit(d)) for d in range(n)]
-    first = posteriors.agg(*[F.coalesce(F.sum(F.col("n_tokens") * p[a] * p[b]), F.lit(0.0)) for a in range(n) for b in range(n)], *[F.coalesce(F.sum(F.col("n_tokens") * x), F.lit(0.0)) for x in p]).first()
-    gram, mass = np.array(first[: n * n]).reshape(n, n), np.array(first[n * n :])
+    pairs = [(a, b) for a in range(n) for b in range(a, n)]
+
+    def sums(of: Column, more: list[Column]) -> np.ndarray:
+        return np.array(posteriors.withColumn("rate", of).agg(*[F.coalesce(F.sum(x), F.lit(0.0)) for x in more]).first(), dtype=float)
+
+    def square(flat: np.ndarray) -> np.ndarray:
+        full = np.zeros((n, n))
+        for (a, b), x in zip(pairs, flat):
+            full[a, b] = full[b, a] = x
+        return full
+
+    def passed(y: np.ndarray) -> tuple[float, np.ndarray, np.ndarray]:
+        rate = Rates((tuple(map(float, y)),), (), ()).apply(F.col("p"))
+        some = F.when(F.col("rate") > 0, F.col("n_tokens")).otherwise(F.lit(0))
+        got = sums(rate, [F.col("n_tokens") * F.col("rate") * F.col("rate") / 2, *[F.col("n_tokens") * F.col("rate") * x for x in p], *[some * p[a] * p[b] for a, b in pairs]])
+        return got[0], got[1 : n + 1], square(got[n + 1 :])
+
+    _, mass, gram = passed(np.zeros(n))
     share = np.array(weights) / sum(weights)
     budget = mass[anchor] / share[anchor] if mass[anchor] > 0 else mass.sum()
     targets = share * budget
-    inverse = np.linalg.pinv(gram, rcond=1e-10, hermitian=True) if mass.sum() else np.zeros((n, n))
-    steps: list[tuple[float, ...]] = []
-    reached = mass
-    while len(steps) < most_steps and np.abs(reached - targets).max() > tolerance * max(budget, 1):
-        steps.append(tuple(float(x) for x in inverse @ (reached - targets)))
-        rate = Rates(tuple(steps), (), ()).apply(F.col("p"))
-        reached = np.array(posteriors.withColumn("rate", rate).agg(*[F.sum(F.col("n_tokens") * F.col("rate") * x) for x in p]).first())
-    return Rates(tuple(steps), tuple(map(float, targets)), tuple(map(float, reached)))
+    allowed = tolerance * max(budget, 1)
+    y, reached = solve_rates(passed, gram, targets, most_steps, allowed, near)
+    # The term `near` keeps rates a little off; that much doesn't count as missed.
+    missed = np.abs(reached - targets).max()
+    met = bool(missed <= 1e-4 * max(budget, 1))
+    if not met:
+        warnings.warn(f"no rates reach the targets: the nearest miss by {missed / max(budget, 1):.3g} of the budget", stacklevel=2)
+    return Rates((tuple(map(float, y)),), tuple(map(float, targets)), tuple(map(float, reached)), met)
 
 
 def domain_of(labels: DataFrame) -> Column:
