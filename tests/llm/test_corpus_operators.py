@@ -235,6 +235,33 @@ def test_classifier_on_held_out_labels(spark):
     assert all(abs(sum(r["p"]) - 1) < 1e-9 for r in rows)
 
 
+def test_toxic_documents_found_in_each_language(spark):
+    """Half of sf0.1's labels held out: words that few labels show count too (none were found but in English)."""
+    from pyspark.sql import functions as F
+
+    docs, labels = (load(spark, "/root/testdata/sf0.1", t) for t in ("documents", "labels"))
+    half = F.pmod(F.xxhash64("doc_id"), F.lit(2)) == 0
+    learn, judge = labels.where(half), labels.where(~half)
+    model = mixing.fit_classifier(docs, learn, mixing.domain_of(learn), list(mixing.TARGETS))
+    toxic = sum(F.get("p", F.lit(k)) for k, d in enumerate(model.domains) if d.endswith("toxic")) > 0.5
+    said = docs.join(judge, "doc_id").select("lang", "toxic", model.posteriors(mixing.words_of(docs)).alias("p")).groupBy("lang", "toxic").agg(F.avg(toxic.cast("int")).alias("said")).collect()
+    share = {(r["lang"], r["toxic"]): r["said"] for r in said}
+    # Measured: 0.91, 0.84, 0.92 and 0.40 (8 of 20; 13 to learn from), and 0.006, 0.018, 0.008 and 0 of the others.
+    assert share["en", 1] > 0.85 and share["de", 1] > 0.7 and share["fr", 1] > 0.8 and share["es", 1] > 0.25, share
+    assert all(share[x, 0] < 0.03 for x in ("en", "de", "fr", "es")), share
+
+
+def test_word_table_finds_chosen_words_only(spark):
+    from pyspark.sql import functions as F
+
+    words = [r["h"] for r in spark.range(3000).select(F.xxhash64("id").alias("h")).collect()]
+    words.append(words[0] ^ 1 << 44)  # the same place and bucket in the smallest table
+    chosen = words[:1500] + [words[-1], -1, 5]
+    found = mixing.WordTable.of(chosen).hits(F.col("h"))
+    got = spark.createDataFrame([(words + [-1, 0, -1, 5],), ([],)], "h array<long>").select(found.alias("i")).collect()
+    assert [[chosen[i - 1] for i in r["i"]] for r in got] == [chosen, []]
+
+
 def test_mixing_draws_by_rate(spark, sf):
     docs, labels = load(spark, sf, "documents"), load(spark, sf, "labels")
     assert all(r["rate"] >= 0 for r in mixing.mix(docs, labels).collect())

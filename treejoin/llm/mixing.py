@@ -23,35 +23,68 @@ DOMAINS = {(1, 0): "good", (1, 1): "good_toxic", (0, 0): "poor", (0, 1): "poor_t
 TARGETS = {"good": 0.97, "good_toxic": 0.01, "poor": 0.015, "poor_toxic": 0.005}
 
 
-#: Cells that words are hashed to.
-CELLS = 1 << 15
+@dataclass(frozen=True)
+class WordTable:
+    """Perfect hashing of chosen word hashes: a word's place by its low bits, displaced by what its high bits' bucket says."""
+
+    words: tuple[int, ...] = field(repr=False)
+    places: tuple[int, ...] = field(repr=False)
+    displaced: tuple[int, ...] = field(repr=False)
+
+    @classmethod
+    def of(cls, words: list[int]) -> WordTable:
+        size = 1 << max(8, (4 * len(words) - 1).bit_length())
+        while True:
+            buckets: dict[int, list[int]] = {}
+            for w in words:
+                buckets.setdefault(w >> 32 & size // 4 - 1, []).append(w)
+            displaced, taken = [0] * (size // 4), np.zeros(size, dtype=bool)
+            for k, held in sorted(buckets.items(), key=lambda x: -len(x[1])):
+                low = np.array([w & size - 1 for w in held])
+                fits = (d for d in range(size if len(set(low)) == len(low) else 0) if not taken[low + d & size - 1].any())
+                displaced[k] = next(fits, -1)
+                if displaced[k] < 0:
+                    break
+                taken[low + displaced[k] & size - 1] = True
+            else:
+                places = [0] * size
+                for i, w in enumerate(words):
+                    places[(w & size - 1) + displaced[w >> 32 & size // 4 - 1] & size - 1] = i + 1
+                return cls(tuple(words), tuple(places), tuple(displaced))
+            size *= 2
+
+    def hits(self, hashes: Column) -> Column:
+        """The places in `words`, from 1, of those among the hashes that are chosen; each once."""
+        put = lambda numbers, kind: F.split(F.lit(",".join(map(str, numbers))), ",").cast(f"array<{kind}>")
+        places, displaced = put(self.places, "int"), put(self.displaced, "int")
+        # No hash equals the null of an empty place.
+        words = F.concat(F.array(F.lit(None).cast("bigint")), put(self.words, "bigint"))
+        size = len(self.places)
+
+        def place(h: Column) -> Column:
+            bucket = F.shiftright(h, 32).bitwiseAND(F.lit(size // 4 - 1)).cast("int")
+            return F.get(places, (h.bitwiseAND(F.lit(size - 1)) + F.get(displaced, bucket)).bitwiseAND(F.lit(size - 1)).cast("int"))
+
+        return F.array_distinct(F.transform(F.filter(hashes, lambda h: F.get(words, place(h)) == h), place))
 
 
 @dataclass(frozen=True)
 class Classifier:
-    """Log odds against the first domain: of a text without any chosen cell (`base`), and what each chosen cell adds."""
+    """Log odds against the first domain: of a text without any chosen word (`base`), and what each chosen word adds."""
 
     domains: tuple[str, ...]
     base: tuple[float, ...]
     chosen: tuple[int, ...] = field(default=(), repr=False)
     weights: tuple[str, ...] = field(default=(), repr=False)
-    cells: int = CELLS
 
     def posteriors(self, words: Column) -> Column:
-        """Array of the domains' probabilities, from a text's lower-cased words.
-
-        A table with one place a cell gives a word's chosen cell, if any, so that a word costs one hash and one look-up.
-        """
+        """Array of the domains' probabilities, from a text's lower-cased words; a word costs one hash and its look-up."""
         if len(self.domains) == 1:
             return F.array(F.lit(1.0))
         start = F.struct(*[F.lit(p).alias(f"s{k}") for k, p in enumerate(self.base[1:])])
         if self.chosen:
-            slots = ["0"] * self.cells
-            for i, c in enumerate(self.chosen):
-                slots[c] = str(i + 1)
-            slot = F.split(F.lit(",".join(slots)), ",").cast("array<int>")
             tables = [F.split(F.lit(w), ",").cast("array<double>") for w in self.weights]
-            hits = F.array_distinct(F.filter(F.transform(words, lambda w: F.get(slot, cell_of(w, self.cells))), lambda i: i > 0))
+            hits = WordTable.of(list(self.chosen)).hits(F.transform(words, lambda w: F.xxhash64(w)))
         else:
             tables, hits = [F.array(F.lit(0.0))] * (len(self.domains) - 1), F.expr("cast(array() as array<int>)")
         add = lambda acc, i: F.struct(*[(acc[f"s{k}"] + F.get(t, i - 1)).alias(f"s{k}") for k, t in enumerate(tables)])
@@ -73,45 +106,61 @@ def words_of(docs: DataFrame) -> Column:
     return tokens(F.lower(docs["text"].cast("string")))
 
 
-def cell_of(word: Column, cells: int) -> Column:
-    return F.pmod(F.xxhash64(word), F.lit(cells)).cast("int")
+def traits_of(names: list[str]) -> np.ndarray:
+    """A row a domain: whether it is poor and whether it is toxic; names not in DOMAINS have a trait each, but the first."""
+    known = {name: (1 - quality, toxic) for (quality, toxic), name in DOMAINS.items()}
+    return np.array([known[d] for d in names]) if all(d in known for d in names) else np.eye(len(names), dtype=int)[:, 1:]
 
 
-def fit_classifier(docs: DataFrame, labels: DataFrame, domain: Column, names: list[str], per_domain: int = 2000, cells: int = CELLS, least_z: float = 6.0, least_ratio: float = 2.0, least_count: int = 12, seed: int = 9) -> Classifier:
+def fit_classifier(docs: DataFrame, labels: DataFrame, domain: Column, names: list[str], per_domain: int = 2000, errors: float = 1.5, least_ratio: float = 3.0, prior_count: float = 0.5, seed: int = 9) -> Classifier:
     """From `per_domain` labelled documents a domain at most, drawn by hash of their ids; priors from all labels.
 
-    A cell is chosen where the share of documents that hold it differs from the first domain's by `least_z` standard
-    errors and a factor of `least_ratio`, with `least_count` documents at least: differences by chance, or by length
-    alone, would add up over a long text.  Chosen cells count whether present or absent.  Labels whose domain is null
-    are left out; so are domains without labels.  The drawn ids are the only thing that is broadcast.
+    Domains are told apart by traits (toxic or not, poor or not), so that what few labels show of a word counts for all
+    domains of the trait.  A word's weight for a trait is the log ratio of its odds with and without it, both drawn
+    toward even by `prior_count`; it counts where `errors` standard errors below it the ratio is still `least_ratio`.
+    No count is asked for: a word that few documents hold, as in a language with few labels, counts if those with the
+    trait hold it nearly alone, while differences by chance, by length or by language, which would add up over a long
+    text, stay out.  Words count once a text, whether present or absent, under their whole hash.  Labels whose domain is
+    null are left out; so are domains without labels.  The drawn ids are the only thing that is broadcast.
     """
     known = labels.select(F.col("doc_id").alias("id"), domain.alias("domain")).where(F.col("domain").isin(names) & F.col("id").isNotNull())
     counts = dict(known.groupBy("domain").count().collect())
     present = [n for n in names if n in counts]
     if not present:
-        return Classifier((names[0],), (0.0,), cells=cells)
+        return Classifier((names[0],), (0.0,))
     hashed = known.withColumn("h", F.xxhash64(F.lit(seed), "id"))
     drawn = hashed.groupBy("domain", F.pmod("h", F.lit(per_domain)).alias("cell")).agg(F.min("h").alias("h")).drop("cell")
     chosen = hashed.join(F.broadcast(drawn), ["domain", "h"], "left_semi").groupBy("id", "domain").agg(F.count("*").alias("times"))
     chosen = checkpointed(chosen)
-    texts = docs.select(F.col("doc_id").alias("id"), words_of(docs).alias("words")).join(F.broadcast(chosen), "id")
-    seen = texts.select("domain", "times", F.explode(F.array_distinct(F.transform("words", lambda w: cell_of(w, cells)))).alias("cell")).groupBy("domain", "cell").agg(F.sum("times").alias("n")).collect()
     drawn_of = dict(chosen.groupBy("domain").agg(F.sum("times")).collect())
-    held = np.zeros((len(present), cells))
-    for r in seen:
-        held[present.index(r["domain"]), r["cell"]] = r["n"]
-    n = np.array([[max(1, drawn_of.get(d, 0))] for d in present], dtype=float)
-    n = np.maximum(n, held.max(1, keepdims=True))  # an id may repeat among the documents
-    q = (held + 0.5) / (n + 1)
-    pooled = (held + held[0]) / (n + n[0])
-    z = (held / n - held[0] / n[0]) / np.sqrt(np.maximum(pooled * (1 - pooled), 1e-12) * (1 / n + 1 / n[0]))
-    tells = (np.abs(z) >= least_z) & (np.abs(np.log(q / q[0])) >= np.log(least_ratio)) & (np.maximum(held, held[0]) >= least_count)
-    best = np.nonzero(tells[1:].any(0))[0]
-    add = np.where(tells, np.log(q / (1 - q)) - np.log(q[0] / (1 - q[0])), 0.0)[:, best]
-    absent = np.where(tells, np.log(1 - q) - np.log(1 - q[0]), 0.0).sum(1)
+    texts = docs.select(F.col("doc_id").alias("id"), words_of(docs).alias("words")).join(F.broadcast(chosen), "id")
+    traits = traits_of(present)
+    n = np.array([drawn_of.get(d, 0) for d in present], dtype=float)
+    sides = [k for k in range(traits.shape[1]) if n @ traits[:, k] and n @ (1 - traits[:, k])]
     prior = np.log([counts[d] for d in present])
-    base = tuple(float(x) for x in prior - prior[0] + absent - absent[0])
-    return Classifier(tuple(present), base, tuple(map(int, best)), tuple(",".join(f"{x:.5g}" for x in row) for row in add[1:]), cells)
+    base, weights, words = prior - prior[0], np.zeros((len(present), 0)), []
+    if sides:
+        held, low = [], []
+        for k in sides:
+            # An id may repeat among the documents, so a word's count is held to the number of labels.
+            with_it = F.col("domain").isin([d for d, t in zip(present, traits[:, k]) if t])
+            for on, some in ((1, with_it), (0, ~with_it)):
+                held.append(F.least(F.coalesce(F.sum(F.when(some, F.col("times"))), F.lit(0)), F.lit(float(n @ (traits[:, k] == on)))).alias(f"n{k}_{on}"))
+            (a, na), (b, nb) = [(F.col(f"n{k}_{on}") + prior_count, float(n @ (traits[:, k] == on)) + 2 * prior_count) for on in (1, 0)]
+            odds = F.log(a / (na - a)) - F.log(b / (nb - b))
+            low.append(F.abs(odds) - errors * F.sqrt(1 / a + 1 / b))
+        seen = texts.select("domain", "times", F.explode(F.array_distinct(F.transform("words", lambda w: F.xxhash64(w)))).alias("word"))
+        rows = seen.groupBy("word").agg(*held).where(F.greatest(F.lit(-np.inf), *low) >= float(np.log(least_ratio))).orderBy("word").collect()
+        words = [r["word"] for r in rows]
+        weights = np.zeros((len(present), len(words)))
+        for k in sides:
+            (a, na), (b, nb) = [(np.array([r[f"n{k}_{on}"] for r in rows], dtype=float) + prior_count, n @ (traits[:, k] == on) + 2 * prior_count) for on in (1, 0)]
+            odds = np.log(a / (na - a)) - np.log(b / (nb - b))
+            tells = np.abs(odds) - errors * np.sqrt(1 / a + 1 / b) >= np.log(least_ratio)
+            weights += np.outer(traits[:, k], np.where(tells, odds, 0.0))
+            base = base + traits[:, k] * np.where(tells, np.log1p(-a / na) - np.log1p(-b / nb), 0.0).sum()
+        weights, base = weights - weights[0], base - base[0]
+    return Classifier(tuple(present), tuple(map(float, base)), tuple(words), tuple(",".join(f"{x:.5g}" for x in row) for row in weights[1:]))
 
 
 @dataclass(frozen=True)
