@@ -176,6 +176,20 @@ def test_decontamination_against_brute_force(spark):
     assert decontaminate.keep_clean(docs.limit(0), table).count() == 0
 
 
+def test_decontamination_of_short_and_long_items(spark):
+    """Items under five words were never found, and one of over 100,000 characters failed the whole job."""
+    r = random.Random(21)
+    long = [f"long{r.randint(0, 400)}" for _ in range(16_000)]
+    copy = [x if r.random() > 0.1 else "edited" for x in long]
+    items = spark.createDataFrame([(1, "Forty-two"), (2, "yes"), (3, "the red house"), (4, " ".join(long)), (5, "..."), (6, " ".join(f"m{k}" for k in range(30)))], "item_id long, text string")
+    texts = ["it is forty two.", "forty and two", "yes yes", "a red house, the red", "the red HOUSE", "red house", " ".join(copy), " ".join(f"m{k}" for k in range(30)) + " yes", "the red", "house", None]
+    docs = spark.createDataFrame(list(enumerate(texts)), NONE)
+    got = {(x["doc_id"], x["item_id"]): (x["n_edits"], x["end_word"]) for x in decontaminate.contaminated(docs, items).collect()}
+    assert got.pop((6, 4))[0] <= 12
+    assert got == {(0, 1): (0, 4), (2, 2): (0, 1), (4, 3): (0, 3), (7, 2): (0, 31), (7, 6): (0, 30)}
+    assert {x["doc_id"] for x in decontaminate.keep_clean(docs, items).collect()} == {1, 3, 5, 8, 9, 10}
+
+
 def test_rates_meet_targets(spark):
     r = random.Random(10)
     rows = []

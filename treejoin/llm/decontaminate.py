@@ -22,6 +22,8 @@ from .common import id_and_text, load, ship, slices
 
 _WORD = re.compile(r"[^\W_]+")
 MOST_REPETITIONS, MOST_SAMPLES = 64, 3
+#: Words of a part at most, where a long item is cut.
+PART_WORDS = 64
 _MIX = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93], dtype=np.uint64)
 
 
@@ -46,24 +48,36 @@ def least_distance(item: np.ndarray, run: np.ndarray) -> tuple[int, int]:
 class Index:
     """Hash tables over a block of items.
 
-    items: (item_id, text); those with fewer than `least_words` words are not searched.  `edit_rate` of an item's words
-    may be edited.  `recall` is reached, as measured on the items with that many random edits, by choosing how many
-    places to sample and how often.
+    items: (item_id, text); those with fewer than `least_words` words are found as exact runs of all their words.
+    `edit_rate` of an item's words may be edited.  `recall` is reached, as measured on the items with that many random
+    edits, by choosing how many places to sample and how often.  An item of over `most_chars` characters is cut into even
+    parts of PART_WORDS words at most, and each is searched: where the whole item is within its bound, some part is.
     """
 
-    def __init__(self, items: list[tuple], edit_rate: float = 0.2, recall: float = 0.97, least_words: int = 5, seed: int = 3):
+    def __init__(self, items: list[tuple], edit_rate: float = 0.2, recall: float = 0.97, least_words: int = 5, seed: int = 3, most_chars: int = 100_000):
         self.rng = np.random.default_rng(seed)
         self.vocabulary: dict[str, int] = {}
-        kept = [(i, words(t)) for i, t in items]
-        kept = [(i, w) for i, w in kept if len(w) >= least_words]
-        for _, w in kept:
+        kept, short = [], []
+        self.first: list[int] = []
+        for i, t in items:
+            w = words(t)
+            if 0 < len(w) < least_words:
+                short.append((i, w))
+            elif w:
+                cuts = np.linspace(0, len(w), (-(-len(w) // PART_WORDS) if len(t) > most_chars else 1) + 1).astype(int).tolist()
+                self.first += [len(kept)] * (len(cuts) - 1)
+                kept += [(i, w[a:b]) for a, b in zip(cuts, cuts[1:])]
+        for _, w in kept + short:
             for x in w:
                 self.vocabulary.setdefault(x, len(self.vocabulary) + 1)
-        self.items = [(i, np.array([self.vocabulary[x] for x in w], dtype=np.int32)) for i, w in kept]
+        self.items, self.short = ([(i, np.array([self.vocabulary[x] for x in w], dtype=np.int32)) for i, w in some] for some in (kept, short))
         self.rate = edit_rate
         self.by_size: dict[int, list[int]] = {}
         for k, (_, w) in enumerate(self.items):
             self.by_size.setdefault(len(w), []).append(k)
+        self.exact: dict[int, dict[bytes, list[int]]] = {}
+        for k, (_, w) in enumerate(self.short):
+            self.exact.setdefault(len(w), {}).setdefault(w.tobytes(), []).append(k)
         longest = max(self.by_size, default=1)
         # Word len(vocabulary) + 1 stands behind a window's end.
         self.bits = self.rng.integers(0, 2, (MOST_REPETITIONS, 2 * longest, len(self.vocabulary) + 2), dtype=np.int8)
@@ -85,6 +99,10 @@ class Index:
         self.least_rare = {m: min(int(self.own_words[k][self.rare].sum()) for k in own) - self.edits(m) for m, own in self.by_size.items()}
         self.sorted_keys = {m: np.array(sorted(t), dtype=np.uint64) for m, t in self.tables.items()}
 
+    def id_of(self, place: int):
+        """The id of the item at a place; short items stand behind the others."""
+        return (self.items[place] if place < len(self.items) else self.short[place - len(self.items)])[0]
+
     def edits(self, size: int) -> int:
         return int(self.rate * size)
 
@@ -142,10 +160,13 @@ class Index:
         return 1, MOST_REPETITIONS
 
     def find(self, texts: list) -> list[tuple[int, int, int, int]]:
-        """(text's place in the list, item's place, distance, end word) for each text and each item within its bound."""
+        """(text's place in the list, item's place, distance, end word) for each text and each item within its bound.
+
+        An item that was cut has the place of its first part, with the distance and end of its best part.
+        """
         get = self.vocabulary.get
         runs, owners, begins, total = [], [], [], 0
-        gap = max(self.by_size, default=0)
+        gap = max(*self.by_size, *self.exact, 0, 0)
         for t, text in enumerate(texts):
             run = np.array([get(x, 0) for x in words(text)], dtype=np.int32)
             if np.count_nonzero(run):
@@ -171,11 +192,26 @@ class Index:
                 at = np.minimum(np.searchsorted(self.sorted_keys[m], keys), len(table) - 1)
                 pairs = {(k, int(part[w])) for r, w in zip(*np.nonzero(self.sorted_keys[m][at] == keys)) for k in table[int(keys[r, w])]}
                 found += self._verified(pairs, run, m, e, starts_of, sizes, owners)
+        found = [(t, self.first[k], *v) for t, k, *v in found] + list(self._exact(run, starts_of, owners))
         best: dict[tuple[int, int], tuple[int, int]] = {}
         for t, k, distance, end in found:
             best[t, k] = min(best.get((t, k), (distance, end)), (distance, end))
         return [(t, k, *v) for (t, k), v in sorted(best.items())]
 
+    def _exact(self, run: np.ndarray, starts_of: np.ndarray, owners: list[int]) -> Iterator[tuple[int, int, int, int]]:
+        """Where a short item's words stand one after the other; texts are apart by zeros, so no window spans two."""
+        for m, table in self.exact.items():
+            windows = np.lib.stride_tricks.sliding_window_view(run, m)
+            maybe = np.ones(len(windows), dtype=bool)
+            for at, held in enumerate(zip(*(np.frombuffer(w, dtype=np.int32) for w in table))):
+                member = np.zeros(len(self.vocabulary) + 1, dtype=bool)
+                member[list(held)] = True
+                maybe &= member[windows[:, at]]
+            for p in np.nonzero(maybe)[0].tolist():
+                for k in table.get(windows[p].tobytes(), ()):
+                    d = int(np.searchsorted(starts_of, p, "right")) - 1
+                    yield owners[d], len(self.items) + k, 0, p + m - int(starts_of[d])
+
     def _hopeful(self, run: np.ndarray, starts: np.ndarray, size: int, edits: int) -> np.ndarray:
         """Which windows share all but `edits` words, repeats counted, with some one item of their size: no match begins elsewhere."""
         window = run[starts[:, None] + np.arange(size)]
@@ -212,13 +248,11 @@ def _index(items: tuple, edit_rate: float, recall: float) -> Index:
     return Index(list(items), edit_rate, recall)
 
 
-def blocks_of(items: DataFrame, item_id: str, item_text: str, items_per_block: int, chars_per_item: int = 100_000) -> Iterator[tuple]:
+def blocks_of(items: DataFrame, item_id: str, item_text: str, items_per_block: int, chars_per_block: int = 50_000_000) -> Iterator[tuple]:
     """The items in blocks of bounded size, each small enough to go to all workers.  Null and empty items are left out."""
     slim = items.select(F.col(item_id).alias("i"), F.col(item_text).cast("string").alias("t")).where(F.length("t") > 0)
-    n, longest = slim.agg(F.count("*"), F.coalesce(F.max(F.length("t")), F.lit(0))).first()
-    if longest > chars_per_item:
-        raise ValueError(f"an item has {longest} characters; raise chars_per_item to search it")
-    blocks = -(-n // items_per_block)
+    n, chars = slim.agg(F.count("*"), F.coalesce(F.sum(F.length("t")), F.lit(0))).first()
+    blocks = max(-(-n // items_per_block), -(-chars // chars_per_block))
     for b in range(blocks):
         block = slim if blocks == 1 else slim.where(F.pmod(F.xxhash64("i", "t"), F.lit(blocks)) == b)
         yield tuple(sorted(((r["i"], r["t"]) for r in block.collect()), key=lambda x: (str(x[0]), x[1])))
@@ -227,7 +261,8 @@ def blocks_of(items: DataFrame, item_id: str, item_text: str, items_per_block: i
 def contaminated(docs: DataFrame, items: DataFrame, edit_rate: float = 0.2, recall: float = 0.97, items_per_block: int = 20_000, id_col: str = "doc_id", text_col: str = "text", item_id: str = "item_id", item_text: str = "text") -> DataFrame:
     """(doc_id, item_id, n_edits, end_word): documents that hold an item with at most edit_rate of its words edited.
 
-    One row a document row and item, its best place.  Words are lower-cased runs of letters and digits; whole texts are
+    One row a document row and item, its best place.  Items under five words are found unedited, those of over 100,000
+    characters by any of their parts (n_edits and end_word are then the best part's).  Words are lower-cased runs of letters and digits; whole texts are
     searched in place, without a shuffle.  Null texts hold nothing; ids may be null or repeat; no items, no rows.
     """
     pairs = id_and_text(docs, id_col, text_col)
@@ -246,7 +281,7 @@ def contaminated(docs: DataFrame, items: DataFrame, edit_rate: float = 0.2, reca
             for batch in batches:
                 for piece in slices(batch):
                     ids, rows = piece.column(0).to_pylist(), index.find(piece.column(1).to_pylist())
-                    columns = [[ids[t] for t, *_ in rows], [index.items[k][0] for _, k, *_ in rows], [d for *_, d, _ in rows], [e for *_, e in rows]]
+                    columns = [[ids[t] for t, *_ in rows], [index.id_of(k) for _, k, *_ in rows], [d for *_, d, _ in rows], [e for *_, e in rows]]
                     yield pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(columns, arrow)], schema=arrow)
 
         out = out.unionByName(pairs.mapInArrow(run, schema))
