@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 import zipfile
 from collections.abc import Callable, Iterator
 
@@ -40,14 +41,34 @@ def ship(spark: SparkSession) -> None:
     _shipped.add(sc.applicationId)
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that the cluster names in spark.checkpoint.dir; a temporary one only where a single machine runs it all."""
+    sc = spark.sparkContext
+    named = sc._jsc.sc().getCheckpointDir()
+    if named.isDefined():
+        return named.get()
+    folder = sc.getConf().get("spark.checkpoint.dir")
+    if not folder:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        folder = tempfile.mkdtemp(prefix="treejoin-ckpt-")
+    sc.setCheckpointDir(folder)
+    return sc._jsc.sc().getCheckpointDir().get()
+
+
 def checkpointed(df: DataFrame) -> DataFrame:
-    """df with its lineage cut, in the shared folder the cluster names (a folder of our own only where none is set)."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="treejoin-ckpt-"))
+    """df with its lineage cut, in the shared folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
+def stored(df: DataFrame, name: str) -> DataFrame:
+    """df written once as Parquet in the shared folder, and read again."""
+    path = f"{shared_folder(df.sparkSession).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.parquet(path)
+
+
 def fresh(df: DataFrame, *names: str) -> list[str]:
     """Column names that no column of df has."""
     taken = {c.lower() for c in df.columns}
@@ -60,9 +81,39 @@ def fresh(df: DataFrame, *names: str) -> list[str]:
     return out
 
 
+def place_of(df: DataFrame, name: str) -> int:
+    """Where the column of this name stands: the one spelled so, or else the one that differs in case alone."""
+    if name in df.columns:
+        return df.columns.index(name)
+    alike = [i for i, c in enumerate(df.columns) if c.lower() == name.lower()]
+    if not alike:
+        raise KeyError(f"no column {name!r} among {df.columns}")
+    return alike[0]
+
+
+def numbered(df: DataFrame) -> tuple[DataFrame, list[str]]:
+    """df with its columns renamed c0_, c1_, ... by place, so that dots, quotes and repeats in names do no harm; toDF() takes them back."""
+    names = [f"c{i}_" for i in range(len(df.columns))]
+    return df.toDF(*names), names
+
+
 def id_and_text(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """Only the two columns a text pass needs, so that the scan reads no others and no name can clash."""
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    plain, names = numbered(docs)
+    return plain.select(F.col(names[place_of(docs, id_col)]).alias("doc_id"), F.col(names[place_of(docs, text_col)]).cast("string").alias("text"))
+
+
+def hashable(df: DataFrame, name: str) -> Column:
+    """The column as xxhash64 takes it: maps and variants, at any depth, as JSON."""
+
+    def odd(kind: T.DataType) -> bool:
+        if isinstance(kind, T.StructType):
+            return any(odd(f.dataType) for f in kind.fields)
+        if isinstance(kind, T.ArrayType):
+            return odd(kind.elementType)
+        return isinstance(kind, (T.MapType, T.VariantType))
+
+    return F.to_json(F.struct(F.col(name))) if odd(df.schema[name].dataType) else F.col(name)
 
 
 def map_texts(docs: DataFrame, fields: list[T.StructField], each: Callable[[list], dict], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -108,29 +159,44 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
-def where_once(df: DataFrame, condition: Column) -> DataFrame:
-    """df.where(condition), with the columns that the condition names worked out once.
+def settled(df: DataFrame) -> DataFrame:
+    """df with its columns worked out once, whatever is done with them later.
 
-    Spark would push the filter below the projections that make them, with their expressions written out again; a
-    column of random numbers beside them, which it doesn't move, holds the filter where it is.
+    Spark pushes a filter on a column below the projections that make it, with their expressions written out again at
+    every mention; a column of random numbers beside them, which it doesn't move, holds the filter above them.
     """
     (held,) = fresh(df, "held_here")
+    return df.withColumn(held, F.rand(0)).select(*[F.when(F.col(held) >= 0, F.col(f"`{c}`")).alias(c) for c in df.columns])
+
+
+def where_once(df: DataFrame, condition: Column) -> DataFrame:
+    """df.where(condition), with the columns that the condition names worked out once (see settled)."""
+    (held,) = fresh(df, "held_here")
     return df.withColumn(held, F.rand(0)).where(condition & (F.col(held) >= 0)).drop(held)
 
 
-def bounded_sample(rows: DataFrame, group: str, text: str, per_group: int, max_chars: int, seed: int) -> list[tuple[str, str]]:
-    """At most `per_group` texts a group, at most `max_chars` each, for fitting a model.
+def bounded_sample(rows: DataFrame, group: str, text: str, per_group: int, chars_per_group: int, seed: int) -> list[tuple[str, str]]:
+    """At most `per_group` whole texts a group, for fitting a model, with about `chars_per_group` characters in all.
 
-    The texts of a group are dealt by hash into `per_group` cells; the least hash of each cell stays.  Only
-    numbers are aggregated, so the driver gets per_group rows a group, whatever the input has.
+    The texts of a group are dealt by hash into `per_group` cells; the least hash of each cell is drawn.  Only numbers
+    are aggregated, so the driver gets per_group rows a group, whatever the input has.  Of the drawn, those whose
+    whole text still fits are taken in order of their hash; where none fits, the shortest.  No text is cut.
     """
     keyed = rows.where(F.col(group).isNotNull() & F.col(text).isNotNull()).select(F.col(group).alias("g"), F.col(text).alias("t"), F.xxhash64(F.lit(seed), F.col(text)).alias("h"))
-    least = [r["h"] for r in keyed.groupBy("g", F.pmod("h", F.lit(per_group)).alias("cell")).agg(F.min("h").alias("h")).collect()]
-    if not least:
+    least = keyed.groupBy("g", F.pmod("h", F.lit(per_group)).alias("cell")).agg(F.min(F.struct("h", F.length("t").alias("n"))).alias("x"))
+    drawn: dict[str, list[tuple[int, int]]] = {}
+    for r in least.collect():
+        drawn.setdefault(r["g"], []).append((r["x"]["h"], r["x"]["n"]))
+    wanted: set[tuple[str, int]] = set()
+    for g, cells in drawn.items():
+        room = chars_per_group
+        for h, n in sorted(cells):
+            if n <= room:
+                room -= n
+                wanted.add((g, h))
+        if room == chars_per_group:
+            wanted.add((g, min(cells, key=lambda x: (x[1], x[0]))[0]))
+    if not wanted:
         return []
-    found = keyed.where(F.col("h").isin(least)).groupBy("g", "h").agg(F.first(F.substring("t", 1, max_chars)).alias("t"))
-    best: dict[tuple[str, int], tuple[int, str]] = {}
-    for r in found.collect():
-        cell = (r["g"], r["h"] % per_group)
-        best[cell] = min(best.get(cell, (r["h"], r["t"])), (r["h"], r["t"]))
-    return [(g, t) for (g, _), (_, t) in sorted(best.items())]
+    found = keyed.where(F.col("h").isin(sorted({h for _, h in wanted}))).groupBy("g", "h").agg(F.min("t").alias("t"))
+    return sorted((r["g"], r["t"]) for r in found.collect() if (r["g"], r["h"]) in wanted)

@@ -2,8 +2,9 @@
 
 Per language a suffix automaton of labelled text tells the longest match of what comes next in a document.  Parsing
 the document into such longest matches, the language that needs the fewest phrases, normalised, wins.  The greedy parse is
-itself an automaton: a step that has no match counts a phrase and starts anew at the same character.  Its transitions are
-laid out as one table for all languages, so that many documents advance together, one character a step.
+itself an automaton: a step without a match ends the open phrase and starts anew at the same character, which is a
+phrase of its own if no match begins with it.  Its transitions by the commonest characters are laid out as one table for all
+languages, so that many documents advance together, one character a step; those by rarer ones are looked up.
 """
 
 from __future__ import annotations
@@ -18,9 +19,9 @@ from pyspark.sql import types as T
 
 from .common import bounded_sample, load, map_texts
 
-#: Characters with codes of their own (the rest share code 0, which matches nothing), and documents below which
+#: Characters with columns in the table (the first is for all that no training text has), and documents below which
 #: the parse goes one document at a time.
-ALPHABET, FEW = 64, 12
+DENSE, FEW = 64, 12
 UNKNOWN = "und"
 
 
@@ -56,7 +57,11 @@ class SuffixAutomaton:
 
 
 class CrossParser:
-    """texts: a training text for each language."""
+    """texts: a training text for each language.
+
+    Every character of the training texts has a code, the commonest ones those below DENSE.  A move holds the next
+    state's place and, in its two low bits, how many phrases it ends.
+    """
 
     def __init__(self, texts: dict[str, str]):
         self.langs = sorted(texts)
@@ -64,62 +69,89 @@ class CrossParser:
         for text in texts.values():
             for c in text:
                 counts[c] = counts.get(c, 0) + 1
-        known = sorted(counts, key=lambda c: (-counts[c], c))[: ALPHABET - 1]
-        self.codes = np.zeros(0x110000, dtype=np.uint8)
+        known = sorted(counts, key=lambda c: (-counts[c], c))
+        self.codes = np.zeros(0x110000, dtype=np.int32)
         for k, c in enumerate(known):
             self.codes[ord(c)] = k + 1
         code = {c: k + 1 for k, c in enumerate(known)}
+        self.n_codes = len(known) + 1
         tables, self.roots, base = [], [], 0
-        for lang in self.langs:
+        rare: dict[int, int] = {}
+        # By language and code: the move that starts anew, from a state with an open phrase.
+        self.anew = np.zeros((len(self.langs), self.n_codes), dtype=np.int64)
+        for k, lang in enumerate(self.langs):
             steps = SuffixAutomaton(texts[lang]).steps
-            table = np.zeros((len(steps), ALPHABET), dtype=np.int64)
-            # Without a match: a phrase ends (low bit), and the character begins the next one.
-            anew = np.full(ALPHABET, base << 1 | 1, dtype=np.int64)
+            self.anew[k] = base << 2 | 2
             for c, to in steps[0].items():
-                if c in code:
-                    anew[code[c]] = (base + to * ALPHABET) << 1 | 1
-            table[:] = anew
+                self.anew[k, code[c]] = (base + to * DENSE) << 2 | 1
+            table = np.zeros((len(steps), DENSE), dtype=np.int64)
+            table[:, : self.n_codes] = self.anew[k, :DENSE]
+            table[0, : self.n_codes] -= 1  # no phrase is open at the root
             for state, row in enumerate(steps):
                 for c, to in row.items():
-                    if c in code:
-                        table[state, code[c]] = (base + to * ALPHABET) << 1
+                    if code[c] < DENSE:
+                        table[state, code[c]] = (base + to * DENSE) << 2
+                    else:
+                        rare[(base // DENSE + state) * self.n_codes + code[c]] = (base + to * DENSE) << 2
             self.roots.append(base)
             base += table.size
             tables.append(table.ravel())
         self.table = np.concatenate(tables).astype(np.int32)
+        self.rare = rare
+        self.rare_keys = np.array(sorted(rare), dtype=np.int64)
+        self.rare_moves = np.array([rare[x] for x in self.rare_keys.tolist()], dtype=np.int64)
         self.weight = np.array([math.log2(len(texts[x]) + 2) for x in self.langs])
 
+    def _moves(self, state: np.ndarray, codes: np.ndarray) -> np.ndarray:
+        """The moves of states (languages x documents) by one code a document."""
+        move = self.table[state + np.where(codes < DENSE, codes, 0)]
+        at = np.nonzero(codes >= DENSE)[0]
+        if len(at):
+            own, c = state[:, at], codes[at]
+            keys = (own // DENSE).astype(np.int64) * self.n_codes + c
+            place = np.minimum(np.searchsorted(self.rare_keys, keys), len(self.rare_keys) - 1)
+            anew = self.anew[:, c] - (own == np.array(self.roots)[:, None])
+            move[:, at] = np.where(self.rare_keys[place] == keys, self.rare_moves[place], anew)
+        return move
+
     def phrases(self, texts: list[str]) -> np.ndarray:
         """Phrase counts (documents x languages).  The last, open phrase counts too."""
         order = sorted(range(len(texts)), key=lambda i: -len(texts[i]))
         sizes = np.array([len(texts[i]) for i in order], dtype=np.int64)
         joined = self.codes[np.frombuffer("".join(texts[i] for i in order).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)]
         begins = np.concatenate([[0], np.cumsum(sizes)[:-1]]).astype(np.int64)
-        state = np.repeat(np.array(self.roots, dtype=np.int32)[:, None], len(texts), 1)
+        roots = np.array(self.roots, dtype=np.int32)[:, None]
+        state = np.repeat(roots, len(texts), 1)
         count = np.zeros(state.shape, dtype=np.int64)
         busy, step, table = len(texts), 0, self.table
-        # How many documents are longer than each step, falling.
+        plain = not (joined >= DENSE).any()
         while True:
             while busy and sizes[busy - 1] <= step:
                 busy -= 1
             if busy < FEW:
                 break
-            move = table[state[:, :busy] + joined[begins[:busy] + step]]
-            count[:, :busy] += move & 1
-            state[:, :busy] = move >> 1
+            codes = joined[begins[:busy] + step]
+            move = table[state[:, :busy] + codes] if plain else self._moves(state[:, :busy], codes)
+            count[:, :busy] += move & 3
+            state[:, :busy] = move >> 2
             step += 1
-        view = memoryview(table)
+        view, rare, wide = memoryview(table), self.rare, self.n_codes
         for d in range(busy):
             rest = joined[begins[d] + step : begins[d] + sizes[d]].tolist()
-            for k in range(len(self.langs)):
-                s, n = int(state[k, d]), 0
+            for k, root in enumerate(self.roots):
+                s, n, anew = int(state[k, d]), 0, self.anew[k].tolist() if not plain else []
                 for c in rest:
-                    s = view[s + c]
-                    n += s & 1
-                    s >>= 1
+                    if c < DENSE:
+                        s = view[s + c]
+                    else:
+                        move = rare.get(s // DENSE * wide + c)
+                        s = anew[c] - (s == root) if move is None else move
+                    n += s & 3
+                    s >>= 2
+                state[k, d] = s
                 count[k, d] += n
         out = np.zeros((len(texts), len(self.langs)), dtype=np.int64)
-        out[order] = count.T + (sizes > 0)[:, None]
+        out[order] = (count + (state != roots)).T
         return out
 
     def rates(self, texts: list[str]) -> np.ndarray:
@@ -138,10 +170,10 @@ def normal(text: str) -> str:
     return text.lower()
 
 
-def training_texts(labelled: DataFrame, lang_col: str, text_col: str, texts_per_lang: int = 64, chars_per_text: int = 300) -> dict[str, str]:
-    """A bounded text for each language: texts_per_lang * chars_per_text characters at most, drawn by hash."""
+def training_texts(labelled: DataFrame, lang_col: str, text_col: str, texts_per_lang: int = 64, chars_per_lang: int = 60_000) -> dict[str, str]:
+    """A bounded text for each language: `texts_per_lang` whole texts at most, drawn by hash, of `chars_per_lang` characters in all."""
     found: dict[str, list[str]] = {}
-    for lang, text in bounded_sample(labelled, lang_col, text_col, texts_per_lang, chars_per_text, seed=5):
+    for lang, text in bounded_sample(labelled, lang_col, text_col, texts_per_lang, chars_per_lang, seed=5):
         found.setdefault(lang, []).append(normal(text))
     return {lang: "\n".join(texts) for lang, texts in found.items()}
 
@@ -151,7 +183,7 @@ def identify(docs: DataFrame, training: dict[str, str], id_col: str = "doc_id",
 
     `und` with score 0 for null texts, texts without a letter, or without any training text.  The score is the best
     language's lead over the next, as a share of the latter's rate; 1 if only one was learned.  Ties go to the first
-    language in alphabetic order.
+    language in alphabetic order, with score 0.  Ids may be null or repeat; an empty table gives an empty result.
     """
     learned = tuple(sorted(training.items()))
 
