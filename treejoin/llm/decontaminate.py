@@ -4,6 +4,10 @@ An item-sized window of words is walked at random: at each step the word under t
 (step, word) tells whether the walk moves on.  Windows few edits apart give outputs few places apart, so sampling some
 places makes them collide; enough repetitions reach the recall asked for.  Every collision is then verified exactly, as
 the least edit distance between the item and any run of words there.
+
+Only windows where a match can begin are walked: of an item cut into one piece more than it may have edits, one
+piece at least stays whole, and the words of a text are looked up in a table of all items' pieces.  That loses no match, and
+costs the same however many items there are.
 """
 
 from __future__ import annotations
@@ -18,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import id_and_text, load, ship, slices
+from .common import id_and_text, load, numbered, place_of, ship, slices
 
 _WORD = re.compile(r"[^\W_]+")
 MOST_REPETITIONS, MOST_SAMPLES = 64, 3
@@ -45,16 +49,27 @@ def least_distance(item: np.ndarray, run: np.ndarray) -> tuple[int, int]:
     return int(row[end]), end
 
 
+def run_hashes(run: np.ndarray, length: int, at: np.ndarray | None = None) -> np.ndarray:
+    """64-bit hashes of the runs of `length` words that begin at the given places (all places if none are given)."""
+    at = np.arange(len(run) - length + 1) if at is None else at
+    out = np.zeros(len(at), dtype=np.uint64)
+    for k in range(length):
+        out = (out ^ run[at + k].astype(np.uint64)) * _MIX[k % 4]
+        out ^= out >> np.uint64(32)
+    return out
+
+
 class Index:
-    """Hash tables over a block of items.
+    """Hash tables over a block of items; their size grows with the items' words, not with their vocabulary.
 
     items: (item_id, text); those with fewer than `least_words` words are found as exact runs of all their words.
     `edit_rate` of an item's words may be edited.  `recall` is reached, as measured on the items with that many random
     edits, by choosing how many places to sample and how often.  An item of over `most_chars` characters is cut into even
     parts of PART_WORDS words at most, and each is searched: where the whole item is within its bound, some part is.
+    `chosen` are (samples, repetitions) of an index over the same items, which saves measuring again.
     """
 
-    def __init__(self, items: list[tuple], edit_rate: float = 0.2, recall: float = 0.97, least_words: int = 5, seed: int = 3, most_chars: int = 100_000):
+    def __init__(self, items: list[tuple], edit_rate: float = 0.2, recall: float = 0.97, least_words: int = 5, seed: int = 3, most_chars: int = 100_000, chosen: tuple[int, int] | None = None):
         self.rng = np.random.default_rng(seed)
         self.vocabulary: dict[str, int] = {}
         kept, short = [], []
@@ -78,11 +93,8 @@ class Index:
         self.exact: dict[int, dict[bytes, list[int]]] = {}
         for k, (_, w) in enumerate(self.short):
             self.exact.setdefault(len(w), {}).setdefault(w.tobytes(), []).append(k)
-        longest = max(self.by_size, default=1)
-        # Word len(vocabulary) + 1 stands behind a window's end.
-        self.bits = self.rng.integers(0, 2, (MOST_REPETITIONS, 2 * longest, len(self.vocabulary) + 2), dtype=np.int8)
         self.places = {m: self.rng.integers(0, 2 * m, (MOST_REPETITIONS, MOST_SAMPLES)) for m in sorted(self.by_size)}
-        self.samples, self.repetitions = self._calibrate(recall)
+        self.samples, self.repetitions = chosen or self._calibrate(recall)
         self.tables: dict[int, dict[int, list[int]]] = {}
         for m, own in self.by_size.items():
             table: dict[int, list[int]] = {}
@@ -90,14 +102,22 @@ class Index:
                 for key in self.keys(self.items[k][1], np.array([0]), m)[:, 0].tolist():
                     table.setdefault(key, []).append(k)
             self.tables[m] = table
-        self.own_words = np.zeros((len(self.items), len(self.vocabulary) + 1), dtype=np.int16)
-        for k, (_, w) in enumerate(self.items):
-            np.add.at(self.own_words[k], w, 1)
-        # Words of few items: a match keeps all but as many of them as may be edited.
-        spread = (self.own_words > 0).sum(0)
-        self.rare = (spread > 0) & (spread <= max(2, len(self.items) // 50))
-        self.least_rare = {m: min(int(self.own_words[k][self.rare].sum()) for k in own) - self.edits(m) for m, own in self.by_size.items()}
         self.sorted_keys = {m: np.array(sorted(t), dtype=np.uint64) for m, t in self.tables.items()}
+        self._cut_pieces()
+
+    def _cut_pieces(self) -> None:
+        """For each length of pieces: their sorted hashes, where each one's uses begin, and the uses as (size, offset)."""
+        uses: dict[int, dict[int, set[tuple[int, int]]]] = {}
+        for _, w in self.items:
+            cuts = np.linspace(0, len(w), self.edits(len(w)) + 2).astype(int).tolist()
+            for a, b in zip(cuts, cuts[1:]):
+                uses.setdefault(b - a, {}).setdefault(int(run_hashes(w[a:b], b - a)[0]), set()).add((len(w), a))
+        self.pieces = {}
+        for length, table in uses.items():
+            keys = sorted(table)
+            begins = np.cumsum([0] + [len(table[x]) for x in keys])
+            flat = np.array([u for x in keys for u in sorted(table[x])], dtype=np.int64)
+            self.pieces[length] = (np.array(keys, dtype=np.uint64), begins, flat)
 
     def id_of(self, place: int):
         """The id of the item at a place; short items stand behind the others."""
@@ -107,11 +127,15 @@ class Index:
         return int(self.rate * size)
 
     def walk(self, run: np.ndarray, starts: np.ndarray, size: int, repetitions: int) -> np.ndarray:
-        """The sampled outputs (repetitions x windows x MOST_SAMPLES) of the windows of `size` words at `starts`."""
+        """The sampled outputs (repetitions x windows x MOST_SAMPLES) of the windows of `size` words at `starts`.
+
+        The random bit of a repetition, step and word is one of a hash of the three, so no table of them is kept.
+        """
         places = self.places[size][:repetitions]
         at = np.zeros((repetitions, len(starts)), dtype=np.int64)
         out = np.zeros((repetitions, len(starts), MOST_SAMPLES), dtype=np.int64)
-        behind, rows = len(self.vocabulary) + 1, np.arange(repetitions)[:, None]
+        behind = len(self.vocabulary) + 1  # the word that stands behind a window's end
+        rows = (np.arange(repetitions, dtype=np.uint64)[:, None] + np.uint64(1)) * _MIX[0]
         padded = np.append(run, np.zeros(size, dtype=run.dtype))
         for step in range(int(places.max()) + 1):
             word = np.where(at < size, padded[starts + np.minimum(at, size - 1)], behind)
@@ -119,7 +143,9 @@ class Index:
                 hit = places[:, s] == step
                 if hit.any():
                     out[hit, :, s] = word[hit]
-            at += self.bits[rows, step, word]
+            mixed = (word.astype(np.uint64) * _MIX[1] + rows + np.uint64(step * int(_MIX[2]) % (1 << 64))) * _MIX[3]
+            mixed ^= mixed >> np.uint64(31)
+            at += (mixed * _MIX[1] >> np.uint64(63)).astype(np.int64)
         return out
 
     def keys(self, run: np.ndarray, starts: np.ndarray, size: int) -> np.ndarray:
@@ -178,19 +204,14 @@ class Index:
             return []
         run = np.concatenate(runs)
         starts_of, sizes = np.array(begins), np.array([len(r) for r in runs[::2]])
-        known, rare = (np.concatenate([[0], np.cumsum(x, dtype=np.int32)]).astype(np.int32) for x in (run > 0, self.rare[run]))
+        known = np.concatenate([[0], np.cumsum(run > 0, dtype=np.int64)])
         found = []
-        for m, table in self.tables.items():
+        for m, here in self._begins(run, known, starts_of, sizes).items():
             e = self.edits(m)
-            # A window at the start of a match lacks no more than e words of its item, rare ones or others.
-            here = np.nonzero((rare[m:] - rare[:-m] >= self.least_rare[m]) & (known[m:] - known[:-m] >= m - e))[0]
-            for part in np.array_split(here, len(here) // 100_000 + 1) if len(here) else ():
-                part = part[self._hopeful(run, part, m, e)]
-                if not len(part):
-                    continue
+            for part in np.array_split(here, len(here) // 100_000 + 1):
                 keys = self.keys(run, part, m)
-                at = np.minimum(np.searchsorted(self.sorted_keys[m], keys), len(table) - 1)
-                pairs = {(k, int(part[w])) for r, w in zip(*np.nonzero(self.sorted_keys[m][at] == keys)) for k in table[int(keys[r, w])]}
+                at = np.minimum(np.searchsorted(self.sorted_keys[m], keys), len(self.sorted_keys[m]) - 1)
+                pairs = {(k, int(part[w])) for r, w in zip(*np.nonzero(self.sorted_keys[m][at] == keys)) for k in self.tables[m][int(keys[r, w])]}
                 found += self._verified(pairs, run, m, e, starts_of, sizes, owners)
         found = [(t, self.first[k], *v) for t, k, *v in found] + list(self._exact(run, starts_of, owners))
         best: dict[tuple[int, int], tuple[int, int]] = {}
@@ -212,20 +233,37 @@ class Index:
                     d = int(np.searchsorted(starts_of, p, "right")) - 1
                     yield owners[d], len(self.items) + k, 0, p + m - int(starts_of[d])
 
-    def _hopeful(self, run: np.ndarray, starts: np.ndarray, size: int, edits: int) -> np.ndarray:
-        """Which windows share all but `edits` words, repeats counted, with some one item of their size: no match begins elsewhere."""
-        window = run[starts[:, None] + np.arange(size)]
-        hopeful = np.zeros(len(starts), dtype=bool)
-        for k in self.by_size[size]:
-            own = self.own_words[k]
-            maybe = np.nonzero(~hopeful & ((own[window] > 0).sum(1) >= size - edits))[0]
-            if len(maybe):
-                grouped = np.sort(window[maybe], axis=1)
-                first = np.zeros(grouped.shape, dtype=np.int64)
-                first[:, 1:] = np.where(grouped[:, 1:] != grouped[:, :-1], np.arange(1, size), 0)
-                repeat = np.arange(size) - np.maximum.accumulate(first, axis=1)
-                hopeful[maybe] = (repeat < own[grouped]).sum(1) >= size - edits
-        return hopeful
+    def _begins(self, run: np.ndarray, known: np.ndarray, starts_of: np.ndarray, sizes: np.ndarray) -> dict[int, np.ndarray]:
+        """For each item size: the places where a window of that size is to be walked.
+
+        A whole piece of an item at a place stands at its own offset, give or take the edits before it; and the window has
+        all but the edited words in the vocabulary.
+        """
+        wanted: dict[int, list[np.ndarray]] = {}
+        for length, (keys, begins, uses) in self.pieces.items():
+            if len(run) < length:
+                continue
+            at = np.nonzero(known[length:] - known[:-length] == length)[0]
+            hashes = run_hashes(run, length, at)
+            place = np.minimum(np.searchsorted(keys, hashes), len(keys) - 1)
+            hit = keys[place] == hashes
+            at, place = at[hit], place[hit]
+            n = begins[place + 1] - begins[place]
+            use = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(begins[place], n)
+            size, start = uses[use, 0], np.repeat(at, n) - uses[use, 1]
+            for m in np.unique(size).tolist():
+                wanted.setdefault(m, []).append(np.unique(start[size == m]))
+        out = {}
+        for m, some in wanted.items():
+            e, starts = self.edits(m), np.unique(np.concatenate(some))
+            near = np.unique(starts[:, None] + np.arange(-e, e + 1))
+            near = near[(near >= 0) & (near + m <= len(run))]
+            near = near[known[near + m] - known[near] >= m - e]
+            owner = np.searchsorted(starts_of, near, "right") - 1
+            near = near[near < starts_of[owner] + sizes[owner]]
+            if len(near):
+                out[m] = near
+        return out
 
     def _verified(self, pairs, run, m, e, starts_of, sizes, owners) -> Iterator[tuple[int, int, int, int]]:
         """Windows of an item that are near each other are verified as one stretch, clipped to their text."""
@@ -244,8 +282,14 @@ class Index:
 
 
 @lru_cache(maxsize=4)
-def _index(items: tuple, edit_rate: float, recall: float) -> Index:
-    return Index(list(items), edit_rate, recall)
+def _index(items: tuple, edit_rate: float, recall: float, chosen: tuple[int, int] | None = None) -> Index:
+    return Index(list(items), edit_rate, recall, chosen=chosen)
+
+
+def _share(spark: SparkSession, block: tuple, edit_rate: float, recall: float):
+    """The block as a broadcast, with the sampling that was measured once, on the driver."""
+    index = _index(block, edit_rate, recall)
+    return spark.sparkContext.broadcast((block, edit_rate, recall, (index.samples, index.repetitions)))
 
 
 def blocks_of(items: DataFrame, item_id: str, item_text: str, items_per_block: int, chars_per_block: int = 50_000_000) -> Iterator[tuple]:
@@ -271,13 +315,13 @@ def contaminated(docs: DataFrame, items: DataFrame, edit_rate: float = 0.2, reca
     ship(spark)
     out = spark.createDataFrame([], schema)
     for block in blocks_of(items, item_id, item_text, items_per_block):
-        shared = spark.sparkContext.broadcast(block)
+        shared = _share(spark, block, edit_rate, recall)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             from pyspark.sql.pandas.types import to_arrow_schema
 
             arrow = to_arrow_schema(schema)
-            index = _index(shared.value, edit_rate, recall)
+            index = _index(*shared.value)
             for batch in batches:
                 for piece in slices(batch):
                     ids, rows = piece.column(0).to_pylist(), index.find(piece.column(1).to_pylist())
@@ -289,21 +333,29 @@ def contaminated(docs: DataFrame, items: DataFrame, edit_rate: float = 0.2, reca
 
 
 def keep_clean(docs: DataFrame, items: DataFrame, edit_rate: float = 0.2, recall: float = 0.97, items_per_block: int = 20_000, text_col: str = "text", item_id: str = "item_id", item_text: str = "text") -> DataFrame:
-    """The rows of docs, all columns, that hold no item; filtered in place, row by row."""
+    """The rows of docs, all columns, that hold no item; filtered in place, row by row.
+
+    Null texts and ids stay; repeated rows are judged alike; an empty table gives an empty result.
+    """
     ship(docs.sparkSession)
-    at, schema = docs.columns.index(text_col), docs.schema
+    at, names = place_of(docs, text_col), docs.columns
+    docs, inner = numbered(docs)
+    # Texts of another type than string are read as strings beside the rows.
+    as_is = isinstance(docs.schema[inner[at]].dataType, T.StringType)
+    with_text = docs if as_is else docs.withColumn("text_", F.col(inner[at]).cast("string"))
+    schema, place = with_text.schema, at if as_is else len(inner)
     for block in blocks_of(items, item_id, item_text, items_per_block):
-        shared = docs.sparkSession.sparkContext.broadcast(block)
+        shared = _share(docs.sparkSession, block, edit_rate, recall)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            index = _index(shared.value, edit_rate, recall)
+            index = _index(*shared.value)
             for batch in batches:
-                for piece in slices(batch, at):
-                    bad = {t for t, *_ in index.find(piece.column(at).to_pylist())}
+                for piece in slices(batch, place):
+                    bad = {t for t, *_ in index.find(piece.column(place).to_pylist())}
                     yield piece.filter(pa.array([i not in bad for i in range(piece.num_rows)]))
 
-        docs = docs.mapInArrow(run, schema)
-    return docs
+        with_text = with_text.mapInArrow(run, schema)
+    return with_text.drop("text_").toDF(*names)
 
 
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
