@@ -16,7 +16,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD_SPLIT, checkpointed, let, load, where_once
+from .common import WORD_SPLIT, checkpointed, hashable, id_and_text, let, load, numbered, place_of, where_once
 
 #: Domains by (quality, toxic).
 DOMAINS = {(1, 0): "good", (1, 1): "good_toxic", (0, 0): "poor", (0, 1): "poor_toxic"}
@@ -179,21 +179,19 @@ class Rates:
         return rate
 
 
-def solve_rates(passed: Callable[[np.ndarray], tuple[float, np.ndarray, np.ndarray]], gram: np.ndarray, targets: np.ndarray, most_steps: int, precision: float, near: float) -> tuple[np.ndarray, np.ndarray]:
+def solve_rates(passed: Callable[[np.ndarray], tuple[float, np.ndarray, np.ndarray]], scale: float, targets: np.ndarray, most_steps: int, precision: float, near: float) -> tuple[np.ndarray, np.ndarray]:
     """The vector y of the rates max(0, 1 - p.y) that solve the least squares, and the tokens these rates reach.
 
     passed(y) has, over all documents, half the tokens times the squared rate, the reached tokens, and the tokens' Gram
-    matrix where the rate is positive.  The rates minimize half the squared residual, in the metric of `gram`, plus
-    `near` times half the tokens' squared distance from the rate 1; of all rates with the same residual these are the
-    nearest to 1.  The dual is convex in y alone, and Newton steps with halving minimize it.  They end where its gradient
+    matrix where the rate is positive.  The rates minimize half the squared residual, over `scale`, plus `near` times half the
+    tokens' squared distance from the rate 1; of all rates with the same residual these are the nearest to 1.  All
+    domains' tokens weigh alike, so a domain that hardly any document belongs to doesn't blow up the rates of others.  The dual is convex in y alone, and Newton steps with halving minimize it.  They end where its gradient
     is within `precision`: then every positive rate balances its residual against `near` and none at zero would gain by
     growing.  RuntimeError if `most_steps` passes don't get there.
     """
-    values, vectors = np.linalg.eigh(gram)
-    kept = values > 1e-10 * max(values.max(), 1e-300)
-    root, white = (vectors[:, kept] * np.sqrt(values[kept])).T, vectors[:, kept] / np.sqrt(values[kept])
+    white, root = np.eye(len(targets)) / np.sqrt(scale), np.eye(len(targets)) * np.sqrt(scale)
     aim = white.T @ targets
-    u = np.zeros(int(kept.sum()))
+    u = np.zeros(len(targets))
 
     def at(u: np.ndarray) -> tuple[float, np.ndarray, np.ndarray, np.ndarray]:
         half, reached, active = passed(white @ u)
@@ -243,12 +241,12 @@ def fit_rates(posteriors: DataFrame, weights: list[float], anchor: int = 0, most
         got = sums(rate, [F.col("n_tokens") * F.col("rate") * F.col("rate") / 2, *[F.col("n_tokens") * F.col("rate") * x for x in p], *[some * p[a] * p[b] for a, b in pairs]])
         return got[0], got[1 : n + 1], square(got[n + 1 :])
 
-    _, mass, gram = passed(np.zeros(n))
+    _, mass, _ = passed(np.zeros(n))
     share = np.array(weights) / sum(weights)
     budget = mass[anchor] / share[anchor] if mass[anchor] > 0 else mass.sum()
     targets = share * budget
     allowed = tolerance * max(budget, 1)
-    y, reached = solve_rates(passed, gram, targets, most_steps, allowed, near)
+    y, reached = solve_rates(passed, max(float(mass.sum()), 1.0), targets, most_steps, allowed, near)
     # The term `near` keeps rates a little off; that much doesn't count as missed.
     missed = np.abs(reached - targets).max()
     met = bool(missed <= 1e-4 * max(budget, 1))
@@ -266,6 +264,7 @@ def domain_of(labels: DataFrame) -> Column:
 
 def fitted(docs: DataFrame, labels: DataFrame, targets: dict[str, float] = TARGETS) -> tuple[Classifier, Rates, DataFrame]:
     """The classifier, the rates and the documents' (doc_id, n_tokens, p), which are stored once for all passes."""
+    docs = id_and_text(docs, "doc_id", "text")
     model = fit_classifier(docs, labels, domain_of(labels), list(targets))
     # Both columns name the words, which keeps Spark from writing the split out twice.
     split = docs.select("doc_id", words_of(docs).alias("words"))
@@ -287,14 +286,20 @@ def mix(docs: DataFrame, labels: DataFrame, targets: dict[str, float] = TARGETS)
 def draw(docs: DataFrame, labels: DataFrame, targets: dict[str, float] = TARGETS, seed: int = 13) -> DataFrame:
     """The rows of docs, all columns, each as often as its rate says: the whole part, and one more with the rest's chance.
 
-    The chance is a hash of the row, so that a task that runs again draws the same.  Rates are worked out in place.
+    The chance is a hash of the row, so that the draw doesn't depend on how rows are dealt and a task that runs again draws the
+    same; rows equal in all columns, id included, share one chance.  Rates are worked out in place.  docs needs doc_id
+    and text; other columns may have any names and types.
     """
+    wanted = docs.columns
     model, rates, _ = fitted(docs, labels, targets)
+    plain, names = numbered(docs)
+    text = F.col(names[place_of(docs, "text")]).cast("string")
     # Bound once: every step of the rate names the posteriors.
-    rate = let(model.posteriors(words_of(docs)), rates.apply)
-    chance = F.pmod(F.xxhash64(F.lit(seed), *docs.columns), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    row = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.floor(rate + chance).cast("int").alias("copies"))
-    return where_once(row, F.col("copies") > 0).select("row", F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("copy")).select("row.*")
+    rate = let(model.posteriors(tokens(F.lower(text))), rates.apply)
+    own = F.xxhash64(F.lit(seed), *[hashable(plain, c) for c in names])
+    chance = F.pmod(own, F.lit(1 << 30)) / F.lit(float(1 << 30))
+    row = plain.select(F.struct(*names).alias("row"), F.floor(rate + chance).cast("int").alias("copies"))
+    return where_once(row, F.col("copies") > 0).select("row", F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("copy")).select("row.*").toDF(*wanted)
 
 
 def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -15,37 +15,28 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import fresh, load
+from .common import checkpointed, hashable, load, numbered
 
 
 def draw_hypergeometric(rng: np.random.Generator, good: int, bad: int, drawn: int) -> int:
-    """One exact draw, of any size.  Beyond the generator's own range it searches the distribution from its mode."""
+    """One draw of any size, exact to the precision of a double.
+
+    Beyond the generator's own range, the chances relative to the mode's follow by ratios of neighbours; they are
+    summed outward from the mode until they no longer count, and one uniform number picks among them.
+    """
     if good + bad < 10**9:
         return int(rng.hypergeometric(good, bad, drawn)) if drawn and good else 0
-    total = good + bad
     low, high = max(0, drawn - bad), min(good, drawn)
-    lf = math.lgamma
-    mode = min(high, max(low, (drawn + 1) * (good + 1) // (total + 2)))
-    p = math.exp(lf(good + 1) - lf(mode + 1) - lf(good - mode + 1) + lf(bad + 1) - lf(drawn - mode + 1) - lf(bad - drawn + mode + 1) - lf(total + 1) + lf(drawn + 1) + lf(total - drawn + 1))
-    u = rng.random()
-    up, down, pu, pd = mode, mode, p, p
-    u -= p
-    while u > 0 and (up < high or down > low):
-        if up < high:
-            pu *= (good - up) * (drawn - up) / ((up + 1) * (bad - drawn + up + 1))
-            up += 1
-            u -= pu
-            if u <= 0:
-                return up
-        if down > low:
-            pd *= down * (bad - drawn + down) / ((good - down + 1) * (drawn - down + 1))
-            down -= 1
-            u -= pd
-            if u <= 0:
-                return down
-        if pu < 1e-300 and pd < 1e-300:
-            break
-    return mode
+    mode = min(high, max(low, (drawn + 1) * (good + 1) // (good + bad + 2)))
+    spread = drawn * (good / (good + bad)) * (bad / (good + bad))
+    reach = 64 + int(12 * math.sqrt(spread))
+    up = np.arange(mode, min(high, mode + reach), dtype=float)
+    down = np.arange(mode, max(low, mode - reach), -1, dtype=float)
+    above = np.cumprod((good - up) / (up + 1) * ((drawn - up) / (bad - drawn + up + 1)))
+    below = np.cumprod(down / (good - down + 1) * ((bad - drawn + down) / (drawn - down + 1)))
+    chances = np.concatenate([below[::-1], [1.0], above])
+    total = np.cumsum(chances)
+    return mode - len(below) + int(np.searchsorted(total, rng.random() * total[-1], "right"))
 
 
 def communication_matrix(counts: list[int], sizes: list[int], seed: int) -> list[list[int]]:
@@ -70,32 +61,37 @@ def communication_matrix(counts: list[int], sizes: list[int], seed: int) -> list
 def shard(df: DataFrame, n_shards: int = 8, seed: int = 7, rows_per_block: int = 65_536) -> DataFrame:
     """df plus `shard` (int), `slot` (long, gapless from 0 in a shard): a uniform random placement, fixed by seed and rows.
 
-    Sizes differ by one row at most.  Nulls hash as values; repeated rows are placed one by one; equal rows may trade
-    places when a task runs again, which no result can show.  An empty table gives an empty result.  Columns of df
-    named shard or slot are replaced.  Blocks number rows / rows_per_block (256 at least, fewer on tiny tables), so the
-    driver holds that many counts times n_shards.
+    Sizes differ by one row at most.  Nulls hash as values, maps as their JSON; repeated rows are placed one by one; equal
+    rows may trade places when a task runs again, which no result can show.  An empty table gives an empty result.  Columns
+    of df named shard or slot are replaced; other names may hold anything.  Blocks number rows / rows_per_block (256 at
+    least, fewer on tiny tables), so the driver holds that many counts times n_shards.  The rows are read twice: for
+    their hashes, which are stored, and to be dealt.
     """
     spark = df.sparkSession
     df = df.drop("shard", "slot")
-    key, block, rank, cell, base = fresh(df, "hg_key", "hg_block", "hg_rank", "hg_cell", "hg_base")
-    n = df.count()
+    wanted = df.columns
+    df, names = numbered(df)
+    keyed = df.withColumn("key", F.xxhash64(F.lit(seed), *[hashable(df, c) for c in names]))
+    keys = checkpointed(keyed.select("key"))
+    n = keys.count()
     blocks = max(1, min(max(n // 256, 1), max(256, n // rows_per_block)))
     cells = max(1, blocks // n_shards)
-    keyed = df.withColumn(key, F.xxhash64(F.lit(seed), *df.columns)).withColumn(block, F.pmod(F.col(key), F.lit(blocks)))
-    counts = {r[0]: r[1] for r in keyed.groupBy(block).count().collect()}
+    in_block = lambda rows: rows.withColumn("block", F.pmod(F.col("key"), F.lit(blocks)))
+    counts = {r[0]: r[1] for r in in_block(keys).groupBy("block").count().collect()}
     sizes = [n // n_shards + (j < n % n_shards) for j in range(n_shards)]
     matrix = communication_matrix([counts.get(b, 0) for b in range(blocks)], sizes, seed)
-    cuts = spark.createDataFrame([(b, [int(x) for x in np.cumsum(row)]) for b, row in enumerate(matrix)], T.StructType([T.StructField(block, T.LongType()), T.StructField("hg_cuts", T.ArrayType(T.LongType()))]))
+    cuts = spark.createDataFrame([(b, [int(x) for x in np.cumsum(row)]) for b, row in enumerate(matrix)], T.StructType([T.StructField("block", T.LongType()), T.StructField("cuts", T.ArrayType(T.LongType()))]))
 
     def placed(rows: DataFrame) -> DataFrame:
-        mixed = rows.withColumn(rank, F.expr(f"row_number() OVER (PARTITION BY `{block}` ORDER BY xxhash64(`{key}`, {seed + 1}), `{key}`)"))
-        cut = mixed.join(cuts, block).withColumn("shard", F.size(F.filter("hg_cuts", lambda c: c < F.col(rank))).cast("int"))
-        return cut.withColumn(key, F.xxhash64(F.col(key), F.lit(seed + 2))).withColumn(cell, F.pmod(F.col(key), F.lit(cells))).drop("hg_cuts", rank, block)
-
-    filled = placed(keyed.select(key, block)).groupBy("shard", cell).count()
-    offsets = filled.select("shard", cell, F.expr(f"coalesce(sum(count) OVER (PARTITION BY shard ORDER BY `{cell}` ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)").alias(base))
-    ranked = placed(keyed).withColumn(rank, F.expr(f"row_number() OVER (PARTITION BY shard, `{cell}` ORDER BY xxhash64(`{key}`, {seed + 3}), `{key}`)"))
-    return ranked.join(offsets, ["shard", cell]).withColumn("slot", (F.col(base) + F.col(rank) - 1).cast("long")).select(*df.columns, "shard", "slot")
+        mixed = in_block(rows).withColumn("rank", F.expr(f"row_number() OVER (PARTITION BY block ORDER BY xxhash64(key, {seed + 1}), key)"))
+        cut = mixed.join(cuts, "block").withColumn("shard", F.size(F.filter("cuts", lambda c: c < F.col("rank"))).cast("int"))
+        return cut.withColumn("key", F.xxhash64(F.col("key"), F.lit(seed + 2))).withColumn("cell", F.pmod(F.col("key"), F.lit(cells))).drop("cuts", "rank", "block")
+
+    filled = placed(keys).groupBy("shard", "cell").count()
+    offsets = filled.select("shard", "cell", F.expr("coalesce(sum(count) OVER (PARTITION BY shard ORDER BY cell ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)").alias("before"))
+    ranked = placed(keyed).withColumn("rank", F.expr(f"row_number() OVER (PARTITION BY shard, cell ORDER BY xxhash64(key, {seed + 3}), key)"))
+    slot = (F.col("before") + F.col("rank") - 1).cast("long")
+    return ranked.join(offsets, ["shard", "cell"]).select(*names, "shard", slot.alias("slot")).toDF(*wanted, "shard", "slot")
 
 
 def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import checkpointed, fresh, load, map_texts
+from .common import checkpointed, load, map_texts, numbered, place_of
 from .graph import connected_components
 
 SEED = 42
@@ -66,6 +66,9 @@ def links(fps: DataFrame, radius: int = 2) -> DataFrame:
     in its bucket: linear output, no link lost.  For an odd radius all pairs of the bounded bucket are verified.
     """
     distinct = fps.select("fp").distinct()
+    # Dealt by what the balls will make, not by the few bytes that there are before: about a million points a task.
+    balls = -(-distinct.count() * len(ball((radius + 1) // 2)) // 1_000_000)
+    distinct = distinct.repartition(max(1, balls), "fp")
     points = distinct.select("fp", F.explode(F.transform(F.array(*map(F.lit, ball((radius + 1) // 2))), lambda m: F.col("fp").bitwiseXOR(m))).alias("point"))
     if radius % 2:
         other = points.withColumnRenamed("fp", "b")
@@ -99,14 +102,15 @@ def keep_one(docs: DataFrame, width: int = 3, radius: int = 2, id_col: str = "do
     nothing could name them.
     """
     found = near_duplicates(docs, width, radius, id_col, text_col)
-    keeper = found.where("doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("n"))
-    keeper = checkpointed(keeper)
-    (mark,) = fresh(docs, "simhash_keeper")
-    ids = lambda which: keeper.where(which).select(F.col("doc_id").alias(mark))
-    named = docs.where(F.col(id_col).isNotNull())
-    single = named.join(ids("n = 1"), F.col(id_col) == F.col(mark), "left_semi")
-    repeated = named.join(ids("n > 1"), F.col(id_col) == F.col(mark), "left_semi").dropDuplicates([id_col])
-    return single.unionByName(repeated).unionByName(docs.where(F.col(id_col).isNull()))
+    keeper = checkpointed(found.where("doc_id = component_id").groupBy("doc_id").agg(F.count("*").alias("n")))
+    wanted = docs.columns
+    rows, names = numbered(docs)
+    own = names[place_of(docs, id_col)]
+    ids = lambda which: keeper.where(which).select(F.col("doc_id").alias("keeper"))
+    named = rows.where(F.col(own).isNotNull())
+    single = named.join(ids("n = 1"), F.col(own) == F.col("keeper"), "left_semi")
+    repeated = named.join(ids("n > 1"), F.col(own) == F.col("keeper"), "left_semi").dropDuplicates([own])
+    return single.unionByName(repeated).unionByName(rows.where(F.col(own).isNull())).toDF(*wanted)
 
 
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
