@@ -1,7 +1,8 @@
 """Quality rules by distribution divergence, in DataFrame functions only.
 
 A text's character-class histogram and its histogram over a language's common words are compared with references of
-that language by Jensen-Shannon distance.  Short texts, whose histograms say little, are not judged.
+that language by Jensen-Shannon distance.  Short texts, whose histograms say little, are not judged; nor are texts in a
+script that no reference covers.  References are given values for four languages, or learned from labelled texts.
 """
 
 from __future__ import annotations
@@ -11,7 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD_SPLIT, id_and_text, let, load, where_once
+from .common import WORD_SPLIT, id_and_text, let, load, numbered, place_of, settled, where_once
 
 # The most frequent function words of each language.
 COMMON_WORDS = {
@@ -36,13 +37,26 @@ CLASS_PATTERNS = ["A-Z", "0-9", ".,;:!?'\"\\-", r"#*$%&|<>@/\\()_=+~^`{}\[\]"]
 
 @dataclass(frozen=True)
 class Rules:
-    """min_words and max_repeat_percent are the base rules; the rest belongs to the divergence test."""
+    """min_words and max_repeat_percent are the base rules; the rest belongs to the divergence test.
+
+    Texts with more than max_foreign_percent bytes beyond one a character, a hundred characters, are in another script.
+    """
 
     min_words: int = 50
     max_repeat_percent: int = 50
     judged_words: int = 80
     max_class_distance: float = 0.25
     max_word_distance: float = 0.34
+    max_foreign_percent: int = 40
+
+
+@dataclass(frozen=True)
+class Reference:
+    """A language's common words, their shares (the last is every other word's) and the shares of the character classes."""
+
+    words: tuple[str, ...]
+    word_shares: tuple[float, ...]
+    class_shares: tuple[float, ...]
 
 
 def word_reference(lang: str) -> list[float]:
@@ -51,6 +65,36 @@ def word_reference(lang: str) -> list[float]:
     return [COMMON_SHARE[lang] * w / sum(weights) for w in weights] + [1 - COMMON_SHARE[lang]]
 
 
+REFERENCES = {x: Reference(tuple(COMMON_WORDS[x]), tuple(word_reference(x)), tuple(CLASS_SHARES[x])) for x in COMMON_WORDS}
+
+
+def learn_references(docs: DataFrame, lang_col: str = "lang", text_col: str = "text", n_words: int = 12, least_share: float = 0.002) -> dict[str, Reference]:
+    """References from all texts whose language is known: each language's n_words commonest words and its class shares.
+
+    Words are counted as partial aggregates; only those with `least_share` of their language's words, 1 / least_share at
+    most, reach the driver.  Rows without language or text are left out.
+    """
+    plain, names = numbered(docs)
+    rows = plain.select(F.col(names[place_of(docs, lang_col)]).alias("lang"), F.col(names[place_of(docs, text_col)]).cast("string").alias("text")).where("lang is not null and text is not null")
+    marks = [marked(F.col("text"), p) for p in CLASS_PATTERNS]
+    blank = F.length(F.regexp_replace("text", r"[^\x20\x09-\x0D]+", ""))
+    total = rows.groupBy("lang").agg(F.sum(F.length("text")).alias("n"), *[F.sum(m).alias(f"m{k}") for k, m in enumerate([*marks, F.octet_length("text") - F.length("text"), blank])])
+    words = rows.select("lang", F.explode(plain_words(F.filter(F.split("text", WORD_SPLIT), lambda w: w != ""))).alias("word")).groupBy("lang", "word").agg(F.count("*").alias("n"))
+    n_all = {r["lang"]: r["n"] for r in words.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
+    common: dict[str, list[tuple[int, str]]] = {}
+    for lang, n in n_all.items():
+        common[lang] = sorted((-r["n"], r["word"]) for r in words.where((F.col("lang") == lang) & (F.col("n") >= least_share * n)).collect())[:n_words]
+    out = {}
+    for r in sorted(total.collect(), key=lambda r: str(r["lang"])):
+        lang, counts = r["lang"], [r[f"m{k}"] for k in range(len(CLASS_PATTERNS) + 2)]
+        if not common.get(lang):
+            continue
+        classes = [*counts, max(r["n"] - sum(counts), 0)]
+        shares = [-n / n_all[lang] for n, _ in common[lang]]
+        out[lang] = Reference(tuple(w for _, w in common[lang]), (*shares, max(0.0, 1 - sum(shares))), tuple(c / sum(classes) for c in classes))
+    return out
+
+
 def js_distance(counts: Column, reference: Column) -> Column:
     """Jensen-Shannon distance (base 2, 0 to 1) of a count array from a share array; 1 when nothing was counted."""
     total = F.aggregate(counts, F.lit(0.0), lambda a, x: a + x)
@@ -84,41 +128,50 @@ def repeated_words(words: Column) -> Column:
     return F.when((F.size(words) >= 4) & alike, let(windows, covered)).otherwise(0)
 
 
+def marked(text: Column, marks: str) -> Column:
+    """How many characters of a class a text has."""
+    return F.length(F.regexp_replace(text, f"[^{marks}]+", ""))
+
+
+def plain_words(words: Column) -> Column:
+    return F.transform(words, lambda w: F.lower(F.rtrim(w, F.lit(".,;:!?"))))
+
+
 def count_in(array: str, values: list[str]) -> Column:
     return F.size(F.filter(array, lambda w: w.isin(values)))
 
 
-def quality(docs: DataFrame, rules: Rules = Rules(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def quality(docs: DataFrame, rules: Rules = Rules(), id_col: str = "doc_id", text_col: str = "text", references: dict[str, Reference] = REFERENCES) -> DataFrame:
     """One row a document: the base counts, the language that fits best, both distances and the verdict `kept`.
 
     Null and empty texts have no words and fail the base rules.  Ids may be null or repeat: rows are judged one by one
-    and in place, so there is no shuffle.  Ties between languages go to the first in COMMON_WORDS.  An empty table
-    gives an empty result; other columns of docs are not read.
+    and in place, so there is no shuffle.  Ties between languages go to the first in `references`; lang_fit is null where
+    none is judged.  An empty table gives an empty result; other columns of docs are not read.
     """
     pairs = id_and_text(docs, id_col, text_col)
-    return judged(pairs.select(F.struct("doc_id").alias("row"), "text"), rules).select("row.doc_id", *JUDGED)
+    return settled(judged(pairs.select(F.struct("doc_id").alias("row"), "text"), rules, references).select("row.doc_id", *JUDGED))
 
 
-def keep(docs: DataFrame, rules: Rules = Rules(), text_col: str = "text") -> DataFrame:
+def keep(docs: DataFrame, rules: Rules = Rules(), text_col: str = "text", references: dict[str, Reference] = REFERENCES) -> DataFrame:
     """The rows of docs, all columns, whose text is kept."""
-    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col(text_col).cast("string").alias("text"))
-    return where_once(judged(rows, rules).select("row", "kept"), F.col("kept")).select("row.*")
+    plain, names = numbered(docs)
+    rows = plain.select(F.struct(*names).alias("row"), F.col(names[place_of(docs, text_col)]).cast("string").alias("text"))
+    return where_once(judged(rows, rules, references).select("row", "kept"), F.col("kept")).select("row.*").toDF(*docs.columns)
 
 
 JUDGED = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "lang_fit", "class_distance", "word_distance"]
 
 
-def judged(rows: DataFrame, rules: Rules) -> DataFrame:
+def judged(rows: DataFrame, rules: Rules, references: dict[str, Reference] = REFERENCES) -> DataFrame:
     """(row, text) rows as (row, *JUDGED)."""
     text = F.col("text")
-    langs = list(COMMON_WORDS)
+    langs = list(references)
     words = F.filter(F.split(text, WORD_SPLIT), lambda w: w != "")
     lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     base = rows.withColumn("text", F.coalesce("text", F.lit(""))).withColumn("words", words)
-    stripped = F.transform(F.col("words"), lambda w: F.lower(F.rtrim(w, F.lit(".,;:!?"))))
-    every = sorted({w for ws in COMMON_WORDS.values() for w in ws})
-    hits = F.filter(stripped, lambda w: w.isin(every))
-    only = lambda marks: F.length(F.regexp_replace(text, f"[^{marks}]+", ""))
+    every = sorted({w for x in references.values() for w in x.words})
+    hits = F.filter(plain_words(F.col("words")), lambda w: w.isin(every))
+    only = lambda marks: marked(text, marks)
     classes = [*map(only, CLASS_PATTERNS), F.octet_length(text) - F.length(text)]
     counted = base.select(
         "row",
@@ -132,16 +185,17 @@ def judged(rows: DataFrame, rules: Rules) -> DataFrame:
         hits.alias("hits"),
     )
     failed = (F.col("n_words") < rules.min_words) | (100 * F.col("n_repeat_words") > rules.max_repeat_percent * F.col("n_words"))
-    shares = counted.withColumn("base_failed", failed).withColumn("by_lang", F.array(*[count_in("hits", COMMON_WORDS[x]) for x in langs]))
+    shares = counted.withColumn("base_failed", failed).withColumn("by_lang", F.array(*[count_in("hits", list(references[x].words)) for x in langs]))
     best = shares.withColumn("fit", F.array_position("by_lang", F.array_max("by_lang")).cast("int"))
-    of = lambda table: F.element_at(F.array(*[F.array(*map(F.lit, table[x])) for x in langs]), F.col("fit"))
-    bins = best.withColumn("bins", F.transform(of(COMMON_WORDS), lambda r: F.size(F.filter("hits", lambda h: h == r)).cast("double")))
+    of = lambda part: F.element_at(F.array(*[F.array(*map(F.lit, getattr(references[x], part))) for x in langs]), F.col("fit"))
+    bins = best.withColumn("bins", F.transform(of("words"), lambda r: F.size(F.filter("hits", lambda h: h == r)).cast("double")))
     bins = bins.withColumn("bins", F.concat("bins", F.array(F.col("n_words") - F.aggregate("bins", F.lit(0.0), lambda a, x: a + x))))
     bins = bins.withColumn("class_counts", F.concat("class_counts", F.array((F.col("n_chars") - F.col("word_chars")).cast("double"))))
     bins = bins.withColumn("class_counts", F.concat("class_counts", F.array(F.greatest(F.col("n_chars") - F.aggregate("class_counts", F.lit(0.0), lambda a, x: a + x), F.lit(0.0)))))
-    measured = bins.select("*", js_distance(F.col("class_counts"), of(CLASS_SHARES)).alias("class_distance"), js_distance(F.col("bins"), of({x: word_reference(x) for x in langs})).alias("word_distance"))
-    fits = (F.col("n_words") < rules.judged_words) | ((F.col("class_distance") <= rules.max_class_distance) & (F.col("word_distance") <= rules.max_word_distance))
-    named = F.element_at(F.array(*map(F.lit, langs)), F.col("fit")).alias("lang_fit")
+    measured = bins.select("*", js_distance(F.col("class_counts"), of("class_shares")).alias("class_distance"), js_distance(F.col("bins"), of("word_shares")).alias("word_distance"))
+    foreign = 100 * F.get("class_counts", F.lit(len(CLASS_PATTERNS))) > rules.max_foreign_percent * F.col("n_chars")
+    fits = (F.col("n_words") < rules.judged_words) | foreign | ((F.col("class_distance") <= rules.max_class_distance) & (F.col("word_distance") <= rules.max_word_distance))
+    named = F.when(~foreign, F.element_at(F.array(*map(F.lit, langs)), F.col("fit"))).alias("lang_fit")
     return measured.select("row", *JUDGED[:6], (~F.col("base_failed") & fits).alias("kept"), named, *JUDGED[-2:])
 
 
@@ -174,7 +228,7 @@ q AS (SELECT *, {pick(COMMON_WORDS)} AS common, {pick(CLASS_SHARES)} AS cref, {p
 v AS (SELECT *, list_transform(common, lambda r: len(list_filter(plain, lambda x: x = r))::DOUBLE) AS bins0 FROM q),
 d AS (SELECT *, list_concat(bins0, [n_words - list_sum(bins0)]) AS bins, (n_words < {rules.min_words} OR 100 * n_repeat_words > {rules.max_repeat_percent} * n_words) AS base_failed FROM v)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-  NOT base_failed AND (n_words < {rules.judged_words} OR ({distance('classes', 'cref')} <= {rules.max_class_distance} AND {distance('bins', 'wref')} <= {rules.max_word_distance})) AS kept FROM d
+  NOT base_failed AND (n_words < {rules.judged_words} OR 100 * classes[{len(CLASS_PATTERNS) + 1}] > {rules.max_foreign_percent} * n_chars OR ({distance('classes', 'cref')} <= {rules.max_class_distance} AND {distance('bins', 'wref')} <= {rules.max_word_distance})) AS kept FROM d
 """
 
 
