@@ -1,12 +1,14 @@
 """Chat formatting by schema fingerprints.
 
 A record's nested field paths (array steps collapsed) hash to a fingerprint; the fingerprint selects a declarative
-mapping from that layout to canonical (role, text) turns, which a template with reversible escapes then marks up.
+mapping from that layout to canonical (role, text) turns, which a template with reversible escapes then marks up.  A
+layout with fields beyond a registered one's takes that mapping; what no mapping covers is told apart, not dropped.
 """
 
 from __future__ import annotations
 
 import hashlib
+import json
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -16,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import load, ship
+from .common import load, numbered, place_of, ship, slices
 
 START, END = "<|im_start|>", "<|im_end|>"
 _OPEN, _ESCAPED = re.compile(r"<(\\*)\|"), re.compile(r"<\\(\\*)\|")
@@ -56,14 +58,15 @@ class Mapping:
 
     def turns(self, record: dict) -> list[tuple[str, str]]:
         if self.items:
-            return [(self.roles.get(r := str(x.get(self.role) or ""), r), str(x.get(self.text) or "")) for x in _at(record, self.items) or []]
+            said = [x for x in _at(record, self.items) or [] if isinstance(x, dict)]
+            return [(self.roles.get(r := _plain(x.get(self.role)), r), _plain(x.get(self.text))) for x in said]
         out: list[tuple[str, str]] = []
         for role, path in self.parts:
-            if text := _at(record, path):
+            if text := _plain(_at(record, path)):
                 if out and out[-1][0] == role:
-                    out[-1] = (role, out[-1][1] + self.joiner + str(text))
+                    out[-1] = (role, out[-1][1] + self.joiner + text)
                 else:
-                    out.append((role, str(text)))
+                    out.append((role, text))
         return out
 
 
@@ -74,6 +77,11 @@ def _at(record: dict, path: str) -> object:
     return value
 
 
+def _plain(value: object) -> str:
+    """Text as it is, null as nothing, anything else as its JSON."""
+    return value if isinstance(value, str) else "" if value is None else json.dumps(value, ensure_ascii=False, sort_keys=True)
+
+
 NAMES = {"human": "user", "gpt": "assistant", "bot": "assistant"}
 MAPPINGS = (
     Mapping(items="messages"),
@@ -88,19 +96,43 @@ MAPPINGS = (
 
 
 def registry(mappings: tuple[Mapping, ...] = MAPPINGS) -> dict[str, Mapping]:
-    return {fingerprint(m.paths()): m for m in mappings}
+    """Mappings by fingerprint; a list of turns may be empty, which is a layout of its own."""
+    return {fingerprint({m.items}): m for m in mappings if m.items} | {fingerprint(m.paths()): m for m in mappings}
 
 
 class UnknownLayout(ValueError):
     pass
 
 
-def canonical_turns(record: dict, known: dict[str, Mapping] | None = None) -> list[tuple[str, str]]:
-    """Turns of a record whose layout is registered.  Null texts and roles are empty; an unknown layout raises."""
-    paths = field_paths(record)
-    mapping = (known or registry()).get(fingerprint(paths))
+class Layouts:
+    """Registered mappings, and what each fingerprint met so far leads to.
+
+    A fingerprint that is not registered takes the mapping whose paths the record has all of, the one with the most
+    paths; extra fields are left aside.  If there is none, or two with as many, the layout is unknown.
+    """
+
+    def __init__(self, mappings: tuple[Mapping, ...] = MAPPINGS, most_remembered: int = 10_000):
+        self.mappings, self.most = mappings, most_remembered
+        self.met: dict[str, Mapping | None] = dict(registry(mappings))
+        self.fixed = len(self.met)
+
+    def of(self, record: object) -> tuple[str, Mapping | None]:
+        paths = field_paths(record)
+        mark = fingerprint(paths)
+        if mark not in self.met:
+            if len(self.met) > self.fixed + self.most:
+                self.met = dict(registry(self.mappings))
+            fitting = sorted(((len(m.paths()), m) for m in self.mappings if m.paths() <= paths or m.items in paths), key=lambda x: -x[0]) if isinstance(record, dict) else []
+            alone = fitting and (len(fitting) == 1 or fitting[0][0] > fitting[1][0])
+            self.met[mark] = fitting[0][1] if alone else None
+        return mark, self.met[mark]
+
+
+def canonical_turns(record: dict, layouts: Layouts | None = None) -> list[tuple[str, str]]:
+    """Turns of a record.  Null texts and roles are empty; an unknown layout raises."""
+    _, mapping = (layouts or Layouts()).of(record)
     if mapping is None:
-        raise UnknownLayout(f"no mapping for the field paths {sorted(paths)}")
+        raise UnknownLayout(f"no mapping for the field paths {sorted(field_paths(record))}")
     return mapping.turns(record)
 
 
@@ -136,55 +168,65 @@ def read_back(formatted: str) -> list[tuple[str, str]]:
     return [(_role_in(m[1]), unescape(m[2])) for m in _TURN.finditer(formatted)]
 
 
-def format_conversations(rows: DataFrame, learn: str = "assistant") -> DataFrame:
-    """conv_id, formatted (string), loss_start, loss_end (arrays of long) from (conv_id, turn, role, text) rows.
+def format_records(records: DataFrame, id_col: str = "id", record_col: str = "record", learn: str = "assistant", mappings: tuple[Mapping, ...] = MAPPINGS) -> DataFrame:
+    """id, fingerprint, status, formatted (string), loss_start, loss_end (arrays of long) of a table of mixed layouts, rows in place.
 
-    Rows of a conversation are ordered by turn (nulls first), then role, then text; null roles and texts are empty;
-    repeated rows stay; rows with a null conv_id form one conversation; extra columns are ignored.  Conversations
-    are streamed from a sorted partition, so a task holds one conversation at a time: its output is one string anyway.
+    The record is a JSON string, or a struct, map or variant, which is read as its JSON.  status is `ok`; `unknown` for a
+    layout that no mapping covers; `broken` for a null or what isn't JSON: these have a null formatted text, so that
+    where("status <> 'ok'") is the side output.  Ids may be null or repeat; an empty table gives an empty result.
     """
-    ship(rows.sparkSession)
-    known = registry()
-    slim = rows.select("conv_id", F.col("turn").cast("long").alias("turn"), F.coalesce(F.col("role").cast("string"), F.lit("")).alias("role"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    ordered = slim.repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")
-    kind = slim.schema["conv_id"].dataType
-    schema = T.StructType([T.StructField("conv_id", kind), T.StructField("formatted", T.StringType()), T.StructField("loss_start", T.ArrayType(T.LongType())), T.StructField("loss_end", T.ArrayType(T.LongType()))])
+    ship(records.sparkSession)
+    plain, names = numbered(records)
+    own, record = names[place_of(records, id_col)], names[place_of(records, record_col)]
+    kind = plain.schema[record].dataType
+    as_json = F.col(record) if isinstance(kind, T.StringType) else F.to_json(F.col(record), {"ignoreNullFields": "false"})
+    slim = plain.select(F.col(own).alias("id"), as_json.alias("record"))
+    longs = T.ArrayType(T.LongType())
+    schema = T.StructType([T.StructField("id", slim.schema["id"].dataType), *(T.StructField(n, k) for n, k in (("fingerprint", T.StringType()), ("status", T.StringType()), ("formatted", T.StringType()), ("loss_start", longs), ("loss_end", longs)))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark.sql.pandas.types import to_arrow_schema
 
-        arrow = to_arrow_schema(schema)
-        held: list[dict] = []
-        owner: object = None
-        done: list[tuple] = []
-
-        def close() -> None:
-            formatted, spans = render(canonical_turns({"messages": held}, known), learn)
-            done.append((owner, formatted, [s for s, _ in spans], [e for _, e in spans]))
+        arrow, layouts = to_arrow_schema(schema), Layouts(mappings)
+        for batch in batches:
+            for piece in slices(batch):
+                out: list[tuple] = []
+                for text in piece.column(1).to_pylist():
+                    try:
+                        held = json.loads(text) if text is not None else None
+                    except ValueError:
+                        held = None
+                    if held is None:
+                        out.append((None, "broken", None, None, None))
+                        continue
+                    mark, mapping = layouts.of(held)
+                    if mapping is None:
+                        out.append((mark, "unknown", None, None, None))
+                        continue
+                    formatted, spans = render(mapping.turns(held), learn)
+                    out.append((mark, "ok", formatted, [s for s, _ in spans], [e for _, e in spans]))
+                yield pa.RecordBatch.from_arrays([piece.column(0).cast(arrow.field(0).type), *(pa.array(c, type=f.type) for c, f in zip(zip(*out), list(arrow)[1:]))], schema=arrow)
+
+    return slim.mapInArrow(run, schema)
+
+
+def records_of(rows: DataFrame) -> DataFrame:
+    """(conv_id, record): the rows of each conversation as one JSON record with a list of messages, from (conv_id, turn, role, text) rows.
+
+    Rows are ordered by turn (nulls first), then role, then text; null roles and texts are empty; repeated rows stay; a row
+    without conv_id belongs to none and is a record of its own; extra columns are ignored.  Whole conversations only
+    meet in a task, since each becomes one string.
+    """
+    message = F.struct(F.col("turn").cast("long").alias("turn"), F.coalesce(F.col("role").cast("string"), F.lit("")).alias("role"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("content"))
+    slim = rows.select("conv_id", message.alias("m"))
+    record = lambda said: F.to_json(F.struct(F.transform(said, lambda m: F.struct(m["role"].alias("role"), m["content"].alias("content"))).alias("messages")))
+    known = slim.where("conv_id is not null").groupBy("conv_id").agg(F.sort_array(F.collect_list("m")).alias("said")).select("conv_id", record(F.col("said")).alias("record"))
+    return known.unionByName(slim.where("conv_id is null").select("conv_id", record(F.array("m")).alias("record")))
 
-        def flush() -> pa.RecordBatch:
-            out = pa.RecordBatch.from_arrays([pa.array(c, type=f.type) for c, f in zip(zip(*done), arrow)], schema=arrow)
-            done.clear()
-            return out
 
-        size = 0
-        for batch in batches:
-            for conv, role, text in zip(*(batch.column(i).to_pylist() for i in (0, 2, 3))):
-                if held and conv != owner:
-                    close()
-                    held = []
-                    if size > 8_000_000:
-                        yield flush()
-                        size = 0
-                owner = conv
-                held.append({"role": role, "content": text})
-                size += len(text)
-        if held:
-            close()
-        if done:
-            yield flush()
-
-    return ordered.mapInArrow(run, schema)
+def format_conversations(rows: DataFrame, learn: str = "assistant") -> DataFrame:
+    """conv_id, formatted (string), loss_start, loss_end (arrays of long) from (conv_id, turn, role, text) rows, by way of records."""
+    return format_records(records_of(rows), "conv_id", "record", learn).select(F.col("id").alias("conv_id"), "formatted", "loss_start", "loss_end")
 
 
 def digest(formatted: DataFrame) -> DataFrame:
@@ -227,5 +269,5 @@ SELECT conv_id, count(*)::BIGINT AS n_turns,
   coalesce(sum(length(text)) FILTER (role = 'assistant'), 0)::BIGINT AS loss_chars,
   sha256(coalesce(string_agg(text, '' ORDER BY turn NULLS FIRST, role, text) FILTER (role = 'assistant'), '')) AS loss_sha256,
   sum(length(role) + length(text) + len(regexp_extract_all(text, '<\\*\|')) + 24)::BIGINT AS formatted_chars
-FROM rows GROUP BY conv_id
+FROM (SELECT *, CASE WHEN conv_id IS NULL THEN row_number() OVER () END AS alone FROM rows) GROUP BY conv_id, alone
 """

@@ -82,24 +82,36 @@ def default_vocabulary() -> str:
 
 @lru_cache(maxsize=2)
 def counter_of(vocabulary: str) -> PieceCounter:
+    return PieceCounter(*pieces_of(vocabulary))
+
+
+@lru_cache(maxsize=2)
+def _shared_counter(pieces: tuple[frozenset[str], frozenset[str]]) -> PieceCounter:
+    return PieceCounter(*pieces)
+
+
+def pieces_of(vocabulary: str) -> tuple[frozenset[str], frozenset[str]]:
     """From a sentencepiece model: pieces with the word mark begin words, the others continue them."""
     import sentencepiece
 
     model = sentencepiece.SentencePieceProcessor(model_file=vocabulary)
     plain = [model.id_to_piece(i) for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i))]
-    return PieceCounter({p[1:] for p in plain if p[0] == "▁" and len(p) > 1}, {p for p in plain if "▁" not in p})
+    return frozenset(p[1:] for p in plain if p[0] == "▁" and len(p) > 1), frozenset(p for p in plain if "▁" not in p)
 
 
 def count_tokens(docs: DataFrame, vocabulary: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_words, n_tokens, n_unknown (long) of every whole text.
 
     Words are runs of letters, digits and underscores, or single other visible characters.  A null or empty text has
-    none.  Rows are kept as they are: ids may be null or repeat.  Words of any length are split; none is cut short.
+    none.  Rows are kept as they are: ids may be null or repeat.  Words of any length are split; none is cut short.  An
+    empty table gives an empty result; other columns are not read.  The vocabulary file is read on the driver, and its pieces
+    go to the workers as one broadcast of the file's size.
     """
     path = vocabulary or default_vocabulary()
+    shared = docs.sparkSession.sparkContext.broadcast(pieces_of(path))
 
     def each(texts: list) -> dict:
-        model, memo = counter_of(path), _memo(path)
+        model, memo = _shared_counter(shared.value), _memo(path)
         out: dict[str, list] = {"n_words": [], "n_tokens": [], "n_unknown": []}
         for text in texts:
             words = tokens = unknown = 0
