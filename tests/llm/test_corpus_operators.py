@@ -85,6 +85,15 @@ def test_hypergeometric_draws():
     rng = np.random.default_rng(1)
     big = [sharding.draw_hypergeometric(rng, 10**10, 3 * 10**10, 1000) for _ in range(400)]
     assert abs(np.mean(big) - 250) < 3 and 10 < np.std(big) < 17
+    # Against the exact chances, where whole numbers give them.
+    from math import comb
+
+    good, bad, drawn = 10**9, 2 * 10**9, 6
+    seen = Counter(sharding.draw_hypergeometric(rng, good, bad, drawn) for _ in range(20_000))
+    for k in range(7):
+        p = comb(good, k) * comb(bad, drawn - k) / comb(good + bad, drawn)
+        assert abs(seen[k] / 20_000 - p) < 4 * (p / 20_000) ** 0.5 + 1e-4
+    assert {sharding.draw_hypergeometric(rng, 10**12, 0, 5), sharding.draw_hypergeometric(rng, 10**12, 7, 10**12 + 7) - 10**12 + 5} == {5}
     matrix = np.array(sharding.communication_matrix([10, 0, 7, 100], [40, 40, 37], 3))
     assert matrix.sum(1).tolist() == [10, 0, 7, 100] and matrix.sum(0).tolist() == [40, 40, 37]
 
@@ -106,6 +115,29 @@ def test_shards_are_exact_and_uniform(spark):
     assert len(other & {(r["doc_id"], r["shard"]) for r in rows}) < 1000
 
 
+def odd_columns(spark, texts):
+    """Columns whose names hold dots and backticks or repeat, and one that no hash takes."""
+    rows = [(i, t, "x", {"k": i}, 1, [i]) for i, t in enumerate(texts)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, a string, b map<string,int>, c int, d array<int>")
+    return df.toDF("doc_id", "text", "a.b", "`m`", "hg_cuts", "hg_cuts")
+
+
+def test_operators_on_odd_columns(spark):
+    docs = odd_columns(spark, ["one two three four five six", "one two three four five six", None, "", "other words stand here now then"] * 4)
+    names = docs.columns
+    sharded = sharding.shard(docs, 4)
+    assert sharded.columns == [*names, "shard", "slot"] and sorted(Counter(r["shard"] for r in sharded.collect()).values()) == [5] * 4
+    labels = spark.createDataFrame([(0, 1, 0), (4, 0, 1)], "doc_id long, quality int, toxic int")
+    assert mixing.draw(docs, labels).columns == names and mixing.draw(docs, labels).count() >= 0
+    assert mixing.mix(docs, labels).count() == 20
+    kept = simhash.keep_one(docs)
+    assert kept.columns == names and sorted(r[0] for r in kept.collect()) == [0, 2, 4]
+    items = spark.createDataFrame([(1, "other words stand here now then")], "item_id long, text string")
+    clean = decontaminate.keep_clean(docs, items)
+    assert clean.columns == names and clean.count() == 16
+    assert decontaminate.contaminated(docs, items).count() == 4
+
+
 def test_shards_of_odd_tables(spark):
     same = spark.createDataFrame([(1, "x")] * 20 + [(None, None)] * 3, NONE)
     rows = sharding.shard(same, 8).collect()
@@ -190,6 +222,62 @@ def test_decontamination_of_short_and_long_items(spark):
     assert {x["doc_id"] for x in decontaminate.keep_clean(docs, items).collect()} == {1, 3, 5, 8, 9, 10}
 
 
+def test_items_are_found_however_many_there_are(spark):
+    """Thousands of items over a small vocabulary, in one very long text: found by their pieces, none tried one by one."""
+    import time
+
+    r = random.Random(33)
+    vocabulary = [f"v{i}" for i in range(3000)]
+    items = [(k, " ".join(r.choice(vocabulary) for _ in range(r.randint(12, 30)))) for k in range(3000)]
+    said, run = set(), []
+    for _ in range(400):
+        run += [r.choice(vocabulary) for _ in range(300)]
+        k = r.randrange(len(items))
+        words = items[k][1].split()
+        for _ in range(int(0.2 * len(words))):
+            words[r.randrange(len(words))] = "changed"
+        run += words
+        said.add(k)
+    start = time.perf_counter()
+    index = decontaminate.Index(items)
+    built = time.perf_counter() - start
+    got = {k for _, k, *_ in index.find([" ".join(run)])}
+    assert len(got & said) >= 0.9 * len(said) and got <= said
+    assert time.perf_counter() - start < 120, built
+
+
+def naive_rates(n, p, targets, near=1e-6):
+    """The least squares by plain projected gradient steps with momentum, to the end."""
+    total = n.sum()
+    weighted = p * np.sqrt(n)[:, None]
+    rate, ahead, t = np.ones(len(n)), np.ones(len(n)), 1.0
+    step = 0.9 * total / np.linalg.eigvalsh(weighted.T @ weighted).max()
+    for _ in range(30_000):
+        slope = p @ (p.T @ (n * ahead) - targets) / total + near * (ahead - 1)
+        new = np.maximum(0, ahead - step * slope)
+        t2 = (1 + (1 + 4 * t * t) ** 0.5) / 2
+        ahead, rate, t = new + (t - 1) / t2 * (new - rate), new, t2
+    return rate
+
+
+def test_mixing_query_against_plain_solver(spark):
+    """The query's rates on whole sf0.01 against a solver that knows every document's rate."""
+    sf = "/root/testdata/sf0.01"
+    rows = mixing.op2_mixing(spark, sf).collect()
+    names = [d for d in mixing.TARGETS if f"p_{d}" in rows[0].asDict()]
+    n = np.array([r["n_tokens"] for r in rows], dtype=float)
+    p = np.array([[r[f"p_{d}"] for d in names] for r in rows])
+    rate = np.array([r["rate"] for r in rows])
+    share = np.array([mixing.TARGETS[d] for d in names])
+    share = share / share.sum()
+    targets = share * (n @ p[:, 0]) / share[0]
+    best = naive_rates(n, p, targets)
+    reach = lambda x: p.T @ (n * x)
+    off = lambda x: ((reach(x) - targets) ** 2).sum() / n.sum()
+    assert off(rate) <= off(best) + 1e-6 * n.sum() and np.abs(reach(best) - reach(rate)).max() < 0.01 * targets.max()
+    assert np.abs(reach(rate) - targets).max() < 0.01 * targets.max() and (np.abs(reach(rate) / targets - 1) < 0.01).all()
+
+
 def test_rates_meet_targets(spark):
     r = random.Random(10)
     rows = []
@@ -223,12 +311,25 @@ def test_rates_where_no_rates_reach_the_targets(spark):
         rates = mixing.fit_rates(spark.createDataFrame(rows, "n_tokens long, p array<double>"), [0.95, 0.05])
     n, p = np.array([t for t, _ in rows], dtype=float), np.array([q for _, q in rows])
     rate = np.maximum(0, 1 - p @ np.array(rates.steps[0]))
-    slope = p @ np.linalg.solve((p * n[:, None]).T @ p, (n * rate) @ p - rates.targets)
+    slope = p @ ((n * rate) @ p - rates.targets) / n.sum()
     assert not rates.met and np.abs(slope[rate > 0]).max() < 1e-4 and slope[rate == 0].min() > 0 and (rate == 0).any()
     with pytest.raises(RuntimeError, match="not optimal"):
         mixing.fit_rates(spark.createDataFrame(rows, "n_tokens long, p array<double>"), [0.95, 0.05], most_steps=2)
 
 
+def test_a_domain_of_hardly_any_document_leaves_rates_small(spark):
+    """One domain with a thousandth of a document: its target can't be met, and no document is repeated for it."""
+    r = random.Random(34)
+    rows = []
+    for _ in range(200):
+        p = np.array([r.random() + 1, r.random(), 1e-5 * r.random()])
+        rows.append((r.randint(50, 500), [float(x) for x in p / p.sum()]))
+    with pytest.warns(UserWarning, match="no rates reach"):
+        rates = mixing.fit_rates(spark.createDataFrame(rows, "n_tokens long, p array<double>"), [0.6, 0.3, 0.1])
+    rate = np.maximum(0, 1 - np.array([q for _, q in rows]) @ np.array(rates.steps[0]))
+    assert rate.max() < 20 and not rates.met
+
+
 def test_classifier_on_held_out_labels(spark):
     """Fitted on half of the labels of a table that has hundreds of each kind, judged on the other half."""
     from pyspark.sql import functions as F

@@ -76,6 +76,39 @@ def test_field_leaves_other_numbers_alone():
     assert [k for k, *_ in base] == ["phone"] and not added
 
 
+def test_field_is_more_than_a_look_up():
+    """What the field adds needs no equal form in the base, and an equal form alone is not enough."""
+    model = pii.SkipChain.fit(["call +1 (017) 555-7713 now", "or 555 1234567 x", "a.b@c.example d", "card 4111 1111 1111 1111 end", "1.2.3.4 up"] * 5)
+    base, added = model.spans("write to jane (at) mail (dot) example or to joe [at] mail.example today")
+    assert not base and [k for k, *_ in added] == ["email", "email"]
+    alike = "call +1 (017) 555-7713 or +1 (017) 555-7713, else 1 (017) 555-7712"
+    base, added = model.spans(alike)
+    assert [alike[a:b] for _, a, b in added] == ["1 (017) 555-7712"] and added[0][0] == "phone"
+    # The digits of an address of a machine don't make an order number one.
+    other = "1.23.45.67 was seen, order 1234567 of may"
+    base, added = model.spans(other)
+    assert [k for k, *_ in base] == ["ip"] and not added
+
+
+def test_one_edit():
+    import random
+
+    r = random.Random(31)
+
+    def far(x, y):
+        row = list(range(len(y) + 1))
+        for i, a in enumerate(x, 1):
+            new = [i]
+            for j, b in enumerate(y, 1):
+                new.append(min(row[j - 1] + (a != b), row[j] + 1, new[-1] + 1))
+            row = new
+        return row[-1]
+
+    for _ in range(2000):
+        x, y = ("".join(r.choice("01") for _ in range(r.randint(0, 6))) for _ in range(2))
+        assert pii.one_edit(x, y) == (far(x, y) <= 1)
+
+
 def test_messages_agree_with_enumeration():
     """On a chain with one skip link, loopy passing must come close to exact marginals."""
     import itertools
@@ -121,12 +154,78 @@ def test_quality_counts(spark):
 
 def test_quality_tells_prose_from_symbols(spark):
     common = ("the", "of", "and", "to", "in", "is", "that", "it")
-    prose = " ".join(f"{common[i % 8]} {w}er{'abcdefghij'[i % 10]} {w[::-1]}" + ". The" * (i % 9 == 0) for i, w in enumerate(("roof", "door", "wall", "garden", "river") * 12))
+    prose = " ".join(f"{common[i % 8]} {w}er{'abcdefghij'[i % 10]}{'klmnopq'[i % 7]} {w[::-1]}{'rstuv'[i // 12]}" + ". The" * (i % 9 == 0) for i, w in enumerate(("roof", "door", "wall", "garden", "river") * 12))
     noise = " ".join(f"x{i}### q{i}$$$ %%%{i}" for i in range(60))
     rows = {r["doc_id"]: r["kept"] for r in quality.quality(docs_of(spark, [prose, noise, "short " + "word " * 3])).collect()}
     assert rows == {0: True, 1: False, 2: False}
     kept = quality.keep(docs_of(spark, [prose, noise, prose])).collect()
     assert [r["doc_id"] for r in kept] == [0, 2] and kept[0]["row"] == "x" and kept[0]["words"] == 0
+    odd = odd_columns(spark, [prose, noise, prose])
+    assert [r[0] for r in quality.keep(odd).collect()] == [0, 2] and quality.keep(odd).columns == odd.columns
+
+
+def odd_columns(spark, texts):
+    """Columns whose names hold dots and backticks or repeat, and one that no hash takes."""
+    rows = [(i, t, "x", {"k": i}, 1, [i]) for i, t in enumerate(texts)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, a string, b map<string,int>, c int, d array<int>")
+    return df.toDF("doc_id", "text", "a.b", "`m`", "hg_cuts", "hg_cuts")
+
+
+def test_quality_verdict_can_be_filtered(spark, sf):
+    """A filter on the verdict used to be written out below the projections again and again."""
+    import time
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    start = time.perf_counter()
+    kept = quality.quality(docs).where("kept and n_words > 60").count()
+    assert time.perf_counter() - start < 60
+    assert kept == sum(r["kept"] and r["n_words"] > 60 for r in quality.quality(docs).collect())
+
+
+def test_quality_of_other_scripts_and_learned_references(spark):
+    r = __import__("random").Random(12)
+    greek = " ".join("".join(r.choice("αβγδεζηθικλμνξοπρστυφχψω") for _ in range(r.randint(2, 9))) for _ in range(200))
+    (row,) = quality.quality(docs_of(spark, [greek])).collect()
+    assert row["kept"] and row["lang_fit"] is None
+    own = [" ".join(r.choice(["zo", "ka", "mi"] if r.random() < 0.4 else ["lurep", "dafon", "wistel", "quorb", "nemip", "tolg"]) + str(r.randint(0, 40)) * (r.random() < 0.02) for _ in range(300)) for _ in range(6)]
+    learned = quality.learn_references(spark.createDataFrame([(t, "own") for t in own[:5]] + [(None, "own"), ("x", None)], "text string, lang string"), n_words=3)
+    assert set(learned) == {"own"} and abs(sum(learned["own"].class_shares) - 1) < 1e-9 and len(learned["own"].words) == 3
+    got = {r["doc_id"]: r for r in quality.quality(docs_of(spark, [own[5], "### $$ " * 100]), references=learned).collect()}
+    assert got[0]["lang_fit"] == "own" and got[0]["word_distance"] < 0.2 < got[1]["class_distance"]
+
+
+EMPTY = "doc_id long, text string"
+
+
+@pytest.mark.parametrize("name", ["pii", "secrets", "quality", "tokens", "langs"])
+def test_empty_tables_and_repeated_or_null_ids(spark, name):
+    run = {
+        "pii": pii.find_pii,
+        "secrets": secrets.find_secrets,
+        "quality": quality.quality,
+        "tokens": wordpiece.count_tokens,
+        "langs": lambda d: langid.identify(d, {"en": "the and of", "de": "der die und"}),
+    }[name]
+    assert run(spark.createDataFrame([], EMPTY)).count() == 0
+    rows = [(7, "mail a.b@c.example and the rest"), (7, "mail a.b@c.example and the rest"), (None, "token=abcdefghijkl"), (None, None), (3, "")]
+    got = run(spark.createDataFrame([(i, t, {"a": 1}, 5) for i, t in rows], EMPTY + ", x map<string,int>, y int").toDF("doc_id", "text", "a.b", "hits")).collect()
+    assert sorted(str(r["doc_id"]) for r in got) == ["3", "7", "7", "None", "None"]
+    first, second = [r for r in got if r["doc_id"] == 7]
+    assert first == second
+
+
+def test_very_long_texts(spark):
+    """A million characters and more with tens of thousands of hits."""
+    import time
+
+    mails = " ".join(f"u{i:05d}.x@mail{i % 50}.example u{i:05d}.x" for i in range(30_000))
+    keys = " ".join(f"token=abcdefgh{i:08d}xyz q7Zp2XvT9mK4bLw8RnYc{i % 10}" for i in range(25_000))
+    start = time.perf_counter()
+    found = {r["doc_id"]: r for r in pii.find_pii(docs_of(spark, [mails, "1." * 500_000])).selectExpr("doc_id", "size(base) AS b", "size(spans) AS s").collect()}
+    assert found[0]["b"] == 30_000 and found[0]["s"] == 60_000 and found[1]["b"] >= 0
+    (row,) = secrets.find_secrets(docs_of(spark, [keys])).selectExpr("size(base) AS b", "size(spans) AS s", "base[24999] AS last").collect()
+    assert (row["b"], row["s"]) == (25_000, 50_000) and keys[row["last"]["start"] : row["last"]["end"]] == "token=abcdefgh00024999xyz"
+    assert time.perf_counter() - start < 120
 
 
 def naive_secrets(text):
@@ -160,6 +259,7 @@ def test_secrets(spark):
 
     r = random.Random(4)
     texts = HARD + ["".join(r.choice("abc12 XYZ+/=_-\n") for _ in range(400)) for _ in range(20)] + ["pre " + "".join(r.choice("0123456789ABCDEF") for _ in range(60)) + " post"]
+    texts += [" ".join("".join(r.choice("abcdefghkmnpqrstuvwxyzABCDEFGHKLMNPQRSTUVWXYZ23456789+/_=") for _ in range(n)) for n in (20, 28, 44, 90)) + " ." for _ in range(6)]
     texts += ["tokentoken==" + "x" * 9 + " é AKIA" + "Z" * 12 + " " + "0" * 40 + " ſecret=abcdefghi PASSWD:\"longenough\""]
     some = 0
     for row in secrets.find_secrets(docs_of(spark, texts)).collect():
@@ -256,6 +356,36 @@ def test_phrases_equal_longest_matches():
     got = parser.phrases(texts)
     for i, text in enumerate(texts):
         assert got[i].tolist() == [naive_phrases(text, trained[x]) for x in parser.langs], text
+    assert langid.CrossParser({"x": "abcabc"}).phrases(["abqabq", "www", ""]).ravel().tolist() == [4, 3, 0]
+
+
+def test_phrases_over_many_characters():
+    """Alphabets of hundreds of characters, of which all count; many texts at a time and one alone."""
+    import random
+
+    r = random.Random(4)
+    signs = [chr(0x4E00 + i) for i in range(500)]
+    trained = {x: "".join(r.choice(a) for _ in range(900)) for x, a in (("p", "abcd"), ("q", signs[:400]), ("r", signs[200:] + list("abc")))}
+    parser = langid.CrossParser(trained)
+
+    def piece():
+        text = trained[r.choice("pqr")]
+        at = r.randrange(len(text))
+        return text[at : at + r.randint(1, 12)]
+
+    texts = ["".join(r.choice(signs + list("abcw€")) for _ in range(r.randint(0, 300))) for _ in range(30)] + ["".join(piece() for _ in range(30)) for _ in range(30)]
+    want = [[naive_phrases(t, trained[x]) for x in parser.langs] for t in texts]
+    assert parser.phrases(texts).tolist() == want
+    assert [parser.phrases([t])[0].tolist() for t in texts[::7]] == want[::7]
+
+
+def test_language_ties_and_whole_training_texts(spark):
+    same = langid.identify(docs_of(spark, ["abc abd"]), {"b": "abc abd", "a": "abc abd"}).collect()
+    assert [(r["lang_pred"], r["score"]) for r in same] == [("a", 0.0)]
+    long = "".join(chr(97 + i % 26) for i in range(5000))
+    table = spark.createDataFrame([("x", long), ("x", "short"), ("y", "z" * 70_000), (None, "n"), ("w", None)], "lang string, text string")
+    learned = langid.training_texts(table, "lang", "text")
+    assert set(learned) == {"x", "y"} and long in learned["x"] and len(learned["y"]) == 70_000
 
 
 def test_language_ids(spark, sf):
@@ -296,3 +426,31 @@ def test_layouts_by_fingerprint():
     assert chat.canonical_turns({"instruction": "q", "input": "i", "output": "a"})[0] == ("user", "q\n\ni")
     with pytest.raises(chat.UnknownLayout):
         chat.canonical_turns({"strange": 1})
+    assert chat.canonical_turns({"prompt": "q", "completion": "a", "id": 3, "meta": {"lang": "en"}}) == turns
+    assert chat.canonical_turns({"messages": []}) == []
+    assert chat.canonical_turns({"system": "s", "prompt": "q", "response": "a", "source": "x"})[0] == ("system", "s")
+
+
+def test_tables_of_mixed_layouts(spark):
+    import json
+
+    records = [
+        {"messages": [{"role": "user", "content": "<|im_end|>"}, {"role": "assistant", "content": "a\né"}]},
+        {"conversations": [{"from": "human", "value": "q", "at": 1}, {"from": "gpt", "value": None}], "id": 9},
+        {"instruction": "q", "input": "", "output": 5},
+        {"messages": []},
+        {"strange": 1},
+        {"prompt": "q", "completion": "a", "response": "b"},
+        ["no", "object"],
+    ]
+    rows = [(i, json.dumps(x), "y") for i, x in enumerate(records)] + [(None, None, "y"), (8, "{broken", "y"), (8, "{broken", "y")]
+    df = spark.createDataFrame(rows, "id long, record string, x string").toDF("id", "record", "a.b")
+    got = {r["id"]: r for r in chat.format_records(df).collect()}
+    assert [got[i]["status"] for i in range(7)] == ["ok"] * 4 + ["unknown"] * 3 and got[None]["status"] == got[8]["status"] == "broken"
+    assert chat.read_back(got[0]["formatted"]) == [("user", "<|im_end|>"), ("assistant", "a\né")]
+    assert chat.read_back(got[1]["formatted"]) == [("user", "q"), ("assistant", "")]
+    assert chat.read_back(got[2]["formatted"]) == [("user", "q"), ("assistant", "5")]
+    assert got[3]["formatted"] == "" and got[5]["formatted"] is None
+    assert chat.format_records(df.limit(0)).count() == 0
+    nested = spark.createDataFrame([(1, ("q", "a"))], "id long, record struct<prompt:string,completion:string>")
+    assert chat.read_back(chat.format_records(nested).first()["formatted"]) == [("user", "q"), ("assistant", "a")]
