@@ -6,12 +6,15 @@ boundary are copied, descendants have one home.  Sorting or indexing each range
 
 from __future__ import annotations
 
+import time
+from dataclasses import dataclass
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.codes import end_of, start_of
+from ..functions.codes import ancestors_of, end_of, height_of, start_of
 from . import vertical
-from .common import ancestors_side, as_form, descendants_side, same_tree
+from .common import ancestors_side, as_form, checkpointed, descendants_side, same_tree
 from .local import kernel_join
 
 
@@ -20,44 +23,102 @@ def with_regions(df: DataFrame) -> DataFrame:
     return df.withColumn("start_pos", start_of("code")).withColumn("end_pos", end_of("code"))
 
 
-def _kernel(A: DataFrame, D: DataFrame, height: int, budget_rows: int, kernel: str, counters: bool) -> DataFrame:
-    parts, finest = vertical.plan(A, D, height, budget_rows, purge=False)
-    a = vertical.route_ancestors(ancestors_side(A), parts, finest, height)
-    d = vertical.route_descendants(descendants_side(D), parts, finest, height)
-    found = kernel_join(a, d, kernel, "__a_part", "__d_part", counters)
+@dataclass(frozen=True)
+class Prepared:
+    """Both sides dealt into ranges once and stored, each range sorted; `seconds` is what that took."""
+
+    a: DataFrame
+    d: DataFrame
+    stored: bool
+    seconds: float
+
+
+def prepare(A: DataFrame, D: DataFrame, height: int, budget_rows: int = 1_000_000, kind: str = "sort", region_source: str = "derived") -> Prepared:
+    """The step that unordered inputs need before a region join.
+
+    kind='sort': ranges of both sides in document order.  'index': D's ranges as ordered lists of codes and A's as nested
+    intervals, each with the nearest one around it (a_around), worked out by a window over the sorted range.
+    """
+    begun = time.perf_counter()
+    a, d = _routed(A, D, height, budget_rows, region_source)
+    start, end = (F.col("a_start_pos"), F.col("a_end_pos")) if region_source == "stored" else (start_of("a_code"), end_of("a_code"))
+    a = a.repartition("__a_part").sortWithinPartitions("__a_part", start, F.desc(end))
+    d = d.repartition("__d_part").sortWithinPartitions("__d_part", "d_code")
+    if kind == "index":
+        a = a.join(_around(a), ["__a_part", "a_code"], "left")
+    elif kind != "sort":
+        raise ValueError(f"unknown preparation {kind!r}")
+    a, d = checkpointed(a), checkpointed(d)
+    return Prepared(a, d, region_source == "stored", time.perf_counter() - begun)
+
+
+def _around(a: DataFrame) -> DataFrame:
+    """(part, a_code, a_around): the lowest node of the same part above each distinct code, by equal codes at the heights above."""
+    codes = a.select("__a_part", "a_code").distinct()
+    heights = sorted(r[0] for r in codes.select(height_of("a_code").alias("h")).distinct().collect())
+    up = codes.select("__a_part", "a_code", F.explode(ancestors_of("a_code", heights)).alias("a_around"))
+    known = codes.select(F.col("__a_part").alias("p"), F.col("a_code").alias("c"))
+    found = up.join(known, (F.col("__a_part") == F.col("p")) & (F.col("a_around") == F.col("c")), "left_semi")
+    return found.groupBy("__a_part", "a_code").agg(F.min_by("a_around", height_of("a_around")).alias("a_around"))
+
+
+def join_prepared(prepared: Prepared, kernel: str, counters: bool = False) -> DataFrame:
+    """A kernel on prepared sides, with nothing left to be dealt or sorted."""
+    found = kernel_join(prepared.a, prepared.d, kernel, "__a_part", "__d_part", counters, prepared.stored)
+    return found if counters else found.drop("__a_part", "__d_part", "a_around")
+
+
+def _routed(A: DataFrame, D: DataFrame, height: int, budget_rows: int, region_source: str) -> tuple[DataFrame, DataFrame]:
+    cut = vertical.plan(A, D, height, budget_rows, purge=False)
+    return vertical.route_ancestors(ancestors_side(A), cut, region_source == "stored"), vertical.route_descendants(descendants_side(D), cut)
+
+
+def _kernel(A: DataFrame, D: DataFrame, height: int, budget_rows: int, kernel: str, counters: bool, region_source: str = "derived") -> DataFrame:
+    if region_source not in ("derived", "stored"):
+        raise ValueError(f"unknown region source {region_source!r}")
+    a, d = _routed(A, D, height, budget_rows, region_source)
+    found = kernel_join(a, d, kernel, "__a_part", "__d_part", counters, region_source == "stored")
     return found if counters else found.drop("__a_part", "__d_part")
 
 
-def index_probe_join(A: DataFrame, D: DataFrame, height: int, outer: str = "auto", budget_rows: int = 1_000_000, how: str = "inner", counters: bool = False) -> DataFrame:
-    """outer='A': an ordered index on D is probed by ranges; 'D': a nested-interval index on A by points; 'auto': the smaller."""
+def _baseline(kernel: str, A: DataFrame, D: DataFrame, height: int, budget_rows: int, how: str, counters: bool, region_source: str, prepared: Prepared | None) -> DataFrame:
+    """A kernel's join: on prepared sides (build time left out), or with all that unordered sides need (build time included)."""
+    if prepared is not None:
+        if how != "inner":
+            raise ValueError("prepared sides give inner joins")
+        return join_prepared(prepared, kernel, counters)
+    if counters:
+        return _kernel(A, D, height, budget_rows, kernel, True, region_source)
+    if region_source == "stored" and how != "inner":
+        raise ValueError("stored regions give inner joins")
+    return as_form(lambda a, d: _kernel(a, d, height, budget_rows, kernel, False, region_source), A, D, how, False)
+
+
+def index_probe_join(A: DataFrame, D: DataFrame, height: int, outer: str = "auto", budget_rows: int = 1_000_000, how: str = "inner", counters: bool = False, region_source: str = "derived", prepared: Prepared | None = None) -> DataFrame:
+    """outer='A': an ordered index on D is probed by ranges; 'D': a nested-interval index on A by points; 'auto': the smaller.
+
+    Here and below, region_source='stored' reads A's start_pos and end_pos instead of working them out from the codes, and
+    `prepared` sides leave the time to build out.
+    """
     if outer == "auto":
         outer = "A" if A.count() <= D.count() else "D"
-    kernel = "probe_descendants" if outer == "A" else "probe_ancestors"
-    if counters:
-        return _kernel(A, D, height, budget_rows, kernel, True)
-    return as_form(lambda a, d: _kernel(a, d, height, budget_rows, kernel, False), A, D, how, False)
+    return _baseline("probe_descendants" if outer == "A" else "probe_ancestors", A, D, height, budget_rows, how, counters, region_source, prepared)
 
 
-def merge_rescan_join(A: DataFrame, D: DataFrame, height: int, budget_rows: int = 1_000_000, how: str = "inner", counters: bool = False) -> DataFrame:
-    """Merge of sorted ranges that scans A once and D's segments as often as ancestors nest."""
-    if counters:
-        return _kernel(A, D, height, budget_rows, "merge_rescan", True)
-    return as_form(lambda a, d: _kernel(a, d, height, budget_rows, "merge_rescan", False), A, D, how, False)
+def merge_rescan_join(A: DataFrame, D: DataFrame, height: int, budget_rows: int = 1_000_000, how: str = "inner", counters: bool = False, region_source: str = "derived", prepared: Prepared | None = None) -> DataFrame:
+    """Merge of sorted ranges that reads A once and D's segments as often as ancestors nest."""
+    return _baseline("merge_rescan", A, D, height, budget_rows, how, counters, region_source, prepared)
 
 
-def stack_merge_join(A: DataFrame, D: DataFrame, height: int, order: str = "descendant", budget_rows: int = 1_000_000, how: str = "inner", counters: bool = False) -> DataFrame:
+def stack_merge_join(A: DataFrame, D: DataFrame, height: int, order: str = "descendant", budget_rows: int = 1_000_000, how: str = "inner", counters: bool = False, region_source: str = "derived", prepared: Prepared | None = None) -> DataFrame:
     """Merge of sorted ranges with a stack of open ancestors; each part's output in the order of either side."""
-    kernel = f"stack_{order}"
-    if counters:
-        return _kernel(A, D, height, budget_rows, kernel, True)
-    return as_form(lambda a, d: _kernel(a, d, height, budget_rows, kernel, False), A, D, how, False)
+    return _baseline(f"stack_{order}", A, D, height, budget_rows, how, counters, region_source, prepared)
 
 
-def skip_merge_join(A: DataFrame, D: DataFrame, height: int, budget_rows: int = 1_000_000, how: str = "inner", counters: bool = False) -> DataFrame:
-    """Stack merge that jumps over runs without partners by index lookups."""
-    if counters:
-        return _kernel(A, D, height, budget_rows, "skip", True)
-    return as_form(lambda a, d: _kernel(a, d, height, budget_rows, "skip", False), A, D, how, False)
+def skip_merge_join(A: DataFrame, D: DataFrame, height: int, budget_rows: int = 1_000_000, how: str = "inner", counters: bool = False, region_source: str = "derived", prepared: Prepared | None = None, skip: str = "ranges") -> DataFrame:
+    """Merge that jumps over runs without partners: skip='ranges' by index look-ups, 'enclosing' by pointers of nested intervals."""
+    kernel = {"ranges": "skip", "enclosing": "skip_enclosing"}[skip]
+    return _baseline(kernel, A, D, height, budget_rows, how, counters, region_source, prepared)
 
 
 def spatial_grid_join(A: DataFrame, D: DataFrame, height: int, cells: int = 10, region_source: str = "derived", how: str = "inner") -> DataFrame:

@@ -2,44 +2,47 @@
 
 from __future__ import annotations
 
-import tempfile
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.codes import MAX_HEIGHT, alpha_of, code_of, height_of, is_ancestor
+from ..joins.common import checkpointed
 
 
 class CodeSpaceExceeded(ValueError):
     """The tree needs more levels than a long code has."""
 
 
+class UnplacedNodes(ValueError):
+    """Nodes that no root is above: their parent is missing, or they are in a cycle."""
+
+
+#: Children of one parent that one task still numbers; parents with more have theirs numbered over many tasks.
+WIDE_ROWS = 1_000_000
+
+
 @dataclass(frozen=True)
 class TreeMeta:
     height: int
     fanout: str = "per_parent"
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """df with its lineage cut, in the cluster's shared checkpoint folder (one of our own only where none is set)."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="treejoin-ckpt-"))
-    return df.checkpoint(eager=True)
-
-
 def extra_levels(fanout: Column, slack_bits: int = 0) -> Column:
     """How many levels below their parent `fanout` children go: one at least, so that an only child gets a code of its own."""
     return (F.greatest(F.length(F.bin(fanout.cast("long") - 1)), F.lit(1)) + slack_bits).cast("int")
 
 
-def with_fanout(nodes: DataFrame, parent: list[str], order: list[str], wide: bool = False) -> DataFrame:
+def with_fanout(nodes: DataFrame, parent: list[str], order: list[str], wide: bool | None = False) -> DataFrame:
     """nodes plus `ordinal` (long, from 0, in order) and `fanout` (long) among the children of a parent.
 
     `order` should be total; ties are broken arbitrarily.  With wide=True the children of one parent may be spread over
     many tasks: they are range-partitioned, numbered within each partition, and offset by what earlier partitions hold.
+    wide=None counts first and does so where a parent has over WIDE_ROWS children.
     """
+    if wide is None:
+        wide = (nodes.groupBy(*parent).count().agg(F.max("count")).first()[0] or 0) > WIDE_ROWS
     if not wide:
         w = Window.partitionBy(*parent)
         return nodes.withColumn("ordinal", F.row_number().over(w.orderBy(*order)).cast("long") - 1).withColumn("fanout", F.count("*").over(w))
@@ -79,21 +82,25 @@ def finish(placed: DataFrame, height: int | None = None) -> tuple[DataFrame, Tre
     return placed.withColumn("code", code_of("alpha", "level", height)), TreeMeta(height)
 
 
-def encode_tree(nodes: DataFrame, fanout: str = "per_parent", slack_bits: int = 0, order: list[str] | None = None) -> tuple[DataFrame, TreeMeta]:
+def encode_tree(nodes: DataFrame, fanout: str = "per_parent", slack_bits: int = 0, order: list[str] | None = None, unplaced: str = "raise") -> tuple[DataFrame, TreeMeta]:
     """(tree_id, node_id, parent_id, ordinal, ...) rows as the same plus fanout, depth, alpha, level, code; all depths in step.
 
     Roots have a null parent_id.  Each round joins one depth to its parents and is checkpointed, so lineage stays short
     and a lost executor costs one depth at most.  fanout='per_depth' gives all nodes of a depth one height (and the
-    tree more levels), so that single-height joins always apply.
+    tree more levels), so that single-height joins always apply.  Nodes that no root is above raise UnplacedNodes;
+    unplaced='drop' leaves them out, and unplaced_nodes() tells which they are.
     """
     if "ordinal" not in nodes.columns or order:
-        nodes = with_fanout(nodes, ["tree_id", "parent_id"], order or ["node_id"])
+        nodes = with_fanout(nodes, ["tree_id", "parent_id"], order or ["node_id"], None)
     else:
-        nodes = nodes.withColumn("fanout", F.count("*").over(Window.partitionBy("tree_id", "parent_id")))
-    keep = nodes.drop("depth", "alpha", "level")
+        counts = nodes.where("parent_id is not null").groupBy(F.col("tree_id").alias("t_"), F.col("parent_id").alias("p_")).agg(F.count("*").alias("fanout"))
+        on = (F.col("tree_id") == F.col("t_")) & (F.col("parent_id") == F.col("p_"))
+        nodes = nodes.drop("fanout").join(counts, on, "left").drop("t_", "p_")
+    keep = checkpointed(nodes.drop("depth", "alpha", "level"))
     front = checkpointed(keep.where("parent_id is null").select("*", F.lit(0).alias("depth"), F.lit(0).cast("long").alias("alpha"), F.lit(0).alias("level")))
-    done, rest = front, keep.where("parent_id is not null")
-    while not front.isEmpty():
+    done, rest, placed = front, keep.where("parent_id is not null"), 0
+    while n_front := front.count():
+        placed += n_front
         up = front.select(F.col("tree_id").alias("t_"), F.col("node_id").alias("p_"), F.col("alpha").alias("a_"), F.col("level").alias("l_"), F.col("depth").alias("d_"))
         below = rest.join(up, (F.col("tree_id") == F.col("t_")) & (F.col("parent_id") == F.col("p_")))
         n = F.col("fanout")
@@ -102,30 +109,60 @@ def encode_tree(nodes: DataFrame, fanout: str = "per_parent", slack_bits: int =
         alpha, level = place(F.col("a_"), F.col("l_"), F.col("ordinal"), n, slack_bits)
         front = checkpointed(below.select(*keep.columns, (F.col("d_") + 1).alias("depth"), alpha.alias("alpha"), level.alias("level")))
         done = done.unionByName(front)
+    if unplaced == "raise" and (lost := keep.count() - placed):
+        raise UnplacedNodes(f"{lost} of {placed + lost} nodes have no root above them: a missing parent, or a cycle")
     return finish(done)
 
 
-def encode_key_tree(levels: list[tuple[str, DataFrame, list[str], list[str] | None, list[str]]], slack_bits: int = 0, wide: frozenset[str] = frozenset()) -> tuple[dict[str, DataFrame], TreeMeta]:
+def unplaced_nodes(nodes: DataFrame, coded: DataFrame) -> DataFrame:
+    """The rows of nodes that the encoder couldn't place."""
+    return nodes.join(coded.select("tree_id", "node_id"), ["tree_id", "node_id"], "left_anti")
+
+
+def reencode_subtree(nodes: DataFrame, top: DataFrame, height: int, extra_levels_below: int = 0) -> tuple[DataFrame, TreeMeta]:
+    """Codes of a subtree whose free places ran out, within its own place in the tree: no code outside it moves.
+
+    nodes: the subtree's (tree_id, node_id, parent_id, ordinal) rows, its top with a null parent_id; top: one row with the
+    top's (alpha, level).  CodeSpaceExceeded if the subtree needs more levels than there are below its top.
+    """
+    inner, meta = encode_tree(nodes.drop("alpha", "level", "code", "depth", "fanout"))
+    alpha, level = top.select("alpha", "level").first()
+    if level + meta.height + extra_levels_below > height:
+        raise CodeSpaceExceeded(f"the subtree needs {meta.height + extra_levels_below} levels; {height - level} are left below its top")
+    moved = inner.withColumn("alpha", F.call_function("shiftleft", F.lit(alpha).cast("long"), F.col("level")) + F.col("alpha")).withColumn("level", F.col("level") + level)
+    return moved.withColumn("code", code_of("alpha", "level", height)), TreeMeta(height)
+
+
+def encode_key_tree(levels: list[tuple[str, DataFrame, list[str], list[str] | None, list[str]]], slack_bits: int = 0, wide: frozenset[str] | None = None, orphans: str = "raise") -> tuple[dict[str, DataFrame], TreeMeta]:
     """Codes of a tree given by foreign keys, level by level under a virtual root.
 
     levels: (name, table, key columns, columns that refer to the keys above or None for the first level, total order).
-    Returns every table with `code` and `depth`, each stored once, as later levels and joins read it again.
+    Returns every table with `code` and `depth`, each stored once, as later levels and joins read it again.  Levels named in
+    `wide` have siblings numbered over many tasks; with None that is found out by counting.  Rows that refer to no key
+    above raise UnplacedNodes; orphans='drop' leaves them out.
     """
     above: DataFrame | None = None
     above_key: list[str] = []
     placed: dict[str, DataFrame] = {}
+    height = 1
     for depth, (name, table, key, refer, order) in enumerate(levels, 1):
+        spread = None if wide is None else name in wide
         if refer is None:
-            numbered = with_fanout(table.withColumn("one_", F.lit(0)), ["one_"], order).drop("one_")
+            numbered = with_fanout(table.withColumn("one_", F.lit(0)), ["one_"], order, spread).drop("one_")
             alpha, level = place(F.lit(0), F.lit(0), F.col("ordinal"), F.col("fanout"), slack_bits)
         else:
-            numbered = with_fanout(table, refer, order, name in wide)
+            numbered = with_fanout(table, refer, order, spread)
             up = above.select(*[F.col(k).alias(f"up_{r}") for k, r in zip(above_key, refer)], F.col("alpha").alias("up_alpha"), F.col("level").alias("up_level"))
-            numbered = numbered.join(up, [F.col(r) == F.col(f"up_{r}") for r in refer])
+            numbered = numbered.join(up, [F.col(r) == F.col(f"up_{r}") for r in refer], "left")
             alpha, level = place(F.col("up_alpha"), F.col("up_level"), F.col("ordinal"), F.col("fanout"), slack_bits)
         spot = checkpointed(numbered.select(*table.columns, "ordinal", "fanout", alpha.alias("alpha"), level.alias("level"), F.lit(depth).alias("depth")))
+        deepest, lost = spot.agg(F.max("level"), F.sum(F.col("alpha").isNull().cast("long"))).first()
+        if lost:
+            if orphans == "raise":
+                raise UnplacedNodes(f"{lost} rows of {name} refer to no key above")
+            spot = spot.where("alpha is not null")
+        height = max(height, 1 + (deepest or 0))
         placed[name], above, above_key = spot, spot, key
-    height = 1 + max((df.agg(F.max("level")).first()[0] or 0) for df in placed.values())
     return {name: finish(df, height)[0] for name, df in placed.items()}, TreeMeta(height)
 
 

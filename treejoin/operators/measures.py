@@ -3,9 +3,10 @@
 from __future__ import annotations
 
 import math
+import re
 import time
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..joins import baselines, vertical
@@ -20,6 +21,33 @@ def timed(df: DataFrame) -> float:
     return time.perf_counter() - start
 
 
+def physical_cost(df: DataFrame) -> dict[str, int]:
+    """What a run of the plan costs: rows out, exchanges and joins of the plan, bytes shuffled and spilled by its stages."""
+    spark = df.sparkSession
+    store = spark.sparkContext._jsc.sc().statusStore()
+    empty, quantiles = spark._jvm.java.util.ArrayList(), spark.sparkContext._gateway.new_array(spark._jvm.double, 0)
+    stages = lambda: {(x.stageId(), x.attemptId()): x for x in (lambda found: [found.apply(i) for i in range(found.size())])(store.stageList(empty, False, False, quantiles, empty))}
+    before = set(stages())
+    seen = Observation()
+    df.observe(seen, F.count(F.lit(1)).alias("rows")).write.format("noop").mode("overwrite").save()
+    own = [x for k, x in stages().items() if k not in before]
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    return {
+        "rows": seen.get["rows"],
+        "exchanges": len(re.findall(r"\b(?:Exchange|BroadcastExchange)\b", plan)),
+        "joins": len(re.findall(r"\b\w*(?:HashJoin|MergeJoin|NestedLoopJoin|CartesianProduct)\b", plan)),
+        "stages": len(own),
+        "shuffle_bytes": sum(x.shuffleWriteBytes() for x in own),
+        "spilled_bytes": sum(x.diskBytesSpilled() for x in own),
+    }
+
+
+def timed_with_build(A: DataFrame, D: DataFrame, height: int, kernel: str, kind: str = "sort", budget_rows: int = 1_000_000) -> tuple[float, float]:
+    """(seconds to sort or index both sides, seconds to join what that gave)."""
+    made = baselines.prepare(A, D, height, budget_rows, kind)
+    return made.seconds, timed(baselines.join_prepared(made, kernel))
+
+
 def improvement_ratio(base: float, own: float) -> float:
     return (base - own) / base
 
@@ -56,9 +84,8 @@ def selectivity(A: DataFrame, D: DataFrame, pairs: DataFrame) -> DataFrame:
 
 
 def partition_report(A: DataFrame, D: DataFrame, height: int, budget_rows: int, level: int | None = None) -> DataFrame:
-    """The cut plan: (part, lo, hi, a_rows, d_rows, action)."""
-    parts, _ = vertical.plan(A, D, height, budget_rows, level)
-    return vertical.as_table(A.sparkSession, parts)
+    """The cut plan: (part, lo, hi, a_rows, d_rows, action, bits)."""
+    return vertical.as_table(A.sparkSession, vertical.plan(A, D, height, budget_rows, level).parts)
 
 
 def kernel_counters(A: DataFrame, D: DataFrame, height: int, budget_rows: int = 1_000_000) -> DataFrame:
@@ -68,6 +95,7 @@ def kernel_counters(A: DataFrame, D: DataFrame, height: int, budget_rows: int =
         "merge_rescan": lambda: baselines.merge_rescan_join(A, D, height, budget_rows, counters=True),
         "stack": lambda: baselines.stack_merge_join(A, D, height, budget_rows=budget_rows, counters=True),
         "skip": lambda: baselines.skip_merge_join(A, D, height, budget_rows, counters=True),
+        "skip_enclosing": lambda: baselines.skip_merge_join(A, D, height, budget_rows, counters=True, skip="enclosing"),
     }
     out = None
     for name, form in forms.items():

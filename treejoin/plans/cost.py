@@ -54,6 +54,35 @@ def io_cost(method: str, s: Stats) -> float:
     return float(formulas[method]())
 
 
+def passes(s: Stats) -> int:
+    """Rounds of cutting until the smaller side's parts fit the buffer: none if it fits whole, one up to the buffer's square."""
+    smaller, b = min(s.a_pages, s.d_pages), max(3, s.buffer_pages)
+    rounds = 0
+    while smaller > b:
+        smaller = -(-smaller // (b - 1))
+        rounds += 1
+    return rounds
+
+
+def buffered_cost(method: str, s: Stats) -> int:
+    """Page reads and writes as they depend on the buffer: each round of cutting moves both sides twice, sorting goes by runs."""
+    both = s.a_pages + s.d_pages
+    if method in ("subtree_partition", "lifted_max", "single_height"):
+        return both * (1 + 2 * passes(s))
+    if method == "best_region":
+        b = max(3, s.buffer_pages)
+
+        def sort(n: int) -> int:
+            runs, rounds = -(-n // b), 1
+            while runs > 1:
+                runs = -(-runs // (b - 1))
+                rounds += 1
+            return 2 * n * rounds
+
+        return sort(s.a_pages) + sort(s.d_pages) + both
+    raise KeyError(method)
+
+
 METHODS = ("in_memory", "single_height", "lifted_max", "subtree_partition", "height_split", "sort_first", "stack_merge", "skip_merge", "index_probe", "theta")
 
 

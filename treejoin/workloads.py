@@ -2,16 +2,22 @@
 
 from __future__ import annotations
 
+import time
+from collections.abc import Callable
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .joins.common import as_form
+from .joins import baselines
+from .joins.common import as_form, checkpointed, distinct_heights
 from .joins.horizontal import height_split_join, lifted_join, single_height_join
+from .joins.vertical import subtree_partition_join
 from .operators.encode import merge_forest
-from .operators.measures import improvement_ratio, speedup, timed
-from .plans.cost import io_cost, relative_buffer, stats_of
+from .operators.measures import best_region_baseline, improvement_ratio, speedup, timed
+from .plans.cost import Stats, buffered_cost, io_cost, relative_buffer, stats_of
 from .sources.pages import dom_nodes, elements
-from .sources.synthetic import SHAPES, ancestors, descendants, sizes, synthetic_pair
+from .sources.synthetic import LOWEST, SHAPES, ancestors, descendants, sizes, synthetic_pair
 from .sources.tables import LINEITEM_ORDER, load_table, trade_tree
 
 Pair = tuple[DataFrame, DataFrame]
@@ -94,7 +100,28 @@ SHARES = (0.5, 1.0, 2.0, 4.0, 8.0, 16.0, 32.0)
 
 
 def buffer_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(name, share, budget_rows, n_parts, max_rows, pages): the cut and its modelled cost per buffer share of the smaller side."""
+    """(name, share, n_pairs, cut_pages, region_pages): the partition join run with each buffer share of the smaller side, and
+    both methods' modelled pages with that buffer."""
+    out = None
+    for name in ("SLLL", "MLLL"):
+        a, d, height = synthetic_pair(spark, sf_dir, name)
+        n_a, n_d = a.count(), d.count()
+        for share in SHARES:
+            s = at_share(n_a, n_d, share)
+            pairs = subtree_partition_join(a, d, height, max(1, int(min(n_a, n_d) * share / 100)))
+            pages = [F.lit(buffered_cost(m, s)).cast("long").alias(c) for m, c in (("subtree_partition", "cut_pages"), ("best_region", "region_pages"))]
+            row = pairs.agg(F.count("*").alias("n_pairs")).select(F.lit(name).alias("name"), F.lit(share).alias("share"), "n_pairs", *pages)
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def at_share(n_a: int, n_d: int, share: float) -> Stats:
+    s = stats_of(n_a, n_d)
+    return replace(s, buffer_pages=int(min(s.a_pages, s.d_pages) * share / 100))
+
+
+def buffer_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(name, share, budget_rows, n_parts, max_rows): the cut per buffer share."""
     from .joins.vertical import plan
 
     rows = []
@@ -102,11 +129,10 @@ def buffer_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
         a, d, height = synthetic_pair(spark, sf_dir, name)
         n_a, n_d = a.count(), d.count()
         for share in SHARES:
-            budget = int(min(n_a, n_d) * share / 100)
-            parts, _ = plan(a, d, height, budget)
-            kept = [p for p in parts if p.action != "purge"]
-            rows.append((name, share, budget, len(kept), max((min(p.a_rows, p.d_rows) for p in kept), default=0), io_cost("subtree_partition", stats_of(n_a, n_d))))
-    return spark.createDataFrame(rows, "name string, share double, budget_rows long, n_parts long, max_rows long, pages double")
+            budget = max(1, int(min(n_a, n_d) * share / 100))
+            kept = [p for p in plan(a, d, height, budget).parts if p.action != "purge"]
+            rows.append((name, share, budget, len(kept), max((min(p.a_rows, p.d_rows) for p in kept), default=0)))
+    return spark.createDataFrame(rows, "name string, share double, budget_rows long, n_parts long, max_rows long")
 
 
 def scalability(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -144,28 +170,110 @@ def cost_crossover(spark: SparkSession, n: int) -> DataFrame:
     return spark.createDataFrame(rows, "buffer_pages long, relative double, cut_pages double, sort_pages double, cut_wins boolean")
 
 
-def compare_methods(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = tuple(SHAPES), budget_rows: int = 1_000_000) -> DataFrame:
-    """(name, method, seconds, improvement, speedup) of the proposed joins against the best region baseline, build time included."""
-    from .joins.baselines import index_probe_join, skip_merge_join, stack_merge_join
-    from .joins.vertical import subtree_partition_join
-    from .operators.measures import best_region_baseline
+Forms = dict[str, Callable[[], DataFrame]]
 
-    rows = []
+
+def forms_of(a: DataFrame, d: DataFrame, height: int, heights: list[int], budget_rows: int = 1_000_000) -> Forms:
+    """The proposed joins and the three region baselines on one pair; every method is told A's heights."""
+    forms = {
+        "index_probe": lambda: baselines.index_probe_join(a, d, height, "auto", budget_rows),
+        "stack": lambda: baselines.stack_merge_join(a, d, height, budget_rows=budget_rows),
+        "skip": lambda: baselines.skip_merge_join(a, d, height, budget_rows),
+        "partition": lambda: subtree_partition_join(a, d, height, budget_rows),
+    }
+    if len(heights) == 1:
+        return forms | {"single": lambda: single_height_join(a, d, heights[0])}
+    return forms | {"lifted": lambda: lifted_join(a, d, "max", heights=heights)}
+
+
+def set_heights(name: str) -> list[int]:
+    return list(range(LOWEST, LOWEST + SHAPES[name].a_heights))
+
+
+def global_pair(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame, DataFrame, int]:
+    """A page join's sides with one code a node over all pages, for methods that know one tree only."""
+    a, d = dom_pair(spark, sf_dir, name)
+    _, meta = dom_nodes(spark, sf_dir)
+    if name == "B3":
+        pages = dom_nodes(spark, sf_dir)[0].select("tree_id").distinct().count()
+        return a.select("code"), d.select("code"), meta.height + max(1, (pages - 1).bit_length())
+    last = dom_nodes(spark, sf_dir)[0].agg(F.max("tree_id")).first()[0] or 0
+    whole = lambda df: df.select((F.call_function("shiftleft", F.col("tree_id").cast("long"), F.lit(meta.height)) + F.col("code")).alias("code"))
+    return whole(a), whole(d), meta.height + max(1, int(last).bit_length())
+
+
+def real_pairs(spark: SparkSession, sf_dir: str, names: tuple[str, ...]) -> dict[str, tuple[DataFrame, DataFrame, int]]:
+    """Page joins (B..) and key-tree joins (D..) by name, with the tree's height."""
+    _, meta = trade_tree(spark, sf_dir)
+    return {n: global_pair(spark, sf_dir, n) if n.startswith("B") else (*key_pair(spark, sf_dir, n), meta.height) for n in names}
+
+
+def method_results(spark: SparkSession, sf_dir: str, names: tuple[str, ...], budget_rows: int = 2000) -> DataFrame:
+    """(name, method, n_pairs): every method's results on synthetic sets, page joins or key-tree joins."""
+    out = None
+    for name in names:
+        if name in SHAPES:
+            a, d, height = synthetic_pair(spark, sf_dir, name)
+            heights = set_heights(name)
+        else:
+            a, d, height = real_pairs(spark, sf_dir, (name,))[name]
+            heights = distinct_heights(a)
+        for method, form in forms_of(a, d, height, heights, budget_rows).items():
+            row = form().agg(F.count("*").alias("n_pairs")).select(F.lit(name).alias("name"), F.lit(method).alias("method"), "n_pairs")
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
+def stored_against_derived(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = ("SSLH", "MSLH"), budget_rows: int = 20_000) -> DataFrame:
+    """(name, method, source, n_pairs): the baselines on stored regions and on regions worked out from the codes."""
+    out = None
     for name in names:
         a, d, height = synthetic_pair(spark, sf_dir, name)
-        forms = {
-            "index_probe": lambda: index_probe_join(a, d, height, budget_rows=budget_rows),
-            "stack": lambda: stack_merge_join(a, d, height, budget_rows=budget_rows),
-            "skip": lambda: skip_merge_join(a, d, height, budget_rows=budget_rows),
-            "lifted": lambda: lifted_join(a, d, "max"),
-            "partition": lambda: subtree_partition_join(a, d, height, budget_rows),
-        }
-        if SHAPES[name].a_heights == 1:
-            forms["single"] = lambda: single_height_join(a, d, 10)
-        times = {}
-        for method, form in forms.items():
+        for source in ("stored", "derived"):
+            one = baselines.with_regions(a) if source == "stored" else a
+            forms = {
+                "index_probe": baselines.index_probe_join(one, d, height, "A", budget_rows, region_source=source),
+                "merge_rescan": baselines.merge_rescan_join(one, d, height, budget_rows, region_source=source),
+                "stack": baselines.stack_merge_join(one, d, height, budget_rows=budget_rows, region_source=source),
+                "skip": baselines.skip_merge_join(one, d, height, budget_rows, region_source=source),
+            }
+            for method, pairs in forms.items():
+                row = pairs.agg(F.count("*").alias("n_pairs")).select(F.lit(name).alias("name"), F.lit(method).alias("method"), F.lit(source).alias("source"), "n_pairs")
+                out = row if out is None else out.unionByName(row)
+    return out
+
+
+def compare(pairs: dict[str, tuple[DataFrame, DataFrame, int, list[int]]], budget_rows: int = 1_000_000, runs: int = 1) -> dict[str, dict[str, float]]:
+    """Seconds by set and method, build time included; sides should be stored, each method is run once to warm up."""
+    out: dict[str, dict[str, float]] = {}
+    for name, (a, d, height, heights) in pairs.items():
+        out[name] = {}
+        for method, form in forms_of(a, d, height, heights, budget_rows).items():
             timed(form())
-            times[method] = min(timed(form()) for _ in range(2))
-        _, best = best_region_baseline(times)
-        rows += [(name, m, s, improvement_ratio(best, s), speedup(best, s)) for m, s in times.items()]
-    return spark.createDataFrame(rows, "name string, method string, seconds double, improvement double, speedup double")
+            best = None
+            for _ in range(runs):
+                start = time.perf_counter()
+                timed(form())
+                spent = time.perf_counter() - start
+                best = spent if best is None else min(best, spent)
+            out[name][method] = best
+    return out
+
+
+def improvements(times: dict[str, dict[str, float]]) -> list[tuple[str, str, float, float, float]]:
+    """(name, method, seconds, improvement, speedup) of the proposed joins against the best region baseline of their set."""
+    rows = []
+    for name, own in times.items():
+        _, best = best_region_baseline(own)
+        rows += [(name, m, s, improvement_ratio(best, s), speedup(best, s)) for m, s in own.items() if m in ("single", "lifted", "partition")]
+    return rows
+
+
+def compare_methods(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = tuple(SHAPES), budget_rows: int = 1_000_000) -> DataFrame:
+    """improvements() of synthetic sets, page joins and key-tree joins, each side stored once before anything is timed."""
+    pairs = {}
+    for name in names:
+        a, d, height = synthetic_pair(spark, sf_dir, name) if name in SHAPES else real_pairs(spark, sf_dir, (name,))[name]
+        a, d = checkpointed(a), checkpointed(d)
+        pairs[name] = (a, d, height, set_heights(name) if name in SHAPES else distinct_heights(a))
+    return spark.createDataFrame(improvements(compare(pairs, budget_rows)), "name string, method string, seconds double, improvement double, speedup double")
