@@ -53,11 +53,11 @@ def _(spark, sf):
     return _tree(spark).select("code", C.height_of("code").alias("height"), C.level_of("code", 10).alias("level"))
 
 
-@query("code_topdown_roundtrip", "SELECT i::BIGINT AS code, 1::BIGINT AS n_same FROM range(1, (SELECT count(*) FROM lineitem) + 1) r(i)")
+@query("code_topdown_roundtrip", "WITH n AS (SELECT i AS code, (SELECT max(k) FROM range(40) t(k) WHERE i % (1::BIGINT << k::INT) = 0) AS h FROM range(1, (SELECT count(*) FROM lineitem) + 1) r(i)) SELECT code::BIGINT AS code, (code // (1::BIGINT << (h + 1)::INT))::BIGINT AS alpha, (39 - h)::INT AS level, code::BIGINT AS back FROM n")
 def _(spark, sf):
     n = tables.load_table(spark, sf, "lineitem").count()
     spot = spark.range(1, n + 1).select(F.col("id").alias("code"), C.topdown_of("id", 40).alias("t"))
-    return spot.select("code", (C.code_of(F.col("t.alpha"), F.col("t.level"), 40) == F.col("code")).cast("long").alias("n_same"))
+    return spot.select("code", "t.alpha", "t.level", C.code_of(F.col("t.alpha"), F.col("t.level"), 40).alias("back"))
 
 
 @query("code_region", f"{TREE} SELECT code, (code - (1 << h) + 1)::BIGINT AS start_pos, (code + (1 << h) - 1)::BIGINT AS end_pos FROM n")
@@ -214,17 +214,31 @@ def _(spark, sf):
     return lines.groupBy("tree_id").agg(F.count("*").alias("n_lines")).join(per, "tree_id", "left").select("tree_id", "n_lines", F.coalesce("n_words", F.lit(0)).alias("n_words"))
 
 
-@query("encode_iterative", "SELECT 'root' AS kind, 1::BIGINT AS n UNION ALL SELECT 'same', (SELECT count(*) FROM region) + (SELECT count(*) FROM nation)")
+def _upper_nodes(spark: SparkSession, sf: str) -> DataFrame:
+    """(tree_id, node_id, parent_id) of the key tree's root, regions, nations, customers and orders, names padded to sort like keys."""
+    t = lambda name: tables.load_table(spark, sf, name)
+    named = lambda kind, key: F.format_string(f"{kind}%012d", F.col(key).cast("long"))
+    out = spark.createDataFrame([(0, "root", None)], "tree_id int, node_id string, parent_id string")
+    rows = [("region", named("r", "r_regionkey"), F.lit("root")), ("nation", named("n", "n_nationkey"), named("r", "n_regionkey")), ("customer", named("c", "c_custkey"), named("n", "c_nationkey")), ("orders", named("o", "o_orderkey"), named("c", "o_custkey"))]
+    for name, node, parent in rows:
+        out = out.unionByName(t(name).select(F.lit(0).alias("tree_id"), node.alias("node_id"), parent.alias("parent_id")))
+    return out
+
+
+UPPER_SQL = "WITH " + ",\n".join([
+    _level_sql("region", "region", None, None, None, "r_regionkey"),
+    _level_sql("nation", "nation", "n_regionkey", "r_regionkey", "region", "n_nationkey"),
+    _level_sql("customer", "customer", "c_nationkey", "n_nationkey", "nation", "c_custkey"),
+    _level_sql("orders", "orders", "o_custkey", "c_custkey", "customer", "o_orderkey"),
+    "h AS (SELECT 1 + max(level) AS h FROM (SELECT level FROM region_c UNION ALL SELECT level FROM nation_c UNION ALL SELECT level FROM customer_c UNION ALL SELECT level FROM orders_c))",
+])
+
+
+@query("encode_iterative", UPPER_SQL + f" SELECT 'root' AS node, (1::BIGINT << (h - 1)::INT) AS code FROM h UNION ALL SELECT format('r{{:012d}}', r_regionkey), {CODE} FROM region_c, h UNION ALL SELECT format('n{{:012d}}', n_nationkey), {CODE} FROM nation_c, h UNION ALL SELECT format('c{{:012d}}', c_custkey), {CODE} FROM customer_c, h UNION ALL SELECT format('o{{:012d}}', o_orderkey), {CODE} FROM orders_c, h")
 def _(spark, sf):
-    """The depth-by-depth encoder gives regions and nations the codes that the closed form gives (a tree of their own)."""
-    r, n = tables.load_table(spark, sf, "region"), tables.load_table(spark, sf, "nation")
-    nodes = spark.createDataFrame([(0, "root", None)], "tree_id int, node_id string, parent_id string").unionByName(r.select(F.lit(0).alias("tree_id"), F.format_string("r%04d", "r_regionkey").alias("node_id"), F.lit("root").alias("parent_id"))).unionByName(n.select(F.lit(0).alias("tree_id"), F.format_string("n%04d", "n_nationkey").alias("node_id"), F.format_string("r%04d", "n_regionkey").alias("parent_id")))
-    slow, meta = encode.encode_tree(nodes)
-    fast, other = encode.encode_key_tree([("r", r, ["r_regionkey"], None, ["r_regionkey"]), ("n", n, ["n_nationkey"], ["n_regionkey"], ["n_nationkey"])])
-    known = fast["r"].select(F.format_string("r%04d", "r_regionkey").alias("k"), F.col("code").alias("c")).unionByName(fast["n"].select(F.format_string("n%04d", "n_nationkey").alias("k"), F.col("code").alias("c")))
-    both = slow.join(known, F.col("node_id") == F.col("k"), "left")
-    kind = F.when(F.col("parent_id").isNull(), "root").when(F.col("code") == F.col("c"), "same").otherwise("different")
-    return both.groupBy(kind.alias("kind")).agg(F.count("*").alias("n"))
+    """The depth-by-depth encoder on the key tree down to orders: the codes that the closed form gives."""
+    coded, _ = encode.encode_tree(_upper_nodes(spark, sf))
+    return coded.select(F.col("node_id").alias("node"), "code")
 
 
 @query("encode_audit", "SELECT * FROM (VALUES ('unique', 0::BIGINT), ('parent_above', 0::BIGINT)) t(check_name, violations)")
@@ -240,13 +254,16 @@ def _(spark, sf):
     return encode.free_slots(items, ["l_orderkey"], slack_bits=1).select(F.col("l_orderkey").alias("key"), "used", "places")
 
 
-@query("encode_per_depth", "SELECT depth::INT AS depth, 1::BIGINT AS n_heights FROM range(0, 3) t(depth)")
+@query("encode_per_depth", """WITH k AS (SELECT greatest(length(bin((SELECT count(*) FROM region) - 1)), 1) AS k1,
+  greatest(length(bin((SELECT max(n) FROM (SELECT count(*) AS n FROM nation GROUP BY n_regionkey)) - 1)), 1) AS k2,
+  greatest(length(bin((SELECT max(n) FROM (SELECT count(*) AS n FROM customer GROUP BY c_nationkey)) - 1)), 1) AS k3,
+  greatest(length(bin((SELECT max(n) FROM (SELECT count(*) AS n FROM orders GROUP BY o_custkey)) - 1)), 1) AS k4)
+SELECT 0 AS depth, (k1 + k2 + k3 + k4)::INT AS height, 1::BIGINT AS n FROM k UNION ALL SELECT 1, (k2 + k3 + k4)::INT, (SELECT count(*) FROM region) FROM k
+UNION ALL SELECT 2, (k3 + k4)::INT, (SELECT count(*) FROM nation) FROM k UNION ALL SELECT 3, k4::INT, (SELECT count(*) FROM customer) FROM k UNION ALL SELECT 4, 0, (SELECT count(*) FROM orders)""")
 def _(spark, sf):
     """With one fan-out a depth, every depth has one height."""
-    r, n = tables.load_table(spark, sf, "region"), tables.load_table(spark, sf, "nation")
-    nodes = spark.createDataFrame([(0, "root", None)], "tree_id int, node_id string, parent_id string").unionByName(r.select(F.lit(0).alias("tree_id"), F.col("r_name").alias("node_id"), F.lit("root").alias("parent_id"))).unionByName(n.join(r, F.col("n_regionkey") == F.col("r_regionkey")).select(F.lit(0).alias("tree_id"), F.col("n_name").alias("node_id"), F.col("r_name").alias("parent_id")))
-    coded, _ = encode.encode_tree(nodes, fanout="per_depth")
-    return coded.groupBy("depth").agg(F.countDistinct(C.height_of("code")).alias("n_heights"))
+    coded, _ = encode.encode_tree(_upper_nodes(spark, sf), fanout="per_depth")
+    return coded.groupBy("depth", C.height_of("code").alias("height")).agg(F.count("*").alias("n"))
 
 
 @query("virtual_ratio", TRADE_SQL + " SELECT (h - level - 1)::INT AS height, count(*)::BIGINT AS n_nodes, (1::BIGINT << level::INT)::BIGINT AS n_places FROM (SELECT level FROM region_c UNION ALL SELECT level FROM nation_c UNION ALL SELECT level FROM customer_c UNION ALL SELECT level FROM orders_c UNION ALL SELECT level FROM lineitem_c) t, h GROUP BY level, h")
@@ -314,6 +331,8 @@ ORDER_JOINS = {
     "join_broadcast_d": lambda a, d, h: horizontal.broadcast_join(a, d, "D"),
     "join_child_axis": lambda a, d, h: planner.containment_join(a, d, "split_explode", axis="child", H=h),
     "base_index_probe_a": lambda a, d, h: baselines.index_probe_join(a, d, h, "D", 2000),
+    "base_prepared_sort": lambda a, d, h: baselines.stack_merge_join(a, d, h, prepared=baselines.prepare(a, d, h, 2000, "sort")),
+    "base_prepared_index": lambda a, d, h: baselines.index_probe_join(a, d, h, "D", prepared=baselines.prepare(a, d, h, 2000, "index")),
     "base_merge_rescan": lambda a, d, h: baselines.merge_rescan_join(a, d, h, 2000),
     "base_stack_anc": lambda a, d, h: baselines.stack_merge_join(a, d, h, "ancestor", 2000),
     "base_spatial_grid": lambda a, d, h: baselines.spatial_grid_join(a, d, h, 12),
@@ -325,6 +344,8 @@ MIXED_JOINS = {
     "join_subtree_partition": lambda a, d, h: vertical.subtree_partition_join(a, d, h, 2000),
     "join_subtree_recursive": lambda a, d, h: vertical.subtree_partition_join(a, d, h, 300, level=2),
     "join_subtree_arrow": lambda a, d, h: vertical.subtree_partition_join(a, d, h, 2000, local="arrow"),
+    "join_subtree_local_auto": lambda a, d, h: vertical.subtree_partition_join(a, d, h, 300, level=2, max_depth=4, local="auto"),
+    "join_subtree_copied": lambda a, d, h: vertical.subtree_partition_join(a, d, h, 300, level="replicas", replicate="ancestors"),
     "join_subtree_both_replicated_dedup": lambda a, d, h: vertical.subtree_partition_join(a, d, h, 2000, replicate="both"),
     "join_auto": lambda a, d, h: planner.containment_join(a, d, H=h),
     "join_auto_large": lambda a, d, h: planner.containment_join(a, d, H=h, budget_rows=1000),
@@ -332,6 +353,8 @@ MIXED_JOINS = {
     "base_index_probe_d": lambda a, d, h: baselines.index_probe_join(a, d, h, "A", 2000),
     "base_stack_desc": lambda a, d, h: baselines.stack_merge_join(a, d, h, "descendant", 2000),
     "base_skip_merge": lambda a, d, h: baselines.skip_merge_join(a, d, h, 2000),
+    "base_skip_enclosing": lambda a, d, h: baselines.skip_merge_join(a, d, h, 2000, skip="enclosing"),
+    "base_merge_rescan_nested": lambda a, d, h: baselines.merge_rescan_join(a, d, h, 2000),
 }
 for _name, _join in ORDER_JOINS.items():
     query(_name, ORDER_SQL)(_on_orders(_join))
@@ -385,10 +408,13 @@ def _(spark, sf):
     return horizontal.height_split_join(a, d, how="count").groupBy("n").agg(F.count("*").alias("n_orders"))
 
 
-@query("join_self_all", "SELECT 'region' AS label, count(*)::BIGINT AS n FROM (SELECT 1 FROM region JOIN nation ON n_regionkey = r_regionkey UNION ALL SELECT 1 FROM nation JOIN customer ON c_nationkey = n_nationkey) UNION ALL SELECT 'nation', count(*) FROM customer")
+NATIONS = "nation JOIN customer ON c_nationkey = n_nationkey"
+
+
+@query("join_self_all", f"SELECT 'region' AS label, (SELECT count(*) FROM nation) + (SELECT count(*) FROM {NATIONS}) + (SELECT count(*) FROM {NATIONS} JOIN orders ON o_custkey = c_custkey) + (SELECT count(*) FROM {NATIONS} JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey) AS n UNION ALL SELECT 'nation', (SELECT count(*) FROM customer) + (SELECT count(*) FROM customer JOIN orders ON o_custkey = c_custkey) + (SELECT count(*) FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey) UNION ALL SELECT 'customer', (SELECT count(*) FROM customer JOIN orders ON o_custkey = c_custkey) + (SELECT count(*) FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey) UNION ALL SELECT 'orders', (SELECT count(*) FROM orders JOIN lineitem ON l_orderkey = o_orderkey)")
 def _(spark, sf):
-    nodes = trade_nodes(spark, sf).where("label IN ('region', 'nation', 'customer')").select("label", "code")
-    return horizontal.height_split_join(nodes, nodes).groupBy(F.col("a_label").alias("label")).agg(F.count("*").alias("n"))
+    nodes = trade_nodes(spark, sf).select("label", "code")
+    return horizontal.height_split_join(nodes, nodes.select("code")).groupBy(F.col("a_label").alias("label")).agg(F.count("*").alias("n"))
 
 
 # --- measures ----------------------------------------------------------------------------------------------------------------
@@ -431,7 +457,7 @@ def _(spark, sf):
     return report.agg(F.sum("a_rows").alias("a_rows"), F.sum("d_rows").alias("d_rows"), (F.max(F.when(F.col("action") != "purge", F.least("a_rows", "d_rows"))) <= 2000).alias("within_budget"))
 
 
-@query("m_skips", "SELECT m AS method, n_pairs FROM (SELECT count(*)::BIGINT AS n_pairs FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE l_quantity = 50), (VALUES ('index_probe_d'), ('merge_rescan'), ('stack'), ('skip')) t(m)")
+@query("m_skips", "SELECT m AS method, n_pairs FROM (SELECT count(*)::BIGINT AS n_pairs FROM orders JOIN lineitem ON l_orderkey = o_orderkey WHERE l_quantity = 50), (VALUES ('index_probe_d'), ('merge_rescan'), ('stack'), ('skip'), ('skip_enclosing')) t(m)")
 def _(spark, sf):
     t, meta = tables.trade_tree(spark, sf)
     return measures.kernel_counters(t["orders"].select("code"), t["lineitem"].where("l_quantity = 50").select("code"), meta.height, 2000).select("method", "n_pairs")
@@ -506,35 +532,80 @@ KEY_SQL = {
 for _name, (_a, _d, _n) in KEY_SQL.items():
     query(f"w_key_{_name.lower()}", f"SELECT (SELECT count(*) {_a})::BIGINT AS n_a, (SELECT count(*) {_d})::BIGINT AS n_d, (SELECT count(*) {_n})::BIGINT AS n_pairs")(lambda spark, sf, n=_name: workloads.sizes_of(workloads.key_pair(spark, sf, n), False))
 
-query("w_buffer_sweep")(workloads.buffer_sweep)
 
+for _kind, _sql in (("dom", DOM_SQL), ("key", KEY_SQL)):
+    def _counts(n: str, table: dict = _sql) -> str:
+        return f"({table[n][2]})::BIGINT" if n.startswith("B") else f"(SELECT count(*) {table[n][2]})::BIGINT"
 
-def _scale_sql() -> str:
+    # Whether A has one height or several depends on the data: the proposed method is the single-height join or the lifted one.
+    for _half, _names in (("first", tuple(_sql)[:5]), ("rest", tuple(_sql)[5:])):
+        query(f"w_methods_{_kind}_{_half}", " UNION ALL ".join(f"SELECT '{n}' AS name, m AS method, {_counts(n)} AS n_pairs FROM (VALUES ('index_probe'), ('partition'), ('proposed'), ('skip'), ('stack')) t(m)" for n in _names))(lambda spark, sf, names=_names: workloads.method_results(spark, sf, names).withColumn("method", F.when(F.col("method").isin("single", "lifted"), "proposed").otherwise(F.col("method"))))
+
+
+def _inside(name: str, n: str = "(SELECT count(*) FROM lineitem)") -> str:
+    """The number of results of a synthetic set, by ranges."""
+    return f"(WITH {synthetic.pair_sql(name, n)} SELECT count(*) FROM a JOIN d ON d.code >= a.code - (1::BIGINT << a.h::INT) + 1 AND d.code <= a.code + (1::BIGINT << a.h::INT) - 1 AND a.code <> d.code)::BIGINT"
+
+
+def _buffer_sql() -> str:
+    """Rounds of cutting and sorting counted one by one, as far as any share of the given tables needs."""
     rows = []
+    cut = lambda n: f"CASE WHEN {n} <= b THEN 0 " + " ".join(f"WHEN {_rounds(n, k)} <= b THEN {k}" for k in range(1, 16)) + " END"
+    sort = lambda n: "CASE " + " ".join(f"WHEN {_rounds(f'ceil({n} / b)::BIGINT', k)} <= 1 THEN {k + 1}" for k in range(0, 16)) + " END"
     for name in ("SLLL", "MLLL"):
-        for k in range(1, 9):
-            rows.append(f"SELECT '{name}' AS name, {k} AS k, n::BIGINT AS n_a, round_even(n * {synthetic.SHAPES[name].ratio}::DOUBLE, 0)::BIGINT AS n_pairs FROM (SELECT {k} * (count(*) // 8) AS n FROM lineitem)")
+        for share in workloads.SHARES:
+            rows.append(f"SELECT '{name}' AS name, {share}::DOUBLE AS share, {_inside(name)} AS n_pairs, (2 * p * (1 + 2 * ({cut('p')})))::BIGINT AS cut_pages, (2 * (2 * p * ({sort('p')})) + 2 * p)::BIGINT AS region_pages FROM (SELECT p, greatest(3, floor(p * {share}::DOUBLE / 100)::BIGINT) AS b FROM (SELECT ceil(count(*) * 16 / 4096)::BIGINT AS p FROM lineitem))")
     return " UNION ALL ".join(rows)
 
 
-query("w_scalability", _scale_sql())(workloads.scalability)
+def _rounds(n: str, k: int) -> str:
+    for _ in range(k):
+        n = f"ceil({n} / (b - 1))::BIGINT"
+    return n
+
+
+query("w_buffer_sweep", _buffer_sql())(workloads.buffer_sweep)
+query("w_buffer_parts")(workloads.buffer_parts)
 
+SINGLE = tuple(n for n in synthetic.SHAPES if n.startswith("S"))
+MULTIPLE = tuple(n for n in synthetic.SHAPES if n.startswith("M"))
 
-def _ablation_sql() -> str:
-    parts = []
-    for name in ("MLSH", "MSSH", "MLSL"):
-        s = synthetic.SHAPES[name]
-        n = "count(*)" if s.a_large else "count(*) // 100"
-        parts += [f"SELECT '{name}' AS name, '{form}' AS form, (round_even(({n}) * {s.ratio}::DOUBLE, 0)::BIGINT // {s.chain} * {s.chain})::BIGINT AS n_pairs FROM lineitem" for form in ("union", "explode", "lifted", "auto")]
-    return " UNION ALL ".join(parts)
 
+def _methods_sql(names: tuple[str, ...], count: Callable[[str], str], own: Callable[[str], str]) -> str:
+    return " UNION ALL ".join(f"SELECT '{n}' AS name, m AS method, {count(n)} AS n_pairs FROM (VALUES ('index_probe'), ('stack'), ('skip'), ('partition'), ('{own(n)}')) t(m)" for n in names)
 
-query("w_lift_ablation", _ablation_sql())(workloads.lift_ablation)
 
+for _names, _label, _own in ((SINGLE[:4], "single_high", "single"), (SINGLE[4:], "single_low", "single"), (MULTIPLE[:4], "multiple_high", "lifted"), (MULTIPLE[4:], "multiple_low", "lifted")):
+    query(f"w_methods_{_label}", _methods_sql(_names, _inside, lambda n, own=_own: own))(lambda spark, sf, names=_names: workloads.method_results(spark, sf, names))
 
-@query("w_cost_crossover")
+
+@query("w_stored_derived", " UNION ALL ".join(f"SELECT '{n}' AS name, m AS method, s AS source, {_inside(n)} AS n_pairs FROM (VALUES ('index_probe'), ('merge_rescan'), ('stack'), ('skip')) t(m), (VALUES ('stored'), ('derived')) u(s)" for n in ("SSLH", "MSLH")))
+def _(spark, sf):
+    return workloads.stored_against_derived(spark, sf)
+
+
+@query("w_improvement_times")
 def _(spark, sf):
-    return workloads.cost_crossover(spark, tables.load_table(spark, sf, "lineitem").count())
+    """Seconds, improvement and speedup on two small sets (the bench has all of them)."""
+    return workloads.compare_methods(spark, sf, ("SSSH", "MSSL"))
+
+
+def _scale_sql() -> str:
+    rows = []
+    for name in ("SLLL", "MLLL"):
+        for k in range(1, 9):
+            rows.append(f"SELECT '{name}' AS name, {k} AS k, (SELECT {k} * (count(*) // 8) FROM lineitem)::BIGINT AS n_a, {_inside(name, f'(SELECT {k} * (count(*) // 8) FROM lineitem)')} AS n_pairs")
+    return " UNION ALL ".join(rows)
+
+
+query("w_scalability", _scale_sql())(workloads.scalability)
+query("w_lift_ablation", " UNION ALL ".join(f"SELECT '{name}' AS name, f AS form, {_inside(name)} AS n_pairs FROM (VALUES ('union'), ('explode'), ('lifted'), ('auto')) t(f)" for name in ("MLSH", "MSSH", "MLSL")))(workloads.lift_ablation)
+
+
+@query("w_cost_crossover", "WITH n AS (SELECT ceil(count(*) * 16 / 4096)::BIGINT AS p FROM lineitem), b AS (SELECT p, 1::BIGINT << k::INT AS b FROM n, range(2, 16) t(k)) SELECT b AS buffer_pages, round(b / p, 6) AS relative, (3 * 2 * p)::BIGINT AS cut_pages, round(2 * (2 * p * greatest(1.0, ln(p) / ln(b))) + 2 * p)::BIGINT AS sort_pages, 3 * 2 * p < 2 * (2 * p * greatest(1.0, ln(p) / ln(b))) + 2 * p AS cut_wins FROM b")
+def _(spark, sf):
+    found = workloads.cost_crossover(spark, tables.load_table(spark, sf, "lineitem").count())
+    return found.select("buffer_pages", F.round("relative", 6).alias("relative"), F.col("cut_pages").cast("long").alias("cut_pages"), F.round("sort_pages").cast("long").alias("sort_pages"), "cut_wins")
 
 
 # --- around the joins -------------------------------------------------------------------------------------------------------------
@@ -652,7 +723,7 @@ def _(spark, sf):
     return stats.table_stats(_side(spark, sf, "lineitem")[0]).select("n_rows", "n_pages")
 
 
-@query("estimate_join_size")
+@query("estimate_join_size", TRADE_SQL + f", a AS (SELECT ({CODE} - (1::BIGINT << (h - level - 1)::INT) + 1) >> (h - 10)::INT AS prefix, sum(least((2::BIGINT << (h - level - 1)::INT) / (1::BIGINT << (h - 10)::INT)::DOUBLE, 1.0)) AS cover FROM orders_c, h GROUP BY 1), d AS (SELECT ({CODE} - (1::BIGINT << (h - level - 1)::INT) + 1) >> (h - 10)::INT AS prefix, count(*) AS n FROM lineitem_c, h GROUP BY 1) SELECT sum(cover * n) AS estimate FROM a JOIN d USING (prefix)")
 def _(spark, sf):
     a, height = _side(spark, sf, "orders")
     return stats.estimate_join_size(a, _side(spark, sf, "lineitem")[0], 10, height)
@@ -671,7 +742,7 @@ def _(spark, sf):
     return streams.run_to_end(streams.running_descendant_count(streams.event_stream(spark, sf), 16), "running", "complete")
 
 
-@query("stream_append")
+@query("stream_append", "WITH s AS (SELECT user_id, event_id, row_number() OVER (PARTITION BY user_id ORDER BY event_id) - 1 AS slot FROM events) SELECT user_id::BIGINT AS parent_code, event_id::BIGINT AS child, slot::BIGINT AS slot, (user_id * 128 + slot)::BIGINT AS alpha, 15 AS level, slot >= 128 AS overflow, CASE WHEN slot < 128 THEN ((2 * (user_id * 128 + slot) + 1) * (1::BIGINT << 24))::BIGINT END AS code FROM s")
 def _(spark, sf):
     raw = streams.event_stream(spark, sf)
     new = raw.select(F.col("user_id").alias("parent_code"), F.col("user_id").alias("up_alpha"), F.lit(8).alias("up_level"), F.lit(7).alias("bits"), F.col("event_id").alias("child"))
@@ -724,9 +795,48 @@ def _(spark, sf):
     return report.where("action <> 'purge'").agg(skewness_of_parts("d_rows").alias("d_skew"))
 
 
-@query("union_of_parts_disjoint", "SELECT 1::BIGINT AS most FROM range(1)")
+@query("union_of_parts_disjoint", "SELECT count(*)::BIGINT AS n_pairs, count(*)::BIGINT AS n_distinct FROM orders JOIN lineitem ON l_orderkey = o_orderkey")
 def _(spark, sf):
     """No pair of the partition join comes from two parts."""
     a, height = _side(spark, sf, "orders")
     pairs = vertical.subtree_partition_join(a.select("code"), _side(spark, sf, "lineitem")[0].select("code"), height, 500)
-    return pairs.groupBy("a_code", "d_code").agg(F.count("*").alias("n")).agg(F.max("n").alias("most"))
+    return pairs.groupBy("a_code", "d_code").agg(F.count("*").alias("n")).agg(F.sum("n").alias("n_pairs"), F.count("*").alias("n_distinct"))
+
+
+@query("m_physical_cost")
+def _(spark, sf):
+    """Rows, exchanges, stages and shuffled bytes of three joins on the key tree."""
+    a, height = _side(spark, sf, "orders")
+    a, d = a.select("code"), _side(spark, sf, "lineitem")[0].select("code")
+    forms = {"single_or_split": horizontal.height_split_join(a, d), "lifted": horizontal.lifted_join(a, d, "max"), "partition": vertical.subtree_partition_join(a, d, height, 2000)}
+    names = ("rows", "exchanges", "joins", "stages", "shuffle_bytes", "spilled_bytes")
+    rows = [(m, *(int(found[n]) for n in names)) for m, found in ((m, measures.physical_cost(df)) for m, df in forms.items())]
+    return spark.createDataFrame(rows, "method string, " + ", ".join(f"{n} long" for n in names))
+
+
+def _windows(kind: str):
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        raw = streams.event_stream(spark, sf)
+        if kind == "sliding":
+            found = streams.run_to_end(streams.windowed_descendants(raw, "1 hour", "30 minutes"), "sliding", "complete")
+            return found.select(F.col("window.start").cast("timestamp_ntz").alias("begins"), "n")
+        found = streams.run_to_end(streams.session_descendants(raw, "user_id", "2 hours"), "session", "complete")
+        return found.groupBy("user_id").agg(F.count("*").alias("n_sessions"), F.sum("n").alias("n_events"))
+
+    return run
+
+
+query("stream_sliding", "SELECT b AS begins, count(*)::BIGINT AS n FROM (SELECT unnest([time_bucket(INTERVAL 30 MINUTE, ts), time_bucket(INTERVAL 30 MINUTE, ts) - INTERVAL 30 MINUTE]) AS b FROM events) GROUP BY 1")(_windows("sliding"))
+
+
+query("stream_sessions", S["session_tree"])(_windows("session"))
+
+
+@query("stream_stream_contained", "SELECT count(*)::BIGINT AS n_pairs, count(DISTINCT date_trunc('hour', ts))::BIGINT AS n_hours FROM events")
+def _(spark, sf):
+    """A stream of hour nodes against the stream of events in them."""
+    raw = streams.event_stream(spark, sf)
+    hours = raw.select(F.col("hour_code").alias("code"), F.date_trunc("hour", "at").alias("start_at")).withWatermark("start_at", "10 minutes").dropDuplicates(["code", "start_at"])
+    hours = hours.withColumn("end_at", F.col("start_at") + F.expr("interval 1 hour"))
+    found = streams.run_to_end(streams.stream_stream_contain(hours, streams.event_stream(spark, sf).select("code", "at", "event_id"), 16, marked=True), "two-streams")
+    return found.agg(F.count("*").alias("n_pairs"), F.countDistinct("a_start_at").alias("n_hours"))

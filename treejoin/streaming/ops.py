@@ -39,10 +39,11 @@ def stream_contained(A: DataFrame, D_stream: DataFrame, heights: list[int]) -> D
     return ancestors_side(A).join(below, F.col("a_code") == F.col("__d_key")).drop("__d_key")
 
 
-def stream_stream_contain(A_stream: DataFrame, D_stream: DataFrame, h: int, late: str = "10 minutes") -> DataFrame:
+def stream_stream_contain(A_stream: DataFrame, D_stream: DataFrame, h: int, late: str = "10 minutes", marked: bool = False) -> DataFrame:
     """Ancestors of height h as a stream with (code, start_at, end_at), against rows with (code, at): rows leave the state when
-    the watermark has passed their ancestor's end."""
-    a = ancestors_side(A_stream).withWatermark("a_start_at", late)
+    the watermark has passed their ancestor's end.  marked=True: the ancestors have a watermark on start_at already."""
+    a = ancestors_side(A_stream)
+    a = a if marked else a.withWatermark("a_start_at", late)
     d = descendants_side(D_stream.where(height_of("code") < h)).withWatermark("d_at", late).withColumn("__d_key", ancestor_at("d_code", h))
     return a.join(d, (F.col("a_code") == F.col("__d_key")) & (F.col("d_at") >= F.col("a_start_at")) & (F.col("d_at") < F.col("a_end_at"))).drop("__d_key")
 
