@@ -52,6 +52,8 @@ FORMS = {
     "broadcast_d": lambda a, d: horizontal.broadcast_join(a, d, "D"),
     "partition": lambda a, d: vertical.subtree_partition_join(a, d, H, 5),
     "partition_arrow": lambda a, d: vertical.subtree_partition_join(a, d, H, 9, local="arrow"),
+    "partition_auto": lambda a, d: vertical.subtree_partition_join(a, d, H, 4, level=2, max_depth=3, local="auto"),
+    "partition_copied": lambda a, d: vertical.subtree_partition_join(a, d, H, 5, level="replicas", replicate="ancestors"),
     "partition_both": lambda a, d: vertical.subtree_partition_join(a, d, H, 5, level=3, replicate="both", purge=False, merge=False),
     "grid": lambda a, d: baselines.spatial_grid_join(a, d, H, 5),
     "auto": lambda a, d: planner.containment_join(a, d, H=H, budget_rows=20),
@@ -82,6 +84,120 @@ def test_kernels_equal_enumeration(kernel):
         assert len(set(zip(np.asarray(ai).tolist(), np.asarray(di).tolist()))) == len(ai)
 
 
+def chains(A, D):
+    """For each d: how many rows of A have it in their region, itself included."""
+    low = lambda a: (a & -a) - 1
+    return [sum(a - low(a) <= d <= a + low(a) for a in A) for d in D]
+
+
+def test_counters_are_what_a_plain_pass_counts():
+    """Reads, rescans and skips against definitions that look at every pair."""
+    for A, D in CASES.values():
+        A, D = ([c for c in s if c is not None] for s in (A, D))
+        a, d = (np.array(s, dtype=np.int64) for s in (A, D))
+        inside = chains(A, D)
+        *_, read, skipped, again = local.merge_rescan(a, d)
+        assert again == sum(max(0, n - 1) for n in inside)
+        ends = [x + (x & -x) - 1 for x in A]
+        starts = [x - (x & -x) + 1 for x in A]
+        beyond = sum(c > max(ends) for c in D) if A else len(D)
+        # D is read from its begin to the last that any a reaches, or that lies before the last a.
+        last = max((c for c in D if A and (c <= max(starts) or any(s <= c <= e for s, e in zip(starts, ends)))), default=0)
+        assert skipped == sum(c > last for c in D) and skipped >= beyond
+        assert read == len(A) + len(D) - skipped + again
+        *_, read, skipped, again = local.probe_descendants(a, d)
+        assert read == len(A) + sum(inside) and skipped == sum(n == 0 for n in inside)
+        if A and D:
+            *_, skipped, _ = local.probe_ancestors(a, d)
+            distinct = {x: A.count(x) for x in A}
+            never = 0
+            for x, n in distinct.items():
+                lo, hi = x - (x & -x) + 1, x + (x & -x) - 1
+                # Visited if some d lies in it, or if it is on the way: the last to begin before some d, or around that.
+                seen = False
+                for c in D:
+                    begun = [y for y in distinct if y - (y & -y) + 1 <= c]
+                    if not begun:
+                        continue
+                    near = max(begun, key=lambda y: (y - (y & -y) + 1, -(y + (y & -y) - 1)))
+                    ylo = near - (near & -near) + 1
+                    seen |= lo <= ylo and near + (near & -near) - 1 <= hi
+                never += 0 if seen else n
+            assert skipped == never
+
+
+def test_stored_regions_and_prepared_sides(spark):
+    A, D = CASES["random"]
+    want = enumerate_pairs(A, D)
+    a, d = frame(spark, A), frame(spark, D)
+    shown = lambda df: sorted((r["a_code"], r["d_code"]) for r in df.collect())
+    whole = baselines.with_regions(a)
+    for join in (baselines.merge_rescan_join, baselines.stack_merge_join, baselines.skip_merge_join, baselines.index_probe_join):
+        assert shown(join(whole, d, H, budget_rows=7, region_source="stored")) == want
+    assert shown(baselines.skip_merge_join(a, d, H, 7, skip="enclosing")) == want
+    for kind in ("sort", "index"):
+        made = baselines.prepare(a, d, H, 7, kind)
+        assert made.seconds > 0
+        for kernel in ("stack_descendant", "probe_ancestors", "skip_enclosing", "merge_rescan"):
+            assert shown(baselines.join_prepared(made, kernel)) == want
+    around = {r["a_code"]: r["a_around"] for r in baselines.prepare(a, d, H, 10**6, "index").a.collect()}
+    for x in set(A):
+        above = [y for y in A if contains(y, x)]
+        assert around[x] == (min(above, key=lambda y: y & -y) if above else None)
+    with pytest.raises(ValueError):
+        baselines.prepare(a, d, H, 7, "unknown")
+
+
+def test_dense_subtrees_are_counted_again(spark):
+    """Deeper than the first count reaches: all nodes crowd into one of its subtrees."""
+    r = random.Random(9)
+    top, crowd = 24, 5 << 12
+    A = [crowd + (((r.randint(1, 4000) >> k) << k) | 1 << (k - 1)) for k in (r.randint(2, 6) for _ in range(80))] + [1 << (top - 1), 1 << (top - 4)]
+    D = [crowd + r.randint(1, 4090) for _ in range(300)] + [r.randint(1, 1 << 22) for _ in range(50)]
+    a, d = frame(spark, A), frame(spark, D)
+    cut = vertical.plan(a, d, top, 10, first=4, step=5)
+    assert len(cut.tables) > 2 and cut.a_rows == len(A) and cut.d_rows == len(D)
+    spans = [(p.lo << (top - p.bits), (p.hi + 1) << (top - p.bits)) for p in cut.parts]
+    assert spans[0][0] == 0 and spans[-1][1] == 1 << top and all(x[1] == y[0] for x, y in zip(spans, spans[1:]))
+    rows = d.select("code", cut.part_of(C.start_of("code")).alias("p")).collect()
+    for row in rows:
+        start = row["code"] - (row["code"] & -row["code"]) + 1
+        assert spans[row["p"]][0] <= start < spans[row["p"]][1]
+    kept = [p for p in cut.parts if p.action != "purge"]
+    assert max(min(p.a_rows, p.d_rows) for p in kept) <= 10
+    assert sum(cut.low_rows) + cut.high_rows == len(A)
+    want = enumerate_pairs(A, D)
+    for more in ({}, {"replicate": "ancestors"}, {"local": "auto"}, {"local": "arrow"}, {"replicate": "both"}):
+        got = vertical.subtree_partition_join(a, d, top, 10, **more)
+        assert sorted((x["a_code"], x["d_code"]) for x in got.select("a_code", "d_code").collect()) == want, more
+
+
+def test_broadcasts_are_bounded_by_bytes(spark):
+    fat = spark.createDataFrame([(8, "x" * 1000)] * 50, "code long, payload string")
+    rows, octets = horizontal.side_size(fat)
+    assert rows == 50 and octets >= 50_000
+    with pytest.raises(ValueError):
+        horizontal.broadcast_join(fat, frame(spark, [1]), "A", most_bytes=10_000)
+    pairs = horizontal.broadcast_join(frame(spark, [8, 48]), fat.withColumn("code", F.lit(9).cast("long")), "D")
+    assert pairs.count() == 50 and pairs.first()["d_payload"] == "x" * 1000
+    forest = spark.createDataFrame([(1, 8), (1, 12), (2, 8), (3, 13)], "tree_id long, code long")
+    got = horizontal.broadcast_join(forest, forest, "D", on_tree=True).collect()
+    assert [(r["a_tree_id"], r["a_code"], r["d_code"]) for r in got] == [(1, 8, 12)]
+
+
+def test_physical_cost(spark):
+    A, D = CASES["random"]
+    cost_of = measures.physical_cost(horizontal.height_split_join(frame(spark, A), frame(spark, D), hint="merge"))
+    assert cost_of["rows"] == len(enumerate_pairs(A, D)) and cost_of["joins"] >= 1 and cost_of["stages"] >= 1 and cost_of["shuffle_bytes"] > 0
+
+
+def test_buffers_and_pages():
+    s = [cost.Stats(10_000, 10_000, 400, 400, buffer_pages=b) for b in (2, 4, 16, 64, 400)]
+    cut, region = ([cost.buffered_cost(m, x) for x in s] for m in ("subtree_partition", "best_region"))
+    assert cut == sorted(cut, reverse=True) and region == sorted(region, reverse=True)
+    assert cut[-1] == 800 and cut[-2] == 3 * 800 and all(c <= r for c, r in zip(cut, region))
+
+
 def test_output_orders():
     A, D = CASES["random"]
     a, d = np.array(A), np.array(D)

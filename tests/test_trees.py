@@ -66,6 +66,34 @@ def test_only_children_and_slack(spark):
     assert encode.encode_tree(chain, slack_bits=1)[1].height == 7
 
 
+def test_unplaced_nodes_are_reported(spark):
+    rows = [(0, 1, None), (0, 2, 1), (0, 3, 99), (0, 4, 5), (0, 5, 4)]
+    nodes = spark.createDataFrame(rows, "tree_id int, node_id int, parent_id int")
+    with pytest.raises(encode.UnplacedNodes, match="3 of 5"):
+        encode.encode_tree(nodes)
+    coded, _ = encode.encode_tree(nodes, unplaced="drop")
+    assert {r["node_id"] for r in encode.unplaced_nodes(nodes, coded).collect()} == {3, 4, 5}
+    up, low = spark.createDataFrame([(1,)], "k long"), spark.createDataFrame([(1, 1), (2, 7)], "k2 long, up long")
+    levels = [("up", up, ["k"], None, ["k"]), ("low", low, ["k2"], ["up"], ["k2"])]
+    with pytest.raises(encode.UnplacedNodes, match="1 rows of low"):
+        encode.encode_key_tree(levels)
+    assert encode.encode_key_tree(levels, orphans="drop")[0]["low"].count() == 1
+
+
+def test_overflowed_subtree_is_coded_anew(spark):
+    """Five children where four had room: their subtree moves below its own top, and stays within its region."""
+    top = spark.createDataFrame([(3, 4)], "alpha long, level int")
+    nodes = spark.createDataFrame([(0, 1, None)] + [(0, k, 1) for k in range(2, 7)] + [(0, 7, 2)], "tree_id int, node_id int, parent_id int")
+    coded, _ = encode.reencode_subtree(nodes, top, 12)
+    rows = {r["node_id"]: r["code"] for r in coded.collect()}
+    own = (2 * 3 + 1) << (12 - 4 - 1)
+    assert rows[1] == own and len(set(rows.values())) == 7 and all(abs(c - own) < (own & -own) for k, c in rows.items() if k > 1)
+    pairs = horizontal.height_split_join(coded.select("node_id", "code"), coded.select("node_id", "code"))
+    assert {(r["a_node_id"], r["d_node_id"]) for r in pairs.collect()} == {(1, k) for k in range(2, 8)} | {(2, 7)}
+    with pytest.raises(encode.CodeSpaceExceeded):
+        encode.reencode_subtree(nodes, top, 7)
+
+
 def test_code_space_runs_out(spark):
     deep = spark.createDataFrame([(0, k) for k in (1, 70)], "alpha long, level int")
     with pytest.raises(encode.CodeSpaceExceeded):
@@ -181,6 +209,32 @@ def test_windows_are_hours(spark, sf):
     assert sorted(r["n"] for r in got.collect()) == sorted(r["count"] for r in events.groupBy("hour_code").count().collect())
 
 
+def test_sliding_and_session_windows_and_late_rows(spark, tmp_path):
+    from datetime import datetime
+
+    at = lambda minute: datetime(2024, 1, 1, 10, minute)
+    rows = [[(1, "u", at(0)), (2, "u", at(10)), (3, "v", at(11))], [(4, "u", at(59))], [(6, "v", at(58))], [(5, "u", at(1))]]
+    for k, batch in enumerate(rows):
+        spark.createDataFrame(batch, "code long, user string, at timestamp").coalesce(1).write.parquet(str(tmp_path / "in" / f"b{k}"))
+    read = lambda: spark.readStream.schema("code long, user string, at timestamp").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(str(tmp_path / "in"))
+    sliding = streams.run_to_end(streams.windowed_descendants(read(), "20 minutes", "10 minutes", "2 hours"), "slide", "complete")
+    assert sum(r["n"] for r in sliding.collect()) == 12
+    sessions = streams.run_to_end(streams.session_descendants(read(), "user", "30 minutes", "2 hours"), "sess", "complete").collect()
+    assert sorted((r["user"], r["n"]) for r in sessions) == [("u", 1), ("u", 3), ("v", 1), ("v", 1)]
+    # Files are read in order of their time: the last comes after a batch at the watermark 10:54, so its row is late.
+    late = streams.run_to_end(streams.windowed_descendants(read(), "10 minutes", late="5 minutes"), "late")
+    assert sum(r["n"] for r in late.collect()) == 3
+
+
+def test_stream_of_ancestors_meets_stream_of_descendants(spark, sf):
+    events, _ = tables.calendar_events(spark, sf)
+    raw = streams.event_stream(spark, sf)
+    hours = raw.select(F.col("hour_code").alias("code"), F.date_trunc("hour", "at").alias("start_at")).withWatermark("start_at", "10 minutes").dropDuplicates(["code", "start_at"])
+    hours = hours.withColumn("end_at", F.col("start_at") + F.expr("interval 1 hour"))
+    found = streams.run_to_end(streams.stream_stream_contain(hours, streams.event_stream(spark, sf).select("code", "at", "event_id"), 16, marked=True), "both")
+    assert found.select("d_event_id").distinct().count() == found.count() == events.count()
+
+
 def test_entry_works_without_the_operators_for_text(spark):
     import __spark_entry__ as e
 

@@ -243,23 +243,25 @@ def stored_against_derived(spark: SparkSession, sf_dir: str, names: tuple[str, .
     return out
 
 
-def compare(pairs: dict[str, tuple[DataFrame, DataFrame, int, list[int]]], budget_rows: int = 1_000_000, runs: int = 1) -> dict[str, dict[str, float]]:
-    """Seconds by set and method, build time included; sides should be stored, each method is run once to warm up."""
+def compare(pairs: dict[str, tuple[DataFrame, DataFrame, int, list[int]]], budget_rows: int = 1_000_000, warm: bool = True) -> dict[str, dict[str, float]]:
+    """Seconds by set and method, build time included; sides should be stored; warm=True runs each form once before."""
     out: dict[str, dict[str, float]] = {}
     for name, (a, d, height, heights) in pairs.items():
         out[name] = {}
         for method, form in forms_of(a, d, height, heights, budget_rows).items():
-            timed(form())
-            best = None
-            for _ in range(runs):
-                start = time.perf_counter()
+            if warm:
                 timed(form())
-                spent = time.perf_counter() - start
-                best = spent if best is None else min(best, spent)
-            out[name][method] = best
+            out[name][method] = seconds(form)
     return out
 
 
+def seconds(form: Callable[[], DataFrame]) -> float:
+    """Seconds to plan and run a form, all rows produced."""
+    start = time.perf_counter()
+    timed(form())
+    return time.perf_counter() - start
+
+
 def improvements(times: dict[str, dict[str, float]]) -> list[tuple[str, str, float, float, float]]:
     """(name, method, seconds, improvement, speedup) of the proposed joins against the best region baseline of their set."""
     rows = []
