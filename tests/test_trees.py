@@ -240,3 +240,32 @@ def test_entry_works_without_the_operators_for_text(spark):
 
     assert e.entry(spark).count() > 0
     assert set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_places_in_document_order_equal_one_sort(spark):
+    """Over several tasks, with columns named like the numbering's own, repeated codes and no rows at all."""
+    import random
+
+    r = random.Random(5)
+    codes = [r.randrange(1, 1 << 12) for _ in range(500)] + [1 << 11] * 3
+    df = spark.createDataFrame([(c, i, "x") for i, c in enumerate(codes)], "code long, ordinal long, `a.b` string").repartition(7)
+    got = rollup.document_places(df)
+    assert got.columns == [*df.columns, "place"]
+    rows = sorted(got.select("place", "code", "ordinal").collect())
+    low = lambda c: c & -c
+    assert [x[0] for x in rows] == list(range(1, len(codes) + 1)) and sorted(x[2] for x in rows) == list(range(len(codes)))
+    assert [x[1] for x in rows] == sorted(codes, key=lambda c: (c - low(c) + 1, -(c + low(c) - 1)))
+    assert rollup.document_places(df.where("code < 0")).count() == 0
+
+
+def test_wide_prefixes_equal_for_hot_parents(spark, monkeypatch):
+    """Siblings numbered over many tasks get the prefixes and codes that one task gives them, and the root, which has no parent, stays."""
+    from treejoin.joins.prefix import encode_wide
+
+    nodes = spark.createDataFrame([(0, "r", None)] + [(0, f"k{i:03d}", "r") for i in range(200)] + [(0, f"m{i}", "k007") for i in range(3)], "tree_id int, node_id string, parent_id string")
+    before = sorted(encode_wide(nodes).select("node_id", "depth", "prefix").collect())
+    codes = sorted(encode.encode_tree(nodes)[0].select("node_id", "code").collect())
+    monkeypatch.setattr(encode, "WIDE_ROWS", 50)
+    assert sorted(encode_wide(nodes).select("node_id", "depth", "prefix").collect()) == before
+    assert sorted(encode.encode_tree(nodes)[0].select("node_id", "code").collect()) == codes and len(codes) == 204
+    assert len(before) == 204 and len({x[2] for x in before}) == 204

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.encode import checkpointed, extra_levels
+from ..operators.encode import checkpointed, extra_levels, with_fanout
 from .common import sided
 
 
@@ -14,8 +14,7 @@ def encode_wide(nodes: DataFrame, order: list[str] | None = None) -> DataFrame:
 
     A prefix grows with the depth, not with 64 bits; the same placement as for codes, one join and checkpoint a depth.
     """
-    w = Window.partitionBy("tree_id", "parent_id")
-    kids = nodes.withColumn("ordinal", F.row_number().over(w.orderBy(*(order or ["node_id"]))).cast("long") - 1).withColumn("fanout", F.count("*").over(w))
+    kids = with_fanout(nodes, ["tree_id", "parent_id"], order or ["node_id"], None)
     front = checkpointed(kids.where("parent_id is null").select("*", F.lit(0).alias("depth"), F.lit("").alias("prefix")))
     done, rest = front, kids.where("parent_id is not null")
     while not front.isEmpty():

@@ -51,7 +51,9 @@ def with_fanout(nodes: DataFrame, parent: list[str], order: list[str], wide: boo
     w = Window.partitionBy(*parent)
     offsets = counts.select(*parent, "part_", F.coalesce(F.sum("n_").over(w.orderBy("part_").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before_"), F.sum("n_").over(w).alias("fanout"))
     local = laid.withColumn("local_", F.row_number().over(Window.partitionBy("part_", *parent).orderBy(*order)))
-    joined = local.join(offsets, [*parent, "part_"])
+    named = offsets.select(*[F.col(p).alias(f"of_{k}_") for k, p in enumerate(parent)], F.col("part_").alias("of_part_"), "before_", "fanout")
+    same = [F.col("part_") == F.col("of_part_"), *[F.col(p).eqNullSafe(F.col(f"of_{k}_")) for k, p in enumerate(parent)]]  # roots have no parent
+    joined = local.join(named, same)
     return joined.select(*nodes.columns, (F.col("before_") + F.col("local_") - 1).alias("ordinal"), "fanout")
 
 

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.codes import ancestor_at, end_of, height_of, start_of
 from ..joins.horizontal import height_split_join
+from .encode import with_fanout
 
 
 def rollup_to_height(df: DataFrame, h: int, *aggs: Column) -> DataFrame:
@@ -50,6 +51,12 @@ def document_order(df: DataFrame) -> DataFrame:
     return df.orderBy(start_of("code"), F.desc(end_of("code")))
 
 
+def document_places(df: DataFrame) -> DataFrame:
+    """df plus `place` (long, from 1) in document order, numbered over many tasks; repeated codes get places in any order."""
+    keyed = df.select(F.struct("*").alias("row_"), start_of("code").alias("start_"), (-end_of("code")).alias("end_"))
+    return with_fanout(keyed, [], ["start_", "end_"], wide=True).select("row_.*", (F.col("ordinal") + 1).alias("place"))
+
+
 def sibling_windows(df: DataFrame, parent: list[str]) -> DataFrame:
     """df (with ordinal) plus rank, share and neighbours among the children of a parent."""
     w = Window.partitionBy(*parent)
