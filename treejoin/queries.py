@@ -33,76 +33,90 @@ def query(name: str, sql: str | None = None):
     return add
 
 
-# --- code algebra on the whole tree of height 10, and on dense row numbers ------------------------------------------------
+# --- code algebra on lineitem's row numbers as codes of a tree of height 40 --------------------------------------------------
 
-TREE = "WITH n AS (SELECT c AS code, (SELECT max(k) FROM range(10) t(k) WHERE c % (1 << k) = 0)::INT AS h FROM range(1, 1024) r(c))"
+CODE_HEIGHT = 40
+TREE = f"WITH n AS (SELECT c AS code, (SELECT max(k) FROM range({CODE_HEIGHT}) t(k) WHERE c % (1::BIGINT << k::INT) = 0)::INT AS h FROM range(1, (SELECT count(*) FROM lineitem) + 1) r(c))"
 
 
-def _tree(spark: SparkSession) -> DataFrame:
-    return spark.range(1, 1024).select(F.col("id").alias("code"))
+def _n_codes(spark: SparkSession, sf: str) -> int:
+    return tables.load_table(spark, sf, "lineitem").count()
 
 
-@query("code_ancestor_at", f"{TREE} SELECT code, g::INT AS h, ((code // (1 << (g + 1))) * (1 << (g + 1)) + (1 << g))::BIGINT AS up FROM n, range(10) t(g) WHERE g >= h")
+def _tree(spark: SparkSession, sf: str) -> DataFrame:
+    return spark.range(1, _n_codes(spark, sf) + 1).select(F.col("id").alias("code"))
+
+
+def _all_above(spark: SparkSession, sf: str) -> DataFrame:
+    """(code, h, up): what ancestor_at gives for every code at every height, those below its own too."""
+    heights = _tree(spark, sf).withColumn("h", F.explode(F.sequence(F.lit(0), F.lit(CODE_HEIGHT - 1))))
+    return heights.select("code", "h", C.ancestor_at("code", F.col("h")).alias("up"))
+
+
+@query("code_ancestor_at", f"{TREE}, u AS (SELECT code, g::INT AS h, ((code // (1::BIGINT << (g + 1)::INT)) * (1::BIGINT << (g + 1)::INT) + (1::BIGINT << g::INT))::BIGINT AS up FROM n, range({CODE_HEIGHT}) t(g) WHERE g >= h) SELECT h, up, count(*)::BIGINT AS n, sum(code)::BIGINT AS codes FROM u GROUP BY 1, 2")
 def _(spark, sf):
-    heights = _tree(spark).withColumn("h", F.explode(F.sequence(F.lit(0), F.lit(9))))
-    return heights.where(F.col("h") >= C.height_of("code")).select("code", "h", C.ancestor_at("code", F.col("h")).alias("up"))
+    """Per height, every ancestor with how many codes it is above and their sum."""
+    above = _all_above(spark, sf).where(F.col("h") >= C.height_of("code"))
+    return above.groupBy("h", "up").agg(F.count("*").alias("n"), F.sum("code").alias("codes"))
 
 
-@query("code_height_level", f"{TREE} SELECT code, h AS height, 9 - h AS level FROM n")
+@query("code_height_level", f"{TREE} SELECT code, h AS height, {CODE_HEIGHT} - 1 - h AS level FROM n")
 def _(spark, sf):
-    return _tree(spark).select("code", C.height_of("code").alias("height"), C.level_of("code", 10).alias("level"))
+    return _tree(spark, sf).select("code", C.height_of("code").alias("height"), C.level_of("code", CODE_HEIGHT).alias("level"))
 
 
 @query("code_topdown_roundtrip", "WITH n AS (SELECT i AS code, (SELECT max(k) FROM range(40) t(k) WHERE i % (1::BIGINT << k::INT) = 0) AS h FROM range(1, (SELECT count(*) FROM lineitem) + 1) r(i)) SELECT code::BIGINT AS code, (code // (1::BIGINT << (h + 1)::INT))::BIGINT AS alpha, (39 - h)::INT AS level, code::BIGINT AS back FROM n")
 def _(spark, sf):
-    n = tables.load_table(spark, sf, "lineitem").count()
-    spot = spark.range(1, n + 1).select(F.col("id").alias("code"), C.topdown_of("id", 40).alias("t"))
+    spot = spark.range(1, _n_codes(spark, sf) + 1).select(F.col("id").alias("code"), C.topdown_of("id", 40).alias("t"))
     return spot.select("code", "t.alpha", "t.level", C.code_of(F.col("t.alpha"), F.col("t.level"), 40).alias("back"))
 
 
 @query("code_region", f"{TREE} SELECT code, (code - (1 << h) + 1)::BIGINT AS start_pos, (code + (1 << h) - 1)::BIGINT AS end_pos FROM n")
 def _(spark, sf):
-    return _tree(spark).select("code", C.region_of("code").alias("r")).select("code", "r.*")
+    return _tree(spark, sf).select("code", C.region_of("code").alias("r")).select("code", "r.*")
 
 
-@query("code_prefix", f"{TREE} SELECT code, CASE WHEN h = 9 THEN '' ELSE substr(lpad(bin(code), 10, '0'), 1, 9 - h) END AS prefix FROM n")
+@query("code_prefix", f"{TREE} SELECT code, substr(lpad(bin(code), {CODE_HEIGHT}, '0'), 1, {CODE_HEIGHT} - 1 - h) AS prefix FROM n")
 def _(spark, sf):
-    return _tree(spark).select("code", C.prefix_of("code", 10).alias("prefix"))
+    return _tree(spark, sf).select("code", C.prefix_of("code", CODE_HEIGHT).alias("prefix"))
 
 
 @query("code_is_ancestor_guarded", f"{TREE} SELECT a.code AS a, count(*)::BIGINT AS n_below FROM n a JOIN n d ON d.code BETWEEN a.code - (1 << a.h) + 1 AND a.code + (1 << a.h) - 1 AND a.code <> d.code GROUP BY 1")
 def _(spark, sf):
-    a, d = _tree(spark).select(F.col("code").alias("a")), _tree(spark).select(F.col("code").alias("d"))
-    return a.join(d, C.is_ancestor("a", "d")).groupBy("a").agg(F.count("*").alias("n_below"))
+    """Candidates are what ancestor_at gives at every height; the guard must keep out those below the code and the code itself."""
+    n = _n_codes(spark, sf)
+    below = _all_above(spark, sf).where(C.is_ancestor("up", "code") & (F.col("up") <= n))
+    return below.groupBy(F.col("up").alias("a")).agg(F.count("*").alias("n_below"))
 
 
 @query("code_all_ancestors", f"{TREE} SELECT d.code, sum(a.code)::BIGINT AS ups, count(*)::BIGINT AS n FROM n a JOIN n d ON d.code BETWEEN a.code - (1 << a.h) + 1 AND a.code + (1 << a.h) - 1 AND a.code <> d.code GROUP BY 1")
 def _(spark, sf):
-    up = _tree(spark).withColumn("up", F.explode(C.ancestors_of("code", list(range(10)))))
+    n = _n_codes(spark, sf)
+    up = _tree(spark, sf).withColumn("up", F.explode(C.ancestors_of("code", list(range(CODE_HEIGHT))))).where(F.col("up") <= n)
     return up.groupBy("code").agg(F.sum("up").alias("ups"), F.count("*").alias("n"))
 
 
-@query("code_lca", f"{TREE} SELECT x.code AS x, y.code AS y, arg_min(a.code, a.h)::BIGINT AS lca, (2 * min(a.h) - x.h - y.h)::INT AS distance FROM n x JOIN n y ON y.code = 1 + (x.code * 37) % 1023 JOIN n a ON x.code BETWEEN a.code - (1 << a.h) + 1 AND a.code + (1 << a.h) - 1 AND y.code BETWEEN a.code - (1 << a.h) + 1 AND a.code + (1 << a.h) - 1 GROUP BY x.code, y.code, x.h, y.h")
+@query("code_lca", f"{TREE}, two AS (SELECT x.code AS x, y.code AS y, x.h AS hx, y.h AS hy FROM n x JOIN n y ON y.code = 1 + (x.code * 37) % (SELECT count(*) FROM n)), g AS (SELECT x, y, hx, hy, min(g)::INT AS g FROM two, range({CODE_HEIGHT}) t(g) WHERE g >= hx AND g >= hy AND x // (1::BIGINT << (g + 1)::INT) = y // (1::BIGINT << (g + 1)::INT) GROUP BY 1, 2, 3, 4) SELECT x, y, ((x // (1::BIGINT << (g + 1))) * (1::BIGINT << (g + 1)) + (1::BIGINT << g))::BIGINT AS lca, (2 * g - hx - hy)::INT AS distance FROM g")
 def _(spark, sf):
-    two = _tree(spark).select(F.col("code").alias("x"), (1 + (F.col("code") * 37) % 1023).alias("y"))
+    two = _tree(spark, sf).select(F.col("code").alias("x"), (1 + (F.col("code") * 37) % _n_codes(spark, sf)).alias("y"))
     return two.select("x", "y", C.lca_of("x", "y").alias("lca"), C.embedding_distance("x", "y").alias("distance"))
 
 
 @query("code_siblings", f"{TREE} SELECT x.code AS x, y.code AS y, (greatest((y.code - x.code) // (1 << (x.h + 1)) - 1, 0))::BIGINT AS n_between FROM n x JOIN n y ON x.h = y.h AND y.code = x.code + 3 * (1 << (x.h + 1))")
 def _(spark, sf):
-    two = _tree(spark).select(F.col("code").alias("x"), (F.col("code") + 6 * C.power(C.height_of("code"))).alias("y")).where("y < 1024")
+    two = _tree(spark, sf).select(F.col("code").alias("x"), (F.col("code") + 6 * C.power(C.height_of("code"))).alias("y")).where(F.col("y") <= _n_codes(spark, sf))
     return two.select("x", "y", C.siblings_between("x", "y").alias("n_between"))
 
 
-@query("code_scheme_footprint", f"{TREE} SELECT * FROM (SELECT 'in_order' AS scheme, count(*) * 8 AS bytes, true AS local_convertible FROM n UNION ALL SELECT 'region', count(*) * 16, false FROM n UNION ALL SELECT 'prefix', ((sum(9 - h) + 7 * count(*)) // 8)::BIGINT, false FROM n)")
+@query("code_scheme_footprint", f"{TREE} SELECT * FROM (SELECT 'in_order' AS scheme, count(*) * 8 AS bytes, true AS local_convertible FROM n UNION ALL SELECT 'region', count(*) * 16, false FROM n UNION ALL SELECT 'prefix', ((sum({CODE_HEIGHT} - 1 - h) + 7 * count(*)) // 8)::BIGINT, false FROM n)")
 def _(spark, sf):
-    return C.scheme_footprint(_tree(spark), 10)
+    return C.scheme_footprint(_tree(spark, sf), CODE_HEIGHT)
 
 
 @query("code_validate", "SELECT * FROM (VALUES ('null', 1::BIGINT), ('out_of_range', 2::BIGINT), ('duplicate', 2::BIGINT)) t(issue, n)")
 def _(spark, sf):
-    bad = spark.createDataFrame([(None,), (0,), (2000,), (7,), (7,)], "code long")
-    return C.validate_codes(bad.unionByName(_tree(spark).where("code > 7")), 10)
+    bad = spark.createDataFrame([(None,), (0,), (1 << CODE_HEIGHT,), (7,), (7,)], "code long")
+    return C.validate_codes(bad.unionByName(_tree(spark, sf).where("code > 7")), CODE_HEIGHT)
 
 
 @query("code_sql_functions", f"{TREE} SELECT code, h AS height, (code - (1 << h) + 1)::BIGINT AS start_pos FROM n")
@@ -110,7 +124,7 @@ def _(spark, sf):
     from .functions.sql import register
 
     register(spark)
-    return spark.sql("SELECT id AS code, tree_height(id) AS height, tree_start(id) AS start_pos FROM range(1, 1024)")
+    return spark.sql(f"SELECT id AS code, tree_height(id) AS height, tree_start(id) AS start_pos FROM range(1, {_n_codes(spark, sf) + 1})")
 
 
 # --- encoding ---------------------------------------------------------------------------------------------------------------
@@ -667,14 +681,10 @@ def _(spark, sf):
     return rollup.top_k_subtrees(t["customer"], t["lineitem"], 10).select("n")
 
 
-@query("document_order", "SELECT place::BIGINT AS place, label FROM (SELECT row_number() OVER (ORDER BY r, n NULLS FIRST) AS place, label FROM (SELECT r_regionkey AS r, NULL AS n, 'region' AS label FROM region UNION ALL SELECT n_regionkey, n_nationkey, 'nation' FROM nation))")
+@query("document_order", "WITH t AS (SELECT r_regionkey AS r, NULL::BIGINT AS n, NULL::BIGINT AS c, NULL::BIGINT AS o, 'region' AS label FROM region UNION ALL SELECT n_regionkey, n_nationkey, NULL, NULL, 'nation' FROM nation UNION ALL SELECT n_regionkey, c_nationkey, c_custkey, NULL, 'customer' FROM customer JOIN nation ON n_nationkey = c_nationkey UNION ALL SELECT n_regionkey, c_nationkey, c_custkey, o_orderkey, 'orders' FROM orders JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey) SELECT row_number() OVER (ORDER BY r, n NULLS FIRST, c NULLS FIRST, o NULLS FIRST)::BIGINT AS place, label, coalesce(o, c, n, r)::BIGINT AS key FROM t")
 def _(spark, sf):
-    t, _ = tables.trade_tree(spark, sf)
-    from pyspark.sql import Window
-
-    few = t["region"].select("code", F.lit("region").alias("label")).unionByName(t["nation"].select("code", F.lit("nation").alias("label")))
-    w = Window.orderBy(C.start_of("code"), F.desc(C.end_of("code")))
-    return rollup.document_order(few).select(F.row_number().over(w).cast("long").alias("place"), "label")
+    """Places of all nodes down to orders, whose keys give their order among their siblings (that of items has ties)."""
+    return rollup.document_places(trade_nodes(spark, sf).where("label <> 'lineitem'")).select("place", "label", "key")
 
 
 @query("sibling_windows", "SELECT o_orderkey AS key, row_number() OVER w AS place, count(*) OVER (PARTITION BY o_custkey) AS n_siblings, ntile(4) OVER w AS quarter, lag(o_orderkey) OVER w IS NULL AS is_first FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderkey)".replace("row_number() OVER w AS", "(row_number() OVER w)::INT AS").replace("ntile(4) OVER w", "(ntile(4) OVER w)::INT"))
