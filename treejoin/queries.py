@@ -780,12 +780,13 @@ def _(spark, sf):
     return spark.sql("SELECT n_name AS nation, count(*) AS n FROM trade_nation a JOIN trade_customer d ON a.code = tree_ancestor_at(d.code, (SELECT max(tree_height(code)) FROM trade_nation)) GROUP BY 1")
 
 
-@query("sql_udtf_ancestors", f"{TREE} SELECT d.code, a.h AS height, a.code AS up FROM n a JOIN n d ON d.code BETWEEN a.code - (1 << a.h) + 1 AND a.code + (1 << a.h) - 1 AND a.code <> d.code")
+@query("sql_udtf_ancestors", f"{TREE} SELECT a.h AS height, a.code AS up, count(*)::BIGINT AS n, sum(d.code)::BIGINT AS codes FROM n a JOIN n d ON d.code BETWEEN a.code - (1 << a.h) + 1 AND a.code + (1 << a.h) - 1 AND a.code <> d.code GROUP BY 1, 2")
 def _(spark, sf):
     from .functions.udfs import register
 
     register(spark)
-    return spark.sql("SELECT t.id AS code, u.height, u.code AS up FROM range(1, 1024) t, LATERAL tree_ancestors(t.id, 10) u")
+    n = _n_codes(spark, sf)
+    return spark.sql(f"SELECT u.height, u.code AS up, count(*) AS n, sum(t.id) AS codes FROM range(1, {n + 1}) t, LATERAL tree_ancestors(t.id, {CODE_HEIGHT}) u WHERE u.code <= {n} GROUP BY 1, 2")
 
 
 @query("source_synthetic", "WITH " + synthetic.pair_sql("MSSH", "10000") + " SELECT 'a' AS side, code::BIGINT AS code FROM a UNION ALL SELECT 'd', code::BIGINT FROM d")
