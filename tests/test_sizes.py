@@ -1,10 +1,35 @@
 """What larger tables need: sides beyond a broadcast, dense parts, counts form by form, appends over several frames and files."""
 
+import pytest
+from pyspark.sql import functions as F
+
+from test_joins import CASES, enumerate_pairs, frame
+
 from treejoin import workloads
-from treejoin.joins import horizontal, vertical
+from treejoin.joins import horizontal
 
 
 def test_lift_ablation_counts_each_form_by_itself(spark, sf):
     got = workloads.lift_ablation(spark, sf)
     assert "Join" not in got._jdf.queryExecution().executedPlan().toString()
     assert got.count() == 12 and got.select("name", "n_pairs").distinct().count() == 3
+
+
+@pytest.mark.parametrize("side", ["A", "D"])
+def test_sides_beyond_a_broadcast_go_piece_by_piece(spark, side):
+    A, D = CASES["duplicates"]
+    a, d = frame(spark, A), frame(spark, D)
+    assert sum(1 for _ in horizontal._pieces(a if side == "A" else d, False, 2, 10**6)) > 1
+    for how in ("inner", "left_outer"):
+        want = horizontal.height_split_join(a, d, "explode", how)
+        got = horizontal.broadcast_join(a, d, side, how, most_rows=2 * horizontal.PIECE_SHARE if how == "inner" and side == "D" else 2, beyond="pieces")
+        assert sorted(map(str, got.collect())) == sorted(map(str, want.collect())), how
+    same = frame(spark, [8] * 12).withColumn("row", F.lit(1))
+    assert max(p.count() for p, _, _ in horizontal._pieces(same, False, 4, 10**6)) <= 4
+
+
+def test_pieces_of_a_forest(spark):
+    forest = spark.createDataFrame([(t, c) for t in (1, 2) for c in (8, 12, 13)], "tree_id long, code long")
+    for side in ("A", "D"):
+        got = horizontal.broadcast_join(forest, forest, side, on_tree=True, most_bytes=60, beyond="pieces")
+        assert sorted((r["a_tree_id"], r["a_code"], r["d_code"]) for r in got.collect()) == [(t, a, d) for t in (1, 2) for a, d in ((8, 12), (8, 13), (12, 13))]

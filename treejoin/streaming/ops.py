@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -11,15 +10,10 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.codes import ancestor_at, ancestors_of, code_of, height_of
-from ..joins.common import ancestors_side, checkpoint_folder, descendants_side
+from ..joins.common import ancestors_side, descendants_side, shared_folder
 from ..operators.encode import encode_calendar
 
 
-def shared_folder(spark: SparkSession, name: str) -> str:
-    """A new folder under the cluster's checkpoint folder."""
-    return f"{checkpoint_folder(spark).rstrip('/')}/{name}-{uuid.uuid4().hex}"
-
-
 def event_stream(spark: SparkSession, sf_dir: str, files_a_batch: int = 1) -> DataFrame:
     """events as a file stream with calendar codes and a timestamp `at`."""
     path = f"{sf_dir}/events.parquet"
