@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 from test_joins import CASES, enumerate_pairs, frame
 
 from treejoin import workloads
-from treejoin.joins import horizontal
+from treejoin.joins import horizontal, vertical
 
 
 def test_lift_ablation_counts_each_form_by_itself(spark, sf):
@@ -33,3 +33,11 @@ def test_pieces_of_a_forest(spark):
     for side in ("A", "D"):
         got = horizontal.broadcast_join(forest, forest, side, on_tree=True, most_bytes=60, beyond="pieces")
         assert sorted((r["a_tree_id"], r["a_code"], r["d_code"]) for r in got.collect()) == [(t, a, d) for t in (1, 2) for a, d in ((8, 12), (8, 13), (12, 13))]
+
+
+def test_dense_parts_make_no_false_hits(spark):
+    """A part over the budget isn't lifted to its highest ancestor, which would pair all of its rows."""
+    A, D = CASES["with_root"]
+    got = vertical.subtree_partition_join(frame(spark, A), frame(spark, D), 12, 4, level=0, max_depth=0, local="auto")
+    assert sorted((r["a_code"], r["d_code"]) for r in got.collect()) == enumerate_pairs(A, D)
+    assert "__a_key" not in got._jdf.queryExecution().optimizedPlan().toString()
