@@ -41,3 +41,9 @@ def test_dense_parts_make_no_false_hits(spark):
     got = vertical.subtree_partition_join(frame(spark, A), frame(spark, D), 12, 4, level=0, max_depth=0, local="auto")
     assert sorted((r["a_code"], r["d_code"]) for r in got.collect()) == enumerate_pairs(A, D)
     assert "__a_key" not in got._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_method_results_count_each_method_by_itself(spark, sf):
+    got = workloads.method_results(spark, sf, ("D8",))
+    assert "Join" not in got._jdf.queryExecution().executedPlan().toString()
+    assert {r["n_pairs"] for r in got.collect()} == {3} and got.count() == 5
