@@ -47,3 +47,15 @@ def test_method_results_count_each_method_by_itself(spark, sf):
     got = workloads.method_results(spark, sf, ("D8",))
     assert "Join" not in got._jdf.queryExecution().executedPlan().toString()
     assert {r["n_pairs"] for r in got.collect()} == {3} and got.count() == 5
+
+
+def test_parts_keep_to_the_budget_where_many_subtrees_are_dense(spark):
+    """300 subtrees of the first count hold 4 ancestors each: all are cut again, however many they are."""
+    top = 24
+    A = [(s << 12) + (k << 9) + 16 for s in range(300) for k in range(4)]
+    a, d = frame(spark, A), frame(spark, [c + 1 for c in A])
+    cut = vertical.plan(a, d, top, 1)
+    assert max(min(p.a_rows, p.d_rows) for p in cut.parts) == 1
+    assert sum(p.a_rows for p in cut.parts) == len(A) == sum(cut.low_rows)
+    got = vertical.subtree_partition_join(a, d, top, 1)
+    assert sorted((r["a_code"], r["d_code"]) for r in got.collect()) == [(c, c + 1) for c in A]
