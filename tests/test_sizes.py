@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from test_joins import CASES, enumerate_pairs, frame
 
-from treejoin import workloads
+from treejoin import queries, workloads
 from treejoin.joins import horizontal, vertical
 
 
@@ -35,6 +35,18 @@ def test_pieces_of_a_forest(spark):
         assert sorted((r["a_tree_id"], r["a_code"], r["d_code"]) for r in got.collect()) == [(t, a, d) for t in (1, 2) for a, d in ((8, 12), (8, 13), (12, 13))]
 
 
+def test_parts_keep_to_the_budget_where_many_subtrees_are_dense(spark):
+    """300 subtrees of the first count hold 4 ancestors each: all are cut again, however many they are."""
+    top = 24
+    A = [(s << 12) + (k << 9) + 16 for s in range(300) for k in range(4)]
+    a, d = frame(spark, A), frame(spark, [c + 1 for c in A])
+    cut = vertical.plan(a, d, top, 1)
+    assert max(min(p.a_rows, p.d_rows) for p in cut.parts) == 1
+    assert sum(p.a_rows for p in cut.parts) == len(A) == sum(cut.low_rows)
+    got = vertical.subtree_partition_join(a, d, top, 1)
+    assert sorted((r["a_code"], r["d_code"]) for r in got.collect()) == [(c, c + 1) for c in A]
+
+
 def test_dense_parts_make_no_false_hits(spark):
     """A part over the budget isn't lifted to its highest ancestor, which would pair all of its rows."""
     A, D = CASES["with_root"]
@@ -49,13 +61,21 @@ def test_method_results_count_each_method_by_itself(spark, sf):
     assert {r["n_pairs"] for r in got.collect()} == {3} and got.count() == 5
 
 
-def test_parts_keep_to_the_budget_where_many_subtrees_are_dense(spark):
-    """300 subtrees of the first count hold 4 ancestors each: all are cut again, however many they are."""
-    top = 24
-    A = [(s << 12) + (k << 9) + 16 for s in range(300) for k in range(4)]
-    a, d = frame(spark, A), frame(spark, [c + 1 for c in A])
-    cut = vertical.plan(a, d, top, 1)
-    assert max(min(p.a_rows, p.d_rows) for p in cut.parts) == 1
-    assert sum(p.a_rows for p in cut.parts) == len(A) == sum(cut.low_rows)
-    got = vertical.subtree_partition_join(a, d, top, 1)
-    assert sorted((r["a_code"], r["d_code"]) for r in got.collect()) == [(c, c + 1) for c in A]
+def test_appended_slots_go_by_child_over_frames_and_files(spark, tmp_path):
+    """Frames of 7 rows, two files, the later ids in the earlier file."""
+    def rows(lo):
+        return spark.range(lo, lo + 40).selectExpr("id * 37 %% 40 + %d as event_id" % lo, "timestamp_ntz'2024-01-02 03:04:05' as ts", "id % 2 as user_id").coalesce(1)
+
+    path = str(tmp_path / "events.parquet")
+    rows(40).write.parquet(path)
+    rows(0).write.mode("append").parquet(path)
+    was = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        got = queries.Q["stream_append"](spark, str(tmp_path)).collect()
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", was)
+    want: dict[int, list[int]] = {}
+    for r in spark.read.parquet(path).select("user_id", "event_id").collect():
+        want.setdefault(r[0], []).append(r[1])
+    assert sorted((r["parent_code"], r["child"], r["slot"]) for r in got) == sorted((u, e, k) for u, es in want.items() for k, e in enumerate(sorted(es)))

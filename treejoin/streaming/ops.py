@@ -14,10 +14,12 @@ from ..joins.common import ancestors_side, descendants_side, shared_folder
 from ..operators.encode import encode_calendar
 
 
-def event_stream(spark: SparkSession, sf_dir: str, files_a_batch: int = 1) -> DataFrame:
-    """events as a file stream with calendar codes and a timestamp `at`."""
+def event_stream(spark: SparkSession, sf_dir: str, files_a_batch: int | None = 1) -> DataFrame:
+    """events as a file stream with calendar codes and a timestamp `at`; files_a_batch=None: what there is comes as one batch."""
     path = f"{sf_dir}/events.parquet"
-    reader = spark.readStream.schema(spark.read.parquet(path).schema).option("maxFilesPerTrigger", files_a_batch)
+    reader = spark.readStream.schema(spark.read.parquet(path).schema)
+    if files_a_batch is not None:
+        reader = reader.option("maxFilesPerTrigger", files_a_batch)
     at = spark._jvm.org.apache.hadoop.fs.Path(path)
     if at.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(at).isFile():
         # A file source watches folders.
@@ -65,17 +67,17 @@ def running_descendant_count(D_stream: DataFrame, h: int) -> DataFrame:
 def append_children_stream(new: DataFrame, height: int) -> DataFrame:
     """(parent_code, up_alpha, up_level, bits, child) rows as (parent_code, child, slot, alpha, level, overflow).
 
-    State is each parent's next free slot.  Children that find none are marked overflow: their subtree is to be encoded
+    State is each parent's next free slot.  A batch's children take theirs in order of `child`; they come in several frames,
+    so a task holds one parent's rows of one batch.  Children that find none are marked overflow: their subtree is to be encoded
     anew by the batch path; no code that was given changes.
     """
 
     def place(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         slot = state.get[0] if state.exists else 0
-        for rows in frames:
-            rows = rows.sort_values("child", kind="stable")
-            slots = range(slot, slot + len(rows))
-            slot += len(rows)
-            yield pd.DataFrame({"parent_code": key[0], "child": rows["child"].to_numpy(), "slot": list(slots), "alpha": [(int(a) << int(b)) + s for a, b, s in zip(rows["up_alpha"], rows["bits"], slots)], "level": (rows["up_level"] + rows["bits"]).to_numpy(), "overflow": [s >= 1 << int(b) for s, b in zip(slots, rows["bits"])]})
+        rows = pd.concat(list(frames)).sort_values("child", kind="stable")
+        slots = range(slot, slot + len(rows))
+        slot += len(rows)
+        yield pd.DataFrame({"parent_code": key[0], "child": rows["child"].to_numpy(), "slot": list(slots), "alpha": [(int(a) << int(b)) + s for a, b, s in zip(rows["up_alpha"], rows["bits"], slots)], "level": (rows["up_level"] + rows["bits"]).to_numpy(), "overflow": [s >= 1 << int(b) for s, b in zip(slots, rows["bits"])]})
         state.update((slot,))
 
     out = new.groupBy("parent_code").applyInPandasWithState(place, "parent_code long, child long, slot long, alpha long, level int, overflow boolean", "next long", "append", GroupStateTimeout.NoTimeout)
